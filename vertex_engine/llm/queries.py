@@ -7,7 +7,9 @@ from importlib import import_module
 #: Query name: module.
 MODULES = {
     "op2_arc_to_warc": "arc_converter",
+    "op5_fingerprint": "fingerprint",
     "op8_url_filter": "url_filter",
+    "op9_mixing": "mixing",
 }
 
 
