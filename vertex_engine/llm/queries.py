@@ -8,6 +8,7 @@ from importlib import import_module
 MODULES = {
     "op2_arc_to_warc": "arc_converter",
     "op5_fingerprint": "fingerprint",
+    "op6_jaccard_join": "partition_join",
     "op7_packing": "sos_packing",
     "op8_url_filter": "url_filter",
     "op9_mixing": "mixing",
