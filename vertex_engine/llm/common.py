@@ -45,3 +45,30 @@ def drop_scratch(spark: SparkSession, df: DataFrame) -> None:
     for f in df.inputFiles()[:1]:
         path = jvm.org.apache.hadoop.fs.Path(f).getParent()
         path.getFileSystem(conf).delete(path, True)
+
+
+def pieces(data: bytes, most: int = 1 << 20) -> list[bytes]:
+    """data in order, in parts of about ``most`` bytes, cut after white space if there is any within another ``most`` bytes."""
+    out, at = [], 0
+    while len(data) - at > most:
+        stop = at + most
+        while stop < min(len(data), at + 2 * most) and data[stop] not in b" \t\n\r\x0b\x0c":
+            stop += 1
+        out.append(data[at:stop])
+        at = stop
+    out.append(data[at:])
+    return out
+
+
+def in_chunks(texts: list[bytes], most: int = 1 << 20):
+    """Lists of (row, part) of about ``most`` bytes together. A row's parts stay in order; a long text spans chunks."""
+    held, size = [], 0
+    for row, text in enumerate(texts):
+        for part in pieces(text, most):
+            held.append((row, part))
+            size += len(part)
+            if size >= most:
+                yield held
+                held, size = [], 0
+    if held:
+        yield held

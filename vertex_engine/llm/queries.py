@@ -6,7 +6,9 @@ from importlib import import_module
 
 #: Query name: module.
 MODULES = {
+    "op1_language_id": "language_id",
     "op2_arc_to_warc": "arc_converter",
+    "op3_quality": "quality_mil",
     "op5_fingerprint": "fingerprint",
     "op6_jaccard_join": "partition_join",
     "op7_packing": "sos_packing",
