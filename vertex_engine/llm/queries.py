@@ -9,11 +9,13 @@ MODULES = {
     "op1_language_id": "language_id",
     "op2_arc_to_warc": "arc_converter",
     "op3_quality": "quality_mil",
+    "op4_additive_ann": "additive_ann",
     "op5_fingerprint": "fingerprint",
     "op6_jaccard_join": "partition_join",
     "op7_packing": "sos_packing",
     "op8_url_filter": "url_filter",
     "op9_mixing": "mixing",
+    "op10_html_extraction": "wrapper_extract",
 }
 
 
