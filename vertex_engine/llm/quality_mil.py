@@ -184,12 +184,13 @@ def train(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "
 def score_documents(docs: DataFrame, model: AttentionModel, keep: list[str], text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """The columns ``keep`` with score and predicted. Null and empty texts, and such without words, are one passage of zeros and scored like any other."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    rows = docs.select(*keep, F.col(text).alias("_scored_text"))
+    column = text if text in keep else "_scored_text"
+    rows = docs.select(*keep, *([] if text in keep else [F.col(text).alias(column)]))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         model = shared.value
         for b in batches:
-            texts = [(t or "").encode("utf-8", "surrogatepass") for t in b["_scored_text"]]
+            texts = [(t or "").encode("utf-8", "surrogatepass") for t in b[column]]
             weight, encoded = np.zeros(len(texts)), np.zeros((len(texts), ENCODED))
             for _, x, row in encode_texts(texts):
                 lo, n = int(row[0]), int(row[-1]) - int(row[0]) + 1
@@ -197,7 +198,7 @@ def score_documents(docs: DataFrame, model: AttentionModel, keep: list[str], tex
                 weight[lo : lo + n] += e
                 encoded[lo : lo + n] += h
             score = model.score(weight, encoded)
-            yield b.drop(columns="_scored_text").assign(score=score, predicted=(score >= threshold).astype(np.int32))
+            yield b[keep].assign(score=score, predicted=(score >= threshold).astype(np.int32))
 
     types = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
     return rows.mapInPandas(run, f"{types}, score double, predicted int")
