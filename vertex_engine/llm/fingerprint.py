@@ -8,22 +8,15 @@ expression; a sketch is an ARRAY<BIGINT>.
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, ascii_lower, table
+from .common import WORD, ascii_lower, let, table
 
 SHINGLE_WORDS, SKETCH_SIZE = 5, 128
 _LOWEST = -(1 << 63)
 
 
-def let(value: Column, body: Callable[[Column], Column]) -> Column:
-    """body(value), with value computed once however often body uses it."""
-    return F.transform(F.array(value), body)[0]
-
-
 def shingle_hashes(text: Column, words: int = SHINGLE_WORDS) -> Column:
     """A hash for each shingle of a text, repeats included; a null text is empty."""
     each = F.transform(F.regexp_extract_all(ascii_lower(F.coalesce(text, F.lit(""))), F.lit(WORD), F.lit(0)), lambda w: F.xxhash64(w))

@@ -14,10 +14,10 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, materialise, table
+from .common import WORD, let, materialise, table
 
 WEIGHTS, SHARE, MOST_REPEATS = (5, 2, 1), 1.5, 2.0
-BLOCK_WORDS, SHARD_BLOCKS, ROUNDS, MOST_SOURCES = 128, 4096, 24, 20_000
+BLOCK_WORDS, SHARD_BLOCKS, SLOTS_PER_TASK, ROUNDS, MOST_SOURCES = 128, 4096, 50_000, 24, 20_000
 
 
 @dataclass
@@ -41,7 +41,7 @@ def permuted(index: Column, n: Column, *key: Column) -> Column:
 
     def turn(x: Column, r: Column) -> Column:
         other = F.pmod(F.pmod(F.xxhash64(F.lit("pair"), r, *key), n) - x, n)
-        return F.when(F.xxhash64(F.lit("swap"), r, F.greatest(x, other), *key) % 2 == 0, x).otherwise(other)
+        return let(other, lambda y: F.when(F.xxhash64(F.lit("swap"), r, F.greatest(x, y), *key) % 2 == 0, x).otherwise(y))
 
     return F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), index.cast("long"), turn)
 
@@ -85,7 +85,7 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     sources = spark.createDataFrame(due, "source_id int, source string, source_size long, target double, blocks long, slots long")
 
     # Where each document lies in its source: running sums within parts of a source, and of the parts' totals.
-    parts = max(1, rows.count() // 4096)
+    parts = max(1, rows.count() // 1024)
     placed = rows.join(F.broadcast(sources.select("source_id", F.col("source").alias("name"))), F.col("source").eqNullSafe(F.col("name"))).select("doc_id", "source_id", "size", F.pmod(F.xxhash64(F.lit(seed), "doc_id"), F.lit(parts)).alias("part"))
     inside = Window.partitionBy("source_id", "part").orderBy("doc_id", "size")
     totals = placed.groupBy("source_id", "part").agg(F.sum("size").alias("words"))
@@ -109,6 +109,8 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     share_of = F.when(F.sum("drawn").over(whole) > 0, F.sum("drawn").over(through) / F.nullif(F.sum("drawn").over(whole), F.lit(0))).otherwise(F.when(F.row_number().over(through) >= 1, 1.0))
     counts = counts.withColumn("upto", F.round(share_of * F.col("slots")).cast("long"))
     counts = counts.withColumn("after", F.coalesce(F.lag("upto").over(through), F.lit(0))).where("upto > after")
+    # A few rows stand for all slots: dealt out by shard before they unfold.
+    counts = counts.repartition(max(1, -(-n // SLOTS_PER_TASK)), "source_id", "shard")
     slots = counts.select("source_id", "shard", "blocks", F.explode(F.sequence(F.col("after"), F.col("upto") - 1)).alias("j"))
     slots = slots.select("source_id", "shard", F.floor(F.col("j") / F.col("blocks")).alias("pass"), permuted(F.col("j") % F.col("blocks"), F.col("blocks"), F.lit(seed), F.col("source_id"), F.floor(F.col("j") / F.col("blocks"))).alias("block"))
     return Mixture(sources, documents, slots, block_words)
