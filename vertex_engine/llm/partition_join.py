@@ -27,11 +27,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, table
+from .common import materialise, small_batches, table
 
 SHINGLE_WORDS, P, Q = 5, 75, 100
-#: Rows of signatures a bucket should hold, signatures a document has, roughly; sets up to SMALL index every deletion.
-BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS = 400_000, 400, 64, 8, 4
+#: Rows of signatures a bucket should hold, signatures a document has, roughly; sets up to SMALL index every deletion,
+#: others those of DELETIONS segments; rounds of stars before the rest is paired; cells of a profile;
+#: rows of a family that one task pairs.
+BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS, CELLS, FAMILY_ROWS = 400_000, 400, 256, 8, 2, 128, 500_000
 INDEX, INDEX_CUT, PROBE, PROBE_WIDE, PROBE_CUT = 1, 2, 4, 8, 16
 NO_KEY = -(1 << 63)
 U = np.uint64
@@ -40,17 +42,28 @@ U = np.uint64
 # --- sets
 
 
-class _Words(dict):
-    """Hashes of words, kept for the words of a worker's recent texts."""
+#: A random number for each byte at each of the first 64 places of a word; the sum over a word is its hash.
+_BYTES = np.random.default_rng(20).integers(0, 1 << 64, 64 << 8, U)
+_IN_WORD = np.array([c not in b" \t\n\r\x0b\x0c" for c in range(256)], np.int8)
 
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 1 << 20:
-            self.clear()
-        self[word] = h = xxhash.xxh3_64_intdigest(word)
-        return h
 
-
-_words = _Words()
+def word_hashes(text: bytes) -> np.ndarray:
+    """A 64-bit hash for each word of a text."""
+    b = np.frombuffer(text, np.uint8)
+    inside = np.zeros(len(b) + 2, np.int8)
+    inside[1:-1] = _IN_WORD[b]
+    edges = np.flatnonzero(inside[1:] != inside[:-1])
+    starts, ends = edges[::2], edges[1::2]
+    if not len(starts):
+        return np.zeros(0, U)
+    length = ends - starts
+    upto = length.cumsum()
+    first = upto - length
+    place = np.arange(upto[-1]) - first.repeat(length)
+    h = np.add.reduceat(_BYTES[(np.minimum(place, 63) << 8) | b[inside[1:-1].view(bool)]], first)
+    for i in np.flatnonzero(length > 64):
+        h[i] = xxhash.xxh3_64_intdigest(text[starts[i] : ends[i]])
+    return h
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -61,18 +74,16 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 def shingle_set(text: str | None, words: int = SHINGLE_WORDS) -> np.ndarray:
-    """The sorted 64-bit hashes of a text's distinct shingles. Bytes that str.split and lower of bytes know are the contract's: A-Z, and the six white-space characters."""
-    found = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not found:
-        return np.zeros(0, U)
-    if len(found) < words:
-        return np.array([xxhash.xxh3_64_intdigest(b" ".join(found), seed=len(found))], U)
-    h = np.fromiter(map(_words.__getitem__, found), U, len(found))
-    n = len(h) - words + 1
-    x = h[:n]
-    for k in range(1, words):
-        x = mix(x + U(0x9E3779B97F4A7C15)) ^ h[k : n + k]
-    return np.unique(mix(x))
+    """The sorted 64-bit hashes of a text's distinct shingles. Bytes' lower() knows A-Z only."""
+    h = word_hashes((text or "").encode("utf-8", "surrogatepass").lower())
+    n = max(1, len(h) - words + 1) if len(h) else 0
+    x = h[:n].copy()
+    for k in range(1, min(words, len(h))):
+        x *= U(0x9E3779B97F4A7C15)
+        x += h[k : n + k]
+    x = mix(x + U(len(h) if len(h) < words else words))
+    x.sort()
+    return x[np.concatenate([[True], x[1:] != x[:-1]])] if n else x
 
 
 def alike(a: np.ndarray, b: np.ndarray) -> bool:
@@ -133,40 +144,62 @@ def reached(n: int) -> tuple[Band, ...]:
     return tuple(b for b in bands_upto(1 << (n - 1).bit_length()) if b.low <= n and b.high * Q >= n * P and most_different(n, min(n, b.high)) >= 1)
 
 
-def signatures(s: np.ndarray, wanted_empty: frozenset[tuple[int, int]] = frozenset()) -> tuple[np.ndarray, np.ndarray, list[tuple[int, int]]]:
+def allocate(ids: np.ndarray, sizes: np.ndarray, starts: np.ndarray, units: int, cut: int, cost: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
+    """Which filled segments get tolerance 0 at least, and which of these 1, for ``units`` in all at the least cost.
+
+    A subset is found by as many sets as have its rarest shingle, at most; without counts, small subsets cost more. A
+    second unit of a segment costs that of the subsets with one deletion, of at least two shingles, where its number
+    allows one-deletion neighbourhoods. Units are taken in order of cost; a segment's second never costs less than its first.
+    """
+    n = len(ids)
+    first = np.minimum.reduceat(cost, starts) if cost is not None else 1.0 / sizes
+    able = np.flatnonzero((ids < cut) & (sizes > 1)) if n < units or cost is not None else np.zeros(0, np.int64)
+    if not len(able):
+        plain = np.zeros(n, bool)
+        plain[np.argsort(first)[:units]] = True
+        return plain, np.zeros(n, bool)
+    if cost is None:
+        second = first[able] + sizes[able]
+    else:
+        # One deletion leaves the rarest shingle but once, when it is the next rarest that counts.
+        rest = cost.copy()
+        rarest = np.lexsort((cost, np.repeat(np.arange(n), sizes)))[starts]
+        rest[rarest] = np.iinfo(cost.dtype).max
+        second = np.maximum(first[able], (sizes[able] - 1) * first[able] + np.minimum.reduceat(rest, starts)[able])
+    taken = np.argsort(np.concatenate([first, second]), kind="stable")[:units]
+    plain, wide = np.zeros(n, bool), np.zeros(n, bool)
+    plain[taken[taken < n]] = True
+    wide[able[taken[taken >= n] - n]] = True
+    return plain, wide & plain
+
+
+def signatures(s: np.ndarray, wanted_empty: frozenset[tuple[int, int]] = frozenset(), cost: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, list[tuple[int, int]]]:
     """Signatures of a set, their roles, and the empty subsets it must probe (band and segment; nearly never any)."""
     n, sigs, roles, need = len(s), [], [], []
     if not n:
         return np.zeros(0, U), np.zeros(0, np.uint8), need
     own = band_of(n)
-    content, place = mix(s ^ U(0x5851F42D4C957F2D)), mix(s)
     bands = reached(n)
     for b in bands if own in bands else (*bands, own):
-        seg = ((place >> U(32)) * U(b.segments) >> U(32)).astype(np.int64)
-        order = np.argsort(seg, kind="stable")
-        seg, c = seg[order], content[order]
-        starts = np.nonzero(np.concatenate([[True], seg[1:] != seg[:-1]]))[0]
-        ids, sizes = seg[starts], np.diff(np.append(starts, n))
-        sums = np.add.reduceat(c, starts)
+        seg = ((s >> U(32)) * U(b.segments) >> U(32)).astype(np.int64)  # in order, as hashes are
+        starts = np.concatenate([[0], np.flatnonzero(seg[1:] != seg[:-1]) + 1])
+        ids = seg[starts]
+        sizes = np.concatenate([starts[1:], [n]]) - starts
+        sums = np.add.reduceat(s, starts)
         salt = mix(U(b.number << 40) + ids.astype(U) + U(1))
         role = np.full(len(ids), INDEX if b is own else 0, np.uint8)
         wide = np.zeros(len(ids), bool)
         if b in bands:
-            # Allocation: tolerance 0 for the largest subsets, then 1 where too few aren't empty.
             units = most_different(n, min(n, b.high)) + 1
-            if len(ids) >= units:
-                role[np.argsort(-sizes, kind="stable")[:units]] |= PROBE
-            else:
-                role |= PROBE
-                able = np.nonzero((ids < b.cut) & (sizes > 1))[0]
-                wide[able[np.argsort(-sizes[able], kind="stable")][: units - len(ids)]] = True
-                role[wide] |= PROBE_WIDE
-                if (short := units - len(ids) - int(wide.sum())) > 0:
-                    empty = np.setdiff1d(np.arange(b.segments), ids)[:short]
-                    need += [(b.number, int(i)) for i in empty]
-                    sigs.append(mix(mix(U(b.number << 40) + empty.astype(U) + U(1))))
-                    roles.append(np.full(len(empty), PROBE, np.uint8))
-        keep = role > 0
+            plain, wide = allocate(ids, sizes, starts, units, b.cut, cost)
+            role[plain] |= PROBE
+            role[wide] |= PROBE_WIDE
+            if (short := units - int(plain.sum()) - int(wide.sum())) > 0:
+                empty = np.setdiff1d(np.arange(b.segments), ids)[:short]
+                need += [(b.number, int(i)) for i in empty]
+                sigs.append(mix(mix(U(b.number << 40) + empty.astype(U) + U(1))))
+                roles.append(np.full(len(empty), PROBE, np.uint8))
+        keep = np.flatnonzero(role)
         sigs.append(mix(sums[keep] ^ salt[keep]))
         roles.append(role[keep])
         cut = wide.copy()
@@ -175,7 +208,7 @@ def signatures(s: np.ndarray, wanted_empty: frozenset[tuple[int, int]] = frozens
         if cut.any():
             rows = np.repeat(cut, sizes)
             at = np.repeat(np.arange(len(ids)), sizes)[rows]
-            sigs.append(mix((sums[at] - c[rows]) ^ salt[at]))
+            sigs.append(mix((sums[at] - s[rows]) ^ salt[at]))
             roles.append(np.where(wide[at], PROBE_CUT, 0).astype(np.uint8) | np.where((b is own) & (ids[at] < b.cut), INDEX_CUT, 0).astype(np.uint8))
         if b is own and wanted_empty:
             empty = np.array([i for k, i in wanted_empty if k == b.number and i not in set(ids.tolist())], np.int64)
@@ -184,14 +217,57 @@ def signatures(s: np.ndarray, wanted_empty: frozenset[tuple[int, int]] = frozens
     return np.concatenate(sigs), np.concatenate(roles), need
 
 
+# --- how many sets have a shingle, roughly
+
+
+class Counts:
+    """Two arrays of counts by ranges of the hash's bits: a shingle is in as many texts as the smaller says, less what others add on average."""
+
+    BITS, SLICES = 19, 16
+
+    def __init__(self, arrays: np.ndarray):
+        self.arrays, self.others = arrays, int(arrays[0].mean()) if arrays.size else 0
+
+    @classmethod
+    def cells(cls, s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return (s >> U(64 - cls.BITS)).astype(np.int64), (s & U((1 << cls.BITS) - 1)).astype(np.int64)
+
+    def of(self, s: np.ndarray) -> np.ndarray:
+        high, low = self.cells(s)
+        return np.maximum(np.minimum(self.arrays[0][high], self.arrays[1][low]) - self.others, 1)
+
+    @classmethod
+    def gather(cls, rows: DataFrame) -> Counts:
+        """Over all texts. A task adds up its own arrays; their slices meet at the reducers, and the driver gets one sum, of fixed size."""
+
+        def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            mine = np.zeros((2, 1 << cls.BITS), np.int32)
+            for b in batches:
+                for lo in range(0, len(b), 500):
+                    sets = [shingle_set(t) for t in b["text"].iloc[lo : lo + 500]]
+                    for k, cell in enumerate(cls.cells(np.concatenate(sets))):
+                        mine[k] += np.bincount(cell, minlength=1 << cls.BITS).astype(np.int32)
+            if mine.any():
+                yield pd.DataFrame({"slice": range(cls.SLICES), "counts": [x.tobytes() for x in mine.reshape(cls.SLICES, -1)]})
+
+        def add(pdf: pd.DataFrame) -> pd.DataFrame:
+            total = sum(np.frombuffer(x, np.int32).astype(np.int64) for x in pdf["counts"])
+            return pd.DataFrame({"slice": [pdf["slice"].iloc[0]], "counts": [np.minimum(total, 1 << 30).astype(np.int32).tobytes()]})
+
+        found = rows.select("text").mapInPandas(count, "slice int, counts binary").groupBy("slice").applyInPandas(add, "slice int, counts binary").collect()
+        if not found:
+            return cls(np.ones((2, 1 << cls.BITS), np.int32))
+        return cls(np.concatenate([np.frombuffer(r.counts, np.int32) for r in sorted(found, key=lambda r: r.slice)]).reshape(2, -1))
+
+
 # --- blocks of signatures by bucket
 
 _BLOCK = "bucket int, kind int, n int, sigs binary, ids binary, roles binary"
-#: Kinds of blocks: signatures; documents with their set's id and size; empty subsets that probes need.
+#: Kinds of rows: signatures; documents with their set's id and size; empty subsets that probes need.
 SIGNATURES, MEMBERS, NEEDED = 0, 1, 2
 
 
-def _emit(batches: Iterator[pd.DataFrame], buckets: int, wanted: frozenset[tuple[int, int]] | None) -> Iterator[pd.DataFrame]:
+def _emit(batches: Iterator[pd.DataFrame], buckets: int, counts: Counts, wanted: frozenset[tuple[int, int]] | None) -> Iterator[pd.DataFrame]:
     """Blocks from rows (key, mark, text). Sets already seen by this task only add a member. With wanted, only the signatures of those empty subsets."""
     seen: set[int] = set()
     sig, role, owner, members, needed = [], [], [], [], []
@@ -208,7 +284,7 @@ def _emit(batches: Iterator[pd.DataFrame], buckets: int, wanted: frozenset[tuple
             s, r = np.concatenate(sig), np.concatenate(role)
             o = np.repeat(np.array([x for x, _ in owner], np.int64), [n for _, n in owner])
             bucket = ((s >> U(32)) * U(buckets) >> U(32)).astype(np.int64)
-            order = np.argsort(bucket, kind="stable")
+            order = np.argsort(bucket.astype(np.uint16) if buckets < 1 << 16 else bucket, kind="stable")
             s, r, o, bucket = s[order], r[order], o[order], bucket[order]
             starts = np.nonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]]))[0].tolist()
             tails = s.view(np.uint8).reshape(-1, 8)[:, :5]  # the low 40 bits; a bucket implies the rest nearly always, and verification is exact
@@ -228,7 +304,7 @@ def _emit(batches: Iterator[pd.DataFrame], buckets: int, wanted: frozenset[tuple
             if name in seen or not len(s):
                 continue
             seen.add(name)
-            x, r, need = signatures(s, wanted or frozenset())
+            x, r, need = signatures(s, wanted or frozenset(), counts.of(s))
             if wanted is not None:
                 asked = mix(mix(np.array([(k << 40) + i + 1 for k, i in wanted], U)))
                 keep = np.isin(x, asked)
@@ -239,7 +315,7 @@ def _emit(batches: Iterator[pd.DataFrame], buckets: int, wanted: frozenset[tuple
                 owner.append((name, len(x)))
             needed += need
             total += len(x) + 1
-            if total >= 1_000_000 or len(members) >= 20_000:
+            if total >= 300_000 or len(members) >= 20_000:
                 yield flush()
                 total = 0
     yield flush()
@@ -265,7 +341,7 @@ def _groups(pdf: pd.DataFrame) -> pd.DataFrame:
         sig = wide.view(np.int64)[:, 0]
         ids, role = np.frombuffer(b"".join(blocks["ids"]), np.int64), np.frombuffer(b"".join(blocks["roles"]), np.uint8)
         # Most signatures occur once: only the others are sorted by set as well.
-        order = np.argsort(sig, kind="stable")
+        order = np.argsort(sig)
         same = sig[order][1:] == sig[order][:-1]
         order = order[np.concatenate([[False], same]) | np.concatenate([same, [False]])]
         sig, ids, role = sig[order], ids[order], role[order]
@@ -279,18 +355,11 @@ def _groups(pdf: pd.DataFrame) -> pd.DataFrame:
             several = np.diff(np.append(first, len(sig)))
             any_probe = np.bitwise_or.reduceat(role, first)
             good = np.repeat((several > 1) & ((any_probe & (PROBE | PROBE_WIDE | PROBE_CUT)) > 0) & ((any_probe & (INDEX | INDEX_CUT)) > 0), several)
-            bucket = int(blocks["bucket"].iloc[0])
-            add(SIGNATURES, sig[good] + (bucket << 40), ids[good], role=role[good])
+            sig, ids, role = sig[good], ids[good], role[good]
+            add(SIGNATURES, sig + (int(blocks["bucket"].iloc[0]) << 40), ids, role=role)
     return pd.DataFrame({k: np.concatenate(v) for k, v in out.items()})
 
 
-def candidate(probe, index):
-    """Column or integer test: whether the probe's role may meet the index's role."""
-    wide = (probe.bitwiseAND(F.lit(PROBE_WIDE)) > 0) & (index.bitwiseAND(F.lit(INDEX_CUT)) > 0)
-    plain = (probe.bitwiseAND(F.lit(PROBE | PROBE_WIDE | PROBE_CUT)) > 0) & (index.bitwiseAND(F.lit(INDEX)) > 0)
-    return plain | wide
-
-
 # --- verification and components
 
 
@@ -304,6 +373,86 @@ def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield b.loc[keep, ["a", "b"]]
 
 
+def _profile(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """A set's size, and how many of its hashes lie in each of CELLS ranges."""
+    for b in batches:
+        sets = [shingle_set(t) for t in b["text"]]
+        cells = [np.bincount((x >> U(57)).astype(np.int64), minlength=CELLS).astype(np.uint32).tobytes() for x in sets]
+        yield pd.DataFrame({"id": b["id"], "size": [len(x) for x in sets], "cells": cells})
+
+
+def _possible(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Pairs whose sizes and profiles allow a link: two sets differ in at least as many shingles as their profiles do."""
+    for b in batches:
+        x, y = (np.frombuffer(b"".join(b[c]), np.uint32).reshape(-1, CELLS).astype(np.int32) for c in ("cells_a", "cells_b"))
+        n, m = b["size_a"].to_numpy(), b["size_b"].to_numpy()
+        keep = (np.abs(x - y).sum(axis=1) <= (n + m) * (Q - P) // (Q + P)) & (np.minimum(n, m) * Q >= np.maximum(n, m) * P)
+        yield b.loc[keep, ["a", "b", "n"]]
+
+
+def possible(pairs: DataFrame, profiles: DataFrame) -> DataFrame:
+    """Of candidates (a, b, n) those that may link."""
+    of = lambda k: profiles.select(F.col("id").alias(k), F.col("size").alias(f"size_{k}"), F.col("cells").alias(f"cells_{k}"))
+    return pairs.join(of("a"), "a").join(of("b"), "b").mapInPandas(_possible, "a long, b long, n long")
+
+
+def _pair_family(rows: pd.DataFrame, profiles: pd.DataFrame) -> pd.DataFrame:
+    """Of a family's signature groups the candidates across components that may link, each once. A pair belongs to the share of its smaller set."""
+    profiles = profiles.sort_values("id")
+    names = profiles["id"].to_numpy(np.int64)
+    size, cells = profiles["size"].to_numpy(np.int64), np.frombuffer(b"".join(profiles["cells"]), np.uint32).reshape(-1, CELLS).astype(np.int32)
+    rows = rows.sort_values("sig")
+    sig, at, label, role, mine = rows["sig"].to_numpy(), np.searchsorted(names, rows["id"].to_numpy(np.int64)), rows["label"].to_numpy(), rows["role"].to_numpy(), rows["mine"].to_numpy()
+    found, held, total = np.zeros(0, np.int64), [], 0
+
+    def settle() -> np.ndarray:
+        new = np.setdiff1d(np.unique(np.concatenate([*held, np.zeros(0, np.int64)])), found)
+        keep = []
+        for lo in range(0, len(new), 20_000):
+            a, b = np.divmod(new[lo : lo + 20_000], len(names))
+            near = (np.minimum(size[a], size[b]) * Q >= np.maximum(size[a], size[b]) * P) & (np.abs(cells[a] - cells[b]).sum(axis=1) <= (size[a] + size[b]) * (Q - P) // (Q + P))
+            keep.append(new[lo : lo + 20_000][near])
+        held.clear()
+        return np.union1d(found, np.concatenate(keep)) if keep else found
+
+    bounds = np.append(np.flatnonzero(np.diff(sig, prepend=sig[0] - 1)), len(sig))
+    for lo, hi in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+        probes = lo + np.flatnonzero(role[lo:hi] & (PROBE | PROBE_WIDE | PROBE_CUT))
+        index = lo + np.flatnonzero(role[lo:hi] & (INDEX | INDEX_CUT))
+        step = max(1, 500_000 // max(1, len(index)))
+        for k in range(0, len(probes), step):
+            p = probes[k : k + step]
+            rp, ri = role[p][:, None], role[index][None, :]
+            meet = ((ri & INDEX) > 0) | ((rp & PROBE_WIDE) > 0) & ((ri & INDEX_CUT) > 0)
+            meet &= label[p][:, None] != label[index][None, :]
+            first = np.where(at[p][:, None] < at[index][None, :], mine[p][:, None], mine[index][None, :])
+            i, j = np.nonzero(meet & first)
+            x, y = at[p[i]], at[index[j]]
+            held.append(np.unique(np.minimum(x, y) * len(names) + np.maximum(x, y)))
+            total += len(held[-1])
+            if total >= 1_000_000:
+                found, total = settle(), 0
+    found = settle()
+    a, b = np.divmod(found, max(1, len(names)))
+    return pd.DataFrame({"a": names[a], "b": names[b]})
+
+
+def across(groups: DataFrame, profiles: DataFrame) -> DataFrame:
+    """Candidates (a, b) across components that may link, of groups (sig, id, role, label).
+
+    Signatures whose groups hold the same smallest label are a family, and paired in one place, so that a pair that
+    shares many signatures is looked at once. A family of more than FAMILY_ROWS rows is dealt to several tasks: each
+    sees its rows, and pairs a share of its sets with all.
+    """
+    split = groups.groupBy("sig").agg(F.min("label").alias("family"), F.max("label").alias("other")).where("family <> other").select("sig", "family")
+    g = materialise(groups.join(split, "sig"), "across")
+    shares = g.groupBy("family").agg(F.ceil(F.count("*") / FAMILY_ROWS).cast("int").alias("shares"))
+    g = g.join(shares, "family").withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)))
+    g = g.select("family", "share", "sig", "id", "label", "role", (F.pmod(F.xxhash64("id"), F.col("shares")) == F.col("share")).alias("mine"))
+    of = g.select(F.col("family").alias("f"), F.col("share").alias("s"), F.col("id").alias("set")).distinct().join(profiles.withColumnRenamed("id", "set"), "set").select("f", "s", F.col("set").alias("id"), "size", "cells")
+    return g.groupBy("family", "share").cogroup(of.groupBy("f", "s")).applyInPandas(_pair_family, "a long, b long")
+
+
 def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     """Of pairs (a, b) of sets those that link."""
     both = pairs.join(texts.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b").join(texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a")
@@ -311,7 +460,7 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 
 
 def merge_components(labels: DataFrame, links: DataFrame) -> tuple[DataFrame, bool]:
-    """labels (id, label), with labels that links (a, b) join replaced by the smallest of them, and whether any was.
+    """labels (id, label, weight), with labels that links (a, b) join replaced by the smallest of them, and whether any was.
 
     Labels are the nodes of a graph that shrinks: each takes the smallest label next to it, chains are followed to
     their ends, and links within a label go.
@@ -325,7 +474,7 @@ def merge_components(labels: DataFrame, links: DataFrame) -> tuple[DataFrame, bo
         parent = materialise(both.groupBy("x").agg(F.least(F.min("y"), F.col("x")).alias("p")), "parents")
         while not parent.join(parent.where("x <> p").select(F.col("x").alias("p")), "p", "left_semi").isEmpty():
             parent = materialise(parent.join(parent.select(F.col("x").alias("p"), F.col("p").alias("pp")), "p").select("x", F.col("pp").alias("p")), "parents")
-        labels = materialise(labels.join(parent.withColumnRenamed("x", "label"), "label", "left").select("id", F.coalesce("p", "label").alias("label")), "labels")
+        labels = materialise(labels.join(parent.withColumnRenamed("x", "label"), "label", "left").select("id", F.coalesce("p", "label").alias("label"), "weight"), "labels")
         px, py = parent.select("x", F.col("p").alias("px")), parent.select(F.col("x").alias("y"), F.col("p").alias("py"))
         edges = materialise(edges.join(px, "x").join(py, "y").where("px <> py").select(F.col("px").alias("x"), F.col("py").alias("y")).distinct(), "edges")
     return labels, changed
@@ -341,8 +490,10 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     rows = docs.select(F.coalesce(F.col(key).cast("long"), F.lit(NO_KEY)).alias("key"), F.xxhash64(F.col(text)).alias("mark"), F.col(text).alias("text"))
     buckets = max(128, rows.select("key").count() * ROWS_PER_DOC // BUCKET_ROWS)
 
+    counts = docs.sparkSession.sparkContext.broadcast(Counts.gather(rows))
+
     def found(wanted: frozenset[tuple[int, int]] | None) -> DataFrame:
-        blocks = rows.mapInPandas(lambda it: _emit(it, buckets, wanted), _BLOCK)
+        blocks = rows.mapInPandas(lambda it: _emit(it, buckets, counts.value, wanted), _BLOCK)
         return materialise(blocks.groupBy("bucket").applyInPandas(_groups, "kind long, sig long, id long, size long, mark long, role long"), "candidates")
 
     all_found = found(None)
@@ -355,38 +506,37 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
         more = found(frozenset((r.sig, r.id) for r in needed)).where(F.col("kind") == SIGNATURES)
         groups = groups.unionByName(more.select("sig", "id", "role")).groupBy("sig", "id").agg(F.bit_or("role").alias("role"))
 
-    # A text for each set that has a candidate.
+    # A text and a profile for each set that has a candidate.
     first = members.where("size > 0").groupBy("id").agg(F.min(F.struct("key", "mark")).alias("first"))
     asked = materialise(groups.select("id").distinct().join(first, "id").select("id", "first.key", "first.mark"), "asked")
     n = asked.count()
-    texts = materialise(rows.join(F.broadcast(asked) if n <= 2_000_000 else asked, ["key", "mark"]).select("id", "text"), "texts", compression="zstd")
+    texts = materialise(rows.join(F.broadcast(asked) if n <= 2_000_000 else asked, ["key", "mark"]).select("id", "text"), "texts")
     if texts.select("id").count() > n:  # rows that repeat
         texts = texts.groupBy("id").agg(F.first("text").alias("text"))
-    labels = materialise(asked.select("id", F.col("id").alias("label")), "labels")
+    profiles = materialise(texts.mapInPandas(_profile, "id long, size long, cells binary"), "profiles")
+    weight = groups.groupBy("id").agg(F.count("*").alias("weight"))
+    labels = materialise(asked.join(weight, "id").select("id", F.col("id").alias("label"), "weight"), "labels")
 
+    # Stars first, so that near copies fall together without being paired: around the sets with the most candidates.
+    # Signatures whose sets have one label are done with.
     tested = None
     for _ in range(STAR_ROUNDS):
         g = groups.join(labels, "id")
-        pivot = g.groupBy("sig").agg(F.min(F.when(F.col("role").bitwiseAND(F.lit(INDEX)) > 0, F.struct("id", "label"))).alias("p"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi AND p IS NOT NULL")
-        stars = g.join(pivot.select("sig", F.col("p.id").alias("a"), F.col("p.label").alias("other")), "sig").where("label <> other").groupBy("a", F.col("id").alias("b")).agg(F.count("*").alias("n"))
+        pivot = g.groupBy("sig").agg(F.max(F.when(F.col("role").bitwiseAND(F.lit(INDEX)) > 0, F.struct("weight", "id", "label"))).alias("p"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
+        g = materialise(g.join(pivot.select("sig", F.col("p.id").alias("a"), F.col("p.label").alias("other")), "sig"), "groups")
+        stars = g.where("label <> other").groupBy("a", F.col("id").alias("b")).agg(F.count("*").alias("n"))
         if tested is not None:
             stars = stars.join(tested, ["a", "b"], "left_anti")
-        best = stars.groupBy("b").agg(F.max(F.struct("n", F.negate("a").alias("m"))).alias("best")).select(F.negate("best.m").alias("a"), "b")
+        best = stars.groupBy("b").agg(F.max(F.struct("n", F.negate("a").alias("m"))).alias("best")).select(F.negate("best.m").alias("a"), "b", F.col("best.n").alias("n"))
         best = materialise(best, "stars")
-        tested = best if tested is None else tested.unionByName(best)
-        labels, changed = merge_components(labels, verified(best, texts))
+        tested = best.select("a", "b") if tested is None else tested.unionByName(best.select("a", "b"))
+        groups = g.select("sig", "id", "role")
+        labels, changed = merge_components(labels, verified(possible(best, profiles), texts))
         if not changed:
             break
 
-    # Pairs across components, in full.
-    g = groups.join(labels, "id")
-    split = g.groupBy("sig").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("sig")
-    g = materialise(g.join(split, "sig"), "across")
-    probes = g.where(F.col("role").bitwiseAND(F.lit(PROBE | PROBE_WIDE | PROBE_CUT)) > 0).select("sig", F.col("id").alias("a"), F.col("label").alias("la"), F.col("role").alias("ra"))
-    index = g.where(F.col("role").bitwiseAND(F.lit(INDEX | INDEX_CUT)) > 0).select("sig", F.col("id").alias("b"), F.col("label").alias("lb"), F.col("role").alias("rb"))
-    pairs = probes.join(index, "sig").where((F.col("la") != F.col("lb")) & candidate(F.col("ra"), F.col("rb"))).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    pairs = materialise(pairs, "pairs")
-    labels, _ = merge_components(labels, verified(pairs, texts))
+    # What still lies across components, in full.
+    labels, _ = merge_components(labels, verified(across(groups.join(labels, "id").select("sig", "id", "role", "label"), profiles), texts))
 
     known = members.where("size > 0").join(labels, "id", "left").withColumn("label", F.coalesce("label", "id"))
     named = F.when(F.col("key") != NO_KEY, F.col("key"))
@@ -397,4 +547,5 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     return link_documents(table(spark, sf_dir, "documents"))
