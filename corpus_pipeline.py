@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vertex_engine.llm import language_id, mixing, partition_join, quality_mil, sos_packing
-from vertex_engine.llm.common import materialise, table
+from vertex_engine.llm.common import materialise, small_batches, table
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 #: Keys of rows to drop are broadcast up to this number, and joined beyond it.
@@ -30,12 +30,14 @@ def _without(docs: DataFrame, keys: DataFrame, column: str) -> DataFrame:
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps what the classifier doesn't reject; it learns from the labelled documents."""
+    small_batches(spark)
     model = quality_mil.train(docs, table(spark, sf_dir, "labels"))
     return quality_mil.score_documents(docs, model, COLUMNS).where("predicted = 1").select(*COLUMNS)
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps documents in a language that the labels of documents know."""
+    small_batches(spark)
     model = language_id.train(docs, "text", "lang")
     rows = docs.select(*COLUMNS, F.xxhash64("doc_id", "text").alias("_row"))
     found = language_id.identify(rows, model, "_row", "text", group="source")
@@ -44,6 +46,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of linked documents keeps the one with the smallest key; of rows that repeat a key, one."""
+    small_batches(spark)
     rows = _keyed(docs)
     linked = materialise(partition_join.link_documents(rows, "_key", "text"), "linked")
     first = linked.where("_key = component_id").groupBy("_key").agg(F.count("*").alias("n"))
@@ -72,6 +75,7 @@ def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     return sos_packing.pack_documents(docs)
 
 

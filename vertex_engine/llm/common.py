@@ -14,6 +14,17 @@ WORD = r"[^\x20\x09-\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
+#: Rows of texts that go to a Python worker at once.
+BATCH_ROWS = 2000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Keeps batches of texts within a few megabytes on either side of the pipe to Python."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key)) > BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -53,7 +64,7 @@ def drop_scratch(spark: SparkSession, df: DataFrame) -> None:
         path.getFileSystem(conf).delete(path, True)
 
 
-def pieces(data: bytes, most: int = 1 << 20) -> list[bytes]:
+def pieces(data: bytes, most: int = 1 << 18) -> list[bytes]:
     """data in order, in parts of about ``most`` bytes, cut after white space if there is any within another ``most`` bytes."""
     out, at = [], 0
     while len(data) - at > most:
@@ -66,7 +77,7 @@ def pieces(data: bytes, most: int = 1 << 20) -> list[bytes]:
     return out
 
 
-def in_chunks(texts: list[bytes], most: int = 1 << 20):
+def in_chunks(texts: list[bytes], most: int = 1 << 18):
     """Lists of (row, part) of about ``most`` bytes together. A row's parts stay in order; a long text spans chunks."""
     held, size = [], 0
     for row, text in enumerate(texts):

@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, in_chunks, materialise, table
+from .common import ascii_lower, in_chunks, materialise, small_batches, table
 
 UND = "und"
 #: Trigrams are hashed to so many cells; at most so many labelled documents are counted.
@@ -173,6 +173,7 @@ def _given(sums: dict[str, np.ndarray], whole: np.ndarray) -> dict[str, np.ndarr
 
 def query(spark, sf_dir: str) -> DataFrame:
     """All documents (by source, without markup) and all pages (by host and markup), with a model of documents' labels."""
+    small_batches(spark)
     docs, pages = table(spark, sf_dir, "documents"), table(spark, sf_dir, "pages")
     model = train(docs, "text", "lang")
     one = identify(docs, model, "doc_id", "text", group="source").withColumn("page_id", F.lit(None).cast("long"))

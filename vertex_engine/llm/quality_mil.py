@@ -17,7 +17,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_chunks, table
+from .common import in_chunks, small_batches, table
 
 #: Words of a passage, hashed features, units of the encoder and the attention; documents trained on, passes, step.
 PASSAGE, HASHED, ENCODED, ATTENTION = 48, 32, 16, 12
@@ -205,6 +205,7 @@ def score_documents(docs: DataFrame, model: AttentionModel, keep: list[str], tex
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     docs = table(spark, sf_dir, "documents")
     model = train(docs, table(spark, sf_dir, "labels"))
     return score_documents(docs, model, ["doc_id"]).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")

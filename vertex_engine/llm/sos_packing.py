@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import small_batches, table
 
 CAPACITY, END_ID = 2048, 1
 
@@ -159,4 +159,5 @@ def pack_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", cap
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     return pack_documents(table(spark, sf_dir, "documents"))

@@ -24,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, materialise, table
+from .common import ascii_lower, materialise, small_batches, table
 
 # Kinds of HTML elements.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -348,4 +348,5 @@ def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", html
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     return extract_pages(table(spark, sf_dir, "pages"))
