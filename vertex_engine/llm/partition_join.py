@@ -546,6 +546,21 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     return some.unionByName(none).select(named.alias(key), F.col("size").alias("n_shingles"), "component_id")
 
 
+#: All pairs that share a shingle, counted; components by falling labels.
+ORACLE = r"""
+WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+        ELSE list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) END AS s FROM w),
+t AS (SELECT doc_id, len(s) AS n, unnest(s) AS g FROM s),
+p AS (SELECT a.doc_id AS a, b.doc_id AS b FROM t a JOIN t b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 75 * (a.n + b.n - count(*))),
+e AS (SELECT a AS src, b AS dst FROM p UNION ALL SELECT b, a FROM p),
+l(id, label) USING KEY (id) AS (
+  SELECT doc_id, doc_id FROM documents UNION
+  SELECT e.dst, min(l.label) FROM l JOIN e ON l.id = e.src JOIN recurring.l r ON r.id = e.dst WHERE l.label < r.label GROUP BY e.dst)
+SELECT s.doc_id, len(s.s) AS n_shingles, l.label AS component_id FROM s JOIN l ON l.id = s.doc_id
+"""
+
+
 def query(spark, sf_dir: str) -> DataFrame:
     small_batches(spark)
     return link_documents(table(spark, sf_dir, "documents"))
