@@ -274,3 +274,19 @@ def test_wrapper():
     assert m.expression() == '(<#page>*(<ul>""(<li>*</li>)+</ul>)(<hr></hr>)?(<p>"c"</p>))</#page>)' or "(<li>" in m.expression() and ")+" in m.expression() and ")?" in m.expression()
     pairs = wrapper_extract.wrapper_of(wrapper_extract.parse("<dl>" + "<dt>k<dd>v" * 4 + "</dl>"))
     assert pairs.children[0].children[0].key == "()" and pairs.children[0].children[0].repeated
+
+
+def test_queries_in_blocks(spark):
+    """Many small blocks of queries give what one block gives."""
+    rows = [(k, rng.normal(0, 1, 8).tolist()) for k in range(60)]
+    frame = spark.createDataFrame(rows, "id long, vector array<double>")
+    x = np.array([r[1] for r in rows], np.float32)
+    model = additive_ann.AdditiveQuantiser.fit(x, books=3, words=16, rounds=1)
+    index = additive_ann.build_index(frame, model, block=25)
+    one, many = (sorted(map(tuple, additive_ann.search(index, frame.where("id < 20"), model, k=5, depth=60, block=b).collect())) for b in (100, 2))
+    assert one == many
+    want = {i: brute(x.astype(float), np.arange(60), i, 5) for i in range(20)}
+    exact = {}
+    for q, r, v, _ in sorted(map(tuple, additive_ann.search(index, frame.where("id < 20"), model, k=5, depth=60).collect())):
+        exact.setdefault(q, []).append(v)
+    assert np.mean([len(set(exact[i]) & set(want[i])) / 5 for i in want]) > 0.95

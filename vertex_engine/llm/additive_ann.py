@@ -24,8 +24,8 @@ from pyspark.sql import functions as F
 from .common import materialise, table
 
 BOOKS, WORDS, BEAM, SAMPLE, ROUNDS = 12, 256, 6, 8192, 3
-#: Rows of an index block, queries searched at once, entries of a block that are reranked, neighbours.
-BLOCK, QUERIES, DEPTH, NEAREST = 8192, 4096, 160, 20
+#: Rows of an index block, queries searched at once, passes over the index in one plan, entries of a block that are reranked, neighbours.
+BLOCK, QUERIES, PASSES, DEPTH, NEAREST = 8192, 4096, 8, 160, 20
 
 
 @dataclass
@@ -163,8 +163,9 @@ def search(index: DataFrame, queries: DataFrame, model: AdditiveQuantiser, k: in
 
     packed = materialise(queries.mapInPandas(pack, "q_ids binary, q binary"), "query-blocks")
     found = None
-    for batch in _query_batches(packed, block):
-        q_ids, q = batch
+    for n, (q_ids, q) in enumerate(_query_batches(packed, block)):
+        if n and n % PASSES == 0:  # answers so far become a table, so that the plan doesn't grow with the queries
+            found = materialise(found, "found")
         sent = index.sparkSession.sparkContext.broadcast((q_ids, q))
 
         def run(batches: Iterator[pd.DataFrame], sent=sent) -> Iterator[pd.DataFrame]:
