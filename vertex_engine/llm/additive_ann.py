@@ -25,7 +25,7 @@ from .common import materialise, table
 
 BOOKS, WORDS, BEAM, SAMPLE, ROUNDS = 12, 256, 6, 8192, 3
 #: Rows of an index block, queries searched at once, passes over the index in one plan, entries of a block that are reranked, neighbours.
-BLOCK, QUERIES, PASSES, DEPTH, NEAREST = 8192, 4096, 8, 160, 20
+BLOCK, QUERIES, PASSES, DEPTH, NEAREST = 8192, 4096, 8, 256, 20
 
 
 @dataclass
