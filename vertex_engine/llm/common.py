@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
 import tempfile
 import uuid
@@ -101,3 +102,14 @@ def in_chunks(texts: list[bytes], most: int = 1 << 18):
                 held, size = [], 0
     if held:
         yield held
+
+
+def tidy() -> None:
+    """Gives back to the system what a task's arrays and batches took, as Python workers live on for other tasks."""
+    import pyarrow
+
+    pyarrow.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # not on this system
+        pass

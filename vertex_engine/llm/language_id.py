@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, in_chunks, materialise, small_batches, table
+from .common import ascii_lower, in_chunks, materialise, small_batches, table, tidy
 
 UND = "und"
 #: Trigrams are hashed to so many cells; at most so many labelled documents are counted.
@@ -128,6 +128,7 @@ def identify(df: DataFrame, model: TextModel, key: str, text: str, url: str | No
             nats = nats * (MOST_NATS / best)
             post = posterior(nats + _first(n - 1))
             yield pd.DataFrame({"key": b["key"], "host": b["host"], "declared": [d if d in names else "" for d in declared], "nats": list(nats), "own": list(post)})
+        tidy()
 
     key_type = df.schema[key].dataType.simpleString()
     rows = materialise(rows.mapInPandas(read, f"key {key_type}, host string, declared string, nats array<double>, own array<double>"), "text-evidence")

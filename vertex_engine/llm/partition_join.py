@@ -27,13 +27,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, small_batches, table
+from .common import materialise, small_batches, table, tidy
 
 SHINGLE_WORDS, P, Q = 5, 75, 100
 #: Rows of signatures a bucket should hold, signatures a document has, roughly; sets up to SMALL index every deletion,
 #: others those of DELETIONS segments; rounds of stars before the rest is paired; cells of a profile;
 #: rows of a family that one task pairs.
-BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS, CELLS, FAMILY_ROWS = 400_000, 400, 256, 8, 2, 128, 500_000
+BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS, CELLS, FAMILY_ROWS = 400_000, 400, 256, 8, 1, 128, 500_000
 INDEX, INDEX_CUT, PROBE, PROBE_WIDE, PROBE_CUT = 1, 2, 4, 8, 16
 NO_KEY = -(1 << 63)
 U = np.uint64
@@ -247,6 +247,7 @@ class Counts:
                     sets = [shingle_set(t) for t in b["text"].iloc[lo : lo + 500]]
                     for k, cell in enumerate(cls.cells(np.concatenate(sets))):
                         mine[k] += np.bincount(cell, minlength=1 << cls.BITS).astype(np.int32)
+            tidy()
             if mine.any():
                 yield pd.DataFrame({"slice": range(cls.SLICES), "counts": [x.tobytes() for x in mine.reshape(cls.SLICES, -1)]})
 
@@ -319,6 +320,7 @@ def _emit(batches: Iterator[pd.DataFrame], buckets: int, counts: Counts, wanted:
                 yield flush()
                 total = 0
     yield flush()
+    tidy()
 
 
 def _groups(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -371,6 +373,7 @@ def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for b in batches:
         keep = [alike(of(x), of(y)) for x, y in zip(b["text_a"], b["text_b"], strict=True)]
         yield b.loc[keep, ["a", "b"]]
+    tidy()
 
 
 def _profile(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -379,6 +382,7 @@ def _profile(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         sets = [shingle_set(t) for t in b["text"]]
         cells = [np.bincount((x >> U(57)).astype(np.int64), minlength=CELLS).astype(np.uint32).tobytes() for x in sets]
         yield pd.DataFrame({"id": b["id"], "size": [len(x) for x in sets], "cells": cells})
+    tidy()
 
 
 def _possible(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -465,6 +469,8 @@ def merge_components(labels: DataFrame, links: DataFrame) -> tuple[DataFrame, bo
     Labels are the nodes of a graph that shrinks: each takes the smallest label next to it, chains are followed to
     their ends, and links within a label go.
     """
+    if links.isEmpty():
+        return labels, False
     a, b = labels.select(F.col("id").alias("a"), F.col("label").alias("x")), labels.select(F.col("id").alias("b"), F.col("label").alias("y"))
     edges = materialise(links.join(a, "a").join(b, "b").where("x <> y").select("x", "y").distinct(), "edges")
     changed = False

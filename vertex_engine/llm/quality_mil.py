@@ -17,7 +17,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_chunks, small_batches, table
+from .common import in_chunks, small_batches, table, tidy
 
 #: Words of a passage, hashed features, units of the encoder and the attention; documents trained on, passes, step.
 PASSAGE, HASHED, ENCODED, ATTENTION = 48, 32, 16, 12
@@ -199,6 +199,7 @@ def score_documents(docs: DataFrame, model: AttentionModel, keep: list[str], tex
                 encoded[lo : lo + n] += h
             score = model.score(weight, encoded)
             yield b[keep].assign(score=score, predicted=(score >= threshold).astype(np.int32))
+        tidy()
 
     types = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
     return rows.mapInPandas(run, f"{types}, score double, predicted int")

@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import small_batches, table
+from .common import small_batches, table, tidy
 
 CAPACITY, END_ID = 2048, 1
 
@@ -154,6 +154,7 @@ def pack_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", cap
                 yield frame()
         if held:
             yield frame()
+        tidy()
 
     return rows.mapInPandas(run, SCHEMA + ", ids array<int>" * with_ids)
 
