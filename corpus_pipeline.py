@@ -36,9 +36,11 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps documents in a language that the labels of documents know."""
+    """Keeps documents in a language that the labels of documents know; all, where there are no labels."""
     small_batches(spark)
     model = language_id.train(docs, "text", "lang")
+    if not model.languages:
+        return docs.select(*COLUMNS)
     rows = docs.select(*COLUMNS, F.xxhash64("doc_id", "text").alias("_row"))
     found = language_id.identify(rows, model, "_row", "text", group="source")
     return _without(rows, found.where(~F.col("accepted")).select("_row"), "_row").select(*COLUMNS)
