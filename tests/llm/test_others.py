@@ -290,3 +290,18 @@ def test_queries_in_blocks(spark):
     for q, r, v, _ in sorted(map(tuple, additive_ann.search(index, frame.where("id < 20"), model, k=5, depth=60).collect())):
         exact.setdefault(q, []).append(v)
     assert np.mean([len(set(exact[i]) & set(want[i])) / 5 for i in want]) > 0.95
+
+
+def test_wrapper_rules_inside_landmarks(spark):
+    """On a host of several pages the wrapper chooses the region, and constant texts without telling class names go, also in an article and in a run of equal tags."""
+    inside = "<html><body><article class='post-{k}'><p>story {k} with its own words</p><p>more of {k}</p><p>Follow our channel every day</p><div class=x>Printed in Springfield</div></article></body></html>"
+    beside = "<html><body><article>About this site</article><div class=story><p>the story {k} is told outside of it</p><p>part two of {k}</p></div></body></html>"
+    mixed = "<html><body><main><article class=story><p>tale {k} is longer than what it teases</p><p>end of {k}, with words enough to be most of the page</p></article><article class=teaser><a href=/x>t{k}</a></article></main></body></html>"
+    rows = [(100 * h + k, f"http://h{h}/{k}", page.format(k=k)) for h, page in enumerate((inside, beside, mixed)) for k in range(4)]
+    rows += [(900 + k, "http://copies/", inside.format(k=0)) for k in range(3)] + [(990, "http://one/", inside.format(k=0))]
+    want = {}
+    for k in range(4):
+        want |= {k: f"story {k} with its own words\n\nmore of {k}", 100 + k: f"the story {k} is told outside of it\n\npart two of {k}", 200 + k: f"tale {k} is longer than what it teases\n\nend of {k}, with words enough to be most of the page"}
+    whole = "story 0 with its own words\n\nmore of 0\n\nFollow our channel every day\n\nPrinted in Springfield"
+    want |= {900: whole, 901: whole, 902: whole, 990: whole}
+    assert {r.page_id: r.text for r in wrapper_extract.extract_pages(pages(spark, rows).repartition(3)).collect()} == want

@@ -6,9 +6,10 @@ groups of tags, fold into a repeated group; what only one side has becomes optio
 A wrapper also sums up how much text and link text each place holds. Wrappers merge, so every task folds the pages it
 reads and a host's few partial wrappers are merged after the shuffle, in two steps: no host's pages meet in one task.
 
-From its wrapper a host gets the place of its main text: a landmark (article or main), or else the place that holds
-most of the text in slots. A page is read at that place without menus, headers, footers, sidebars, notices, adverts,
-forms and comments in it.
+From its wrapper a host gets the place that holds most of the text in slots, and the texts that are constant at their
+places. Landmarks (article or main) break ties: between places that hold each other, and where no place below the body
+holds most. A page alone on its host is read at its landmarks. A page is read at that place without constant texts, and
+without menus, headers, footers, sidebars, notices, adverts, forms and comments in it.
 """
 
 from __future__ import annotations
@@ -17,6 +18,8 @@ import json
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import lru_cache
+from hashlib import blake2b
 from html import unescape
 
 import pandas as pd
@@ -31,6 +34,7 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 RAW = "script|style|noscript|template|textarea|iframe|svg|math|object|title"
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
 DROPPED = frozenset("nav footer aside form button select option dialog menu head input fieldset audio video canvas".split())
+LANDMARKS = frozenset("article main".split())
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 CLOSES = {"p": {"p"}, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 BLOCKS_THAT_END_P = frozenset("address article aside blockquote div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
@@ -90,35 +94,47 @@ def _node(name: str, attributes: str) -> Node:
     a = {x[1].lower(): x[2] or x[3] or x[4] or "" for x in _ATTR.finditer(attributes)}
     words = sorted(set(re.split(r"[\s_-]+", f"{a.get('class', '')} {a.get('id', '')}".lower())) - {""})
     noise = name in DROPPED or not NOISE.isdisjoint(words) or a.get("role", "").lower() in NOISE_ROLES or "hidden" in a or a.get("aria-hidden") == "true"
-    return Node(name, ".".join([name, *sorted(set(a.get("class", "").lower().split()))]), noise)
+    # A page has one html and body, and classes with digits name single pages: neither tells places apart.
+    classes = sorted(set(a.get("class", "").lower().split())) if name not in ("html", "body") else []
+    return Node(name, ".".join([name, *(c for c in classes if not re.search("[0-9]", c))]), noise)
 
 
 # --- wrappers
 
 
+def print_of(text: str) -> str:
+    """Stands for a whole text, white space made single: its hash and length."""
+    return f"{blake2b(text.encode('utf-8', 'surrogatepass'), digest_size=8).hexdigest()}.{len(text)}"
+
+
 @dataclass
 class Wrapper:
-    """A place in a host's pages: its tag and classes, pages that have it, text and link text below it, its own text while all agree."""
+    """A place in a host's pages: its tag and classes, pages that have it, text and link text below it, and prints of those of its own texts that all these pages have."""
 
     key: str
     pages: int = 1
     text: int = 0
     links: int = 0
-    constant: str | None = None
+    constants: frozenset = frozenset()
     repeated: bool = False
     noise: bool = False
     children: list[Wrapper] = field(default_factory=list)
 
     def pack(self) -> list:
-        return [self.key, self.pages, self.text, self.links, self.constant, self.repeated, self.noise, [c.pack() for c in self.children]]
+        return [self.key, self.pages, self.text, self.links, sorted(self.constants), self.repeated, self.noise, [c.pack() for c in self.children]]
 
     @staticmethod
     def unpack(x: list) -> Wrapper:
-        return Wrapper(*x[:7], [Wrapper.unpack(c) for c in x[7]])
+        return Wrapper(*x[:4], frozenset(x[4]), *x[5:7], [Wrapper.unpack(c) for c in x[7]])
+
+    def own(self) -> int:
+        """Characters of its own texts."""
+        return self.text - sum(c.text for c in self.children)
 
     def expression(self) -> str:
-        """The regular expression: (...)+ repeats, (...)? is optional, * is a slot."""
-        own = "" if self.text == 0 else "*" if self.constant is None else json.dumps(self.constant, ensure_ascii=False)
+        """The regular expression: (...)+ repeats, (...)? is optional, * is a slot, and a constant text is its print."""
+        known = sum(int(c.split(".")[1]) for c in self.constants) * self.pages
+        own = "".join(f'"{c}"' for c in sorted(self.constants)) + ("*" if self.own() > known else "")
         inner = own + "".join(c.expression() + ("?" if c.pages < self.pages and not c.repeated else "") for c in self.children)
         body = inner if self.key == "()" else f"<{self.key}>{inner}</{self.key.split('.')[0]}>"
         return f"({body})+" if self.repeated else f"({body})"
@@ -126,24 +142,30 @@ class Wrapper:
 
 def wrapper_of(node: Node) -> Wrapper:
     """The wrapper of a single page: inline tags are part of the text."""
-    own, links, below = [], 0, []
+    own, held, links, below = [], [], 0, []
+
+    def flush() -> None:
+        if text := " ".join("".join(held).split()):
+            own.append(text)
+        held.clear()
 
     def inside(n: Node, linked: bool) -> None:
         nonlocal links
         for c in n.children:
             if isinstance(c, str):
-                words = " ".join(c.split())
-                if words:
-                    own.append(words)
-                    links += len(words) * linked
-            elif c.tag in INLINE:
+                held.append(c)
+                links += len(" ".join(c.split())) * linked
+            elif c.tag in INLINE and not c.noise:
+                if c.tag == "br":
+                    held.append(" ")
                 inside(c, linked or c.tag == "a")
             else:
+                flush()
                 below.append(wrapper_of(c))
 
     inside(node, False)
-    text = " ".join(own)
-    return Wrapper(node.key, 1, len(text) + sum(c.text for c in below), links + sum(c.links for c in below), text[:200], False, node.noise, fold(below))
+    flush()
+    return Wrapper(node.key, 1, sum(map(len, own)) + sum(c.text for c in below), links + sum(c.links for c in below), frozenset(map(print_of, own)), False, node.noise, fold(below))
 
 
 def fold(items: list[Wrapper]) -> list[Wrapper]:
@@ -162,7 +184,7 @@ def fold(items: list[Wrapper]) -> list[Wrapper]:
             while [w.key for w in out[i + n * period : i + (n + 1) * period]] == keys:
                 n += 1
             if n > 1:
-                group = [Wrapper("()", 1, sum(w.text for w in out[i + k * period : i + (k + 1) * period]), 0, None, False, False, out[i + k * period : i + (k + 1) * period]) for k in range(n)]
+                group = [Wrapper("()", 1, sum(w.text for w in out[i + k * period : i + (k + 1) * period]), 0, frozenset(), False, False, out[i + k * period : i + (k + 1) * period]) for k in range(n)]
                 one = group[0]
                 for g in group[1:]:
                     one = merge(one, g, repeat=True)
@@ -173,9 +195,8 @@ def fold(items: list[Wrapper]) -> list[Wrapper]:
 
 
 def merge(a: Wrapper, b: Wrapper, repeat: bool = False) -> Wrapper:
-    """The wrapper that fits what a or b fits. With repeat, both stand in the same pages."""
-    same = a.constant is not None and a.constant == b.constant
-    return Wrapper(a.key, max(a.pages, b.pages) if repeat else a.pages + b.pages, a.text + b.text, a.links + b.links, a.constant if same else None, a.repeated or b.repeated or repeat, a.noise or b.noise, align(a.children, b.children, repeat))
+    """The wrapper that fits what a or b fits. With repeat, both stand in the same pages, which have the texts of either."""
+    return Wrapper(a.key, max(a.pages, b.pages) if repeat else a.pages + b.pages, a.text + b.text, a.links + b.links, a.constants | b.constants if repeat else a.constants & b.constants, a.repeated or b.repeated or repeat, a.noise or b.noise, align(a.children, b.children, repeat))
 
 
 def align(a: list[Wrapper], b: list[Wrapper], repeat: bool = False) -> list[Wrapper]:
@@ -202,14 +223,16 @@ def align(a: list[Wrapper], b: list[Wrapper], repeat: bool = False) -> list[Wrap
 
 
 def main_place(w: Wrapper) -> list[str]:
-    """The keys from the page down to where most of the text in slots is, link text counted against it."""
+    """The keys from the page down to where most of the text in slots is, link text counted against it. Of landmarks on the way the innermost ends it."""
+    least = w.pages / 2
 
     def score(x: Wrapper) -> float:
-        if x.noise or x.key.split(".")[0] in ("head", "header") or x.pages > 2 and x.constant is not None and not x.children:
+        if x.noise or x.key.split(".")[0] in ("head", "header"):
             return 0.0
-        below = sum(score(c) for c in x.children)
-        own = max(0, x.text - sum(c.text for c in x.children) - 2 * max(0, x.links - sum(c.links for c in x.children)))
-        return own * (0.5 if x.pages > 2 and x.constant is not None else 1.0) + below
+        own = x.own() - 2 * max(0, x.links - sum(c.links for c in x.children))
+        if x.pages > 2 and x.pages >= least:
+            own -= sum(int(c.split(".")[1]) for c in x.constants) * x.pages
+        return max(0, own) + sum(score(c) for c in x.children)
 
     path = []
     while True:
@@ -217,10 +240,28 @@ def main_place(w: Wrapper) -> list[str]:
         total = score(w)
         child = max(w.children, key=score, default=None)
         if child is None or child.key.split(".")[0] in HEADINGS | {"p", "li", "td", "pre", "blockquote"} or child.repeated or child.key == "()" or score(child) < 0.7 * total or total == 0:
-            return path
+            marks = [k for k, key in enumerate(path) if key.split(".")[0] in LANDMARKS]
+            return path[: marks[-1] + 1] if marks else path
         w = child
 
 
+def constant_texts(w: Wrapper) -> dict[str, list[str]]:
+    """Prints of constant texts by the keys down to their place. A place tells with three pages and half of the host's pages."""
+    least, out = w.pages / 2, {}
+
+    def walk(x: Wrapper, path: tuple) -> None:
+        path = path if x.key == "()" else (*path, x.key)
+        if x.noise:
+            return
+        if x.constants and x.pages > 2 and x.pages >= least:
+            out.setdefault(" ".join(path), set()).update(x.constants)
+        for c in x.children:
+            walk(c, path)
+
+    walk(w, ())
+    return {k: sorted(v) for k, v in out.items()}
+
+
 # --- reading a page
 
 
@@ -234,51 +275,97 @@ def _landmarks(node: Node, tag: str) -> list[Node]:
 
 
 def _follow(node: Node, path: list[str]) -> Node | None:
+    """The outermost node that path leads to; inline tags on the way don't count, as in wrappers."""
+
+    def find(n: Node, key: str) -> Node | None:
+        for c in n.children:
+            if isinstance(c, Node):
+                if c.key == key and (c.tag not in INLINE or c.noise):
+                    return c
+                if c.tag in INLINE and not c.noise and (below := find(c, key)):
+                    return below
+        return None
+
     for key in path[1:]:
-        node = next((c for c in node.children if isinstance(c, Node) and c.key == key), None)
+        node = find(node, key)
         if node is None:
             return None
     return node
 
 
-def blocks_of(region: Node) -> list[str]:
-    """The texts of a region's blocks, character references decoded and white space made single."""
-    out, held = [], []
+def _paths(page: Node) -> dict[int, tuple]:
+    """The keys down to each place of a page, by the node's id."""
+    out = {}
 
-    def flush() -> None:
-        text = " ".join(unescape("".join(held)).split())
+    def walk(n: Node, path: tuple) -> None:
+        for c in n.children:
+            if isinstance(c, Node):
+                below = path if c.tag in INLINE and not c.noise else (*path, c.key)
+                out[id(c)] = below
+                walk(c, below)
+
+    out[id(page)] = (page.key,)
+    walk(page, out[id(page)])
+    return out
+
+
+def blocks_of(region: Node, above: tuple = (), constants: dict[str, list[str]] | None = None) -> list[str]:
+    """The texts of a region's blocks, character references decoded and white space made single.
+
+    Without texts that are constants at their places; a constant heading stays if a text that isn't constant follows
+    it. above are the keys down to the region.
+    """
+    out, held, known = [], [], constants or {}
+
+    def flush(path: tuple, heading: bool) -> None:
+        raw = " ".join("".join(held).split())
         held.clear()
-        if text:
-            out.append(text)
+        if text := " ".join(unescape(raw).split()):
+            same = known.get(" ".join(path)) if known else None
+            out.append((text, heading, bool(same) and print_of(raw) in same))
 
-    def walk(node: Node, titles_only: bool) -> None:
+    def walk(node: Node, path: tuple, titles_only: bool, heading: bool) -> None:
         for c in node.children:
             if isinstance(c, str):
                 if not titles_only:
                     held.append(c)
             elif c.noise:
-                flush()
+                flush(path, heading)
             elif c.tag in INLINE:
                 if c.tag == "br":
                     held.append(" ")
-                walk(c, titles_only)
+                walk(c, path, titles_only, heading)
             else:
-                flush()
-                walk(c, (titles_only or c.tag == "header") and c.tag not in HEADINGS)
-                flush()
-
-    walk(region, False)
-    flush()
-    return out
-
-
-def extract(html: str, path: list[str] | None = None) -> str:
-    """The main text of a page. path is where its host's wrapper has it; without one, the page's own wrapper tells."""
+                flush(path, heading)
+                below = (*path, c.key)
+                walk(c, below, (titles_only or c.tag == "header") and c.tag not in HEADINGS, heading or c.tag in HEADINGS)
+                flush(below, heading or c.tag in HEADINGS)
+
+    above = above or (region.key,)
+    walk(region, above, False, region.tag in HEADINGS)
+    flush(above, region.tag in HEADINGS)
+    kept, follows = [], False
+    for text, heading, constant in reversed(out):
+        follows = not constant or heading and follows
+        if follows:
+            kept.append(text)
+    return kept[::-1]
+
+
+def extract(html: str, path: list[str] | None = None, constants: dict[str, list[str]] | None = None) -> str:
+    """The main text of a page. path is where its host's wrapper has it; without one, or where the page lacks it or it is the body or more, landmarks tell, and then the page's own wrapper.
+
+    A page that constants leave no text (its host's pages are all alike) keeps what it has.
+    """
     page = parse(html)
-    regions = [a for m in _landmarks(page, "main") for a in _landmarks(m, "article")] or _landmarks(page, "article") or _landmarks(page, "main")
+    place = _follow(page, path) if path else None
+    regions = [place] if place and place.tag not in ("#page", "html", "body") else [a for m in _landmarks(page, "main") for a in _landmarks(m, "article")] or _landmarks(page, "article") or _landmarks(page, "main")
     if not regions:
-        place = path and _follow(page, path)
         regions = [place or _follow(page, main_place(wrapper_of(page))) or page]
+    if constants:
+        above = _paths(page)
+        if texts := [t for r in regions for t in blocks_of(r, above[id(r)], constants)]:
+            return "\n\n".join(texts)
     return "\n\n".join(t for r in regions for t in blocks_of(r))
 
 
@@ -321,26 +408,32 @@ def infer_wrappers(pages: DataFrame, host: str = "host", html: str = "html") ->
     return partial.groupBy("host").applyInPandas(_merge_rows, _WRAPPER).select("host", "pages", "wrapper")
 
 
+@lru_cache(maxsize=64)
+def _place(packed: str | None) -> tuple:
+    return tuple(json.loads(packed)) if packed else (None, None)
+
+
 def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html", most_hosts: int = 200_000) -> DataFrame:
     """key, url, text and n_chars of every page.
 
     Null and empty pages, and such without text, have the empty text. Pages without host are one host's. A page
-    without tags is its own main text. Rows that repeat each give a row. The table of hosts and places is broadcast up
-    to ``most_hosts`` rows of at most 2 kB; beyond, it is joined.
+    without tags is its own main text. Rows that repeat each give a row. The table of hosts of several pages, with
+    places and constants, is broadcast up to ``most_hosts`` rows; beyond, it is joined.
     """
     host = ascii_lower(F.regexp_extract(F.coalesce(F.col(url), F.lit("")), r"://([^/?#]*)", 1))
     rows = pages.select(F.col(key).alias("key"), F.col(url).alias("url"), F.coalesce(F.col(html), F.lit("")).alias("html"), host.alias("host"))
 
     def places(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            yield pd.DataFrame({"host": b["host"], "place": [json.dumps(main_place(Wrapper.unpack(json.loads(w)))) for w in b["wrapper"]]})
+            found = [Wrapper.unpack(json.loads(w)) for w in b["wrapper"]]
+            yield pd.DataFrame({"host": b["host"], "place": [json.dumps([main_place(w), constant_texts(w)]) for w in found]})
 
-    known = materialise(infer_wrappers(rows).mapInPandas(places, "host string, place string").withColumn("place", F.when(F.length("place") <= 1900, F.col("place"))), "places")
+    known = materialise(infer_wrappers(rows).where("pages > 1").mapInPandas(places, "host string, place string").withColumn("place", F.when(F.length("place") <= 1900, F.col("place"))), "places")
     joined = rows.join(F.broadcast(known) if known.count() <= most_hosts else known, "host", "left").select("key", "url", "html", "place")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            texts = [extract(h, json.loads(p) if p else None) for h, p in zip(b["html"], b["place"], strict=True)]
+            texts = [extract(h, *_place(p)) for h, p in zip(b["html"], b["place"], strict=True)]
             yield pd.DataFrame({"key": b["key"], "url": b["url"], "text": texts, "n_chars": [len(t) for t in texts]})
 
     out = joined.mapInPandas(run, f"key {pages.schema[key].dataType.simpleString()}, url string, text string, n_chars long")
