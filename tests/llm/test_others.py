@@ -305,3 +305,16 @@ def test_wrapper_rules_inside_landmarks(spark):
     whole = "story 0 with its own words\n\nmore of 0\n\nFollow our channel every day\n\nPrinted in Springfield"
     want |= {900: whole, 901: whole, 902: whole, 990: whole}
     assert {r.page_id: r.text for r in wrapper_extract.extract_pages(pages(spark, rows).repartition(3)).collect()} == want
+
+
+def test_texts_are_compared_whole_and_places_are_not_cut(spark):
+    """A standing lead of 200 characters, and a place of more than 1,900 characters; joined as well as broadcast."""
+    lead, names = "standing lead " * 20, [f"{'layer' * 20}-{'abcdefghijklmnopqrstuvwxyz'[n]}" for n in range(26)]
+    deep = "".join(f"<div class={n}>" for n in names)
+    one = "<html><body><div class=box>" + lead + "<br>" + "own words of page {k} " * 3 + "</div><div class=side><p>a {k}</p></div></body></html>"
+    two = "<html><body><div class=top><p>Constant notice of the host</p></div>" + deep + "<p>deep text {k} of the page</p></body></html>"
+    rows = [(100 * h + k, f"http://h{h}/{k}", page.format(k=k)) for h, page in enumerate((one, two)) for k in range(4)]
+    for most in (200_000, 0):
+        got = {r.page_id: r.text for r in wrapper_extract.extract_pages(pages(spark, rows), most_hosts=most).collect()}
+        for k in range(4):
+            assert got[k] == " ".join((lead + f"own words of page {k} " * 3).split()) and got[100 + k] == f"deep text {k} of the page"

@@ -413,12 +413,12 @@ def _place(packed: str | None) -> tuple:
     return tuple(json.loads(packed)) if packed else (None, None)
 
 
-def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html", most_hosts: int = 200_000) -> DataFrame:
+def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html", most_hosts: int = 200_000, most_chars: int = 32 << 20) -> DataFrame:
     """key, url, text and n_chars of every page.
 
     Null and empty pages, and such without text, have the empty text. Pages without host are one host's. A page
     without tags is its own main text. Rows that repeat each give a row. The table of hosts of several pages, with
-    places and constants, is broadcast up to ``most_hosts`` rows; beyond, it is joined.
+    places and constants, is broadcast up to ``most_hosts`` rows and ``most_chars`` characters; beyond, it is joined.
     """
     host = ascii_lower(F.regexp_extract(F.coalesce(F.col(url), F.lit("")), r"://([^/?#]*)", 1))
     rows = pages.select(F.col(key).alias("key"), F.col(url).alias("url"), F.coalesce(F.col(html), F.lit("")).alias("html"), host.alias("host"))
@@ -428,8 +428,9 @@ def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", html
             found = [Wrapper.unpack(json.loads(w)) for w in b["wrapper"]]
             yield pd.DataFrame({"host": b["host"], "place": [json.dumps([main_place(w), constant_texts(w)]) for w in found]})
 
-    known = materialise(infer_wrappers(rows).where("pages > 1").mapInPandas(places, "host string, place string").withColumn("place", F.when(F.length("place") <= 1900, F.col("place"))), "places")
-    joined = rows.join(F.broadcast(known) if known.count() <= most_hosts else known, "host", "left").select("key", "url", "html", "place")
+    known = materialise(infer_wrappers(rows).where("pages > 1").mapInPandas(places, "host string, place string"), "places")
+    size = known.agg(F.count("*").alias("hosts"), F.coalesce(F.sum(F.length("place")), F.lit(0)).alias("chars")).first()
+    joined = rows.join(F.broadcast(known) if size.hosts <= most_hosts and size.chars <= most_chars else known.hint("merge"), "host", "left").select("key", "url", "html", "place")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
