@@ -228,6 +228,20 @@ def test_packing(spark):
     assert sos_packing.pack_documents(docs(spark, rows).limit(0)).count() == 0
 
 
+def test_ids_are_those_of_the_json_tokenizer():
+    """Also of texts with an added token, of rare scripts and of white space."""
+    from vertex_engine import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    slow, encode = Tokenizer.from_file(path), sos_packing.encoder(path, _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+    assert encode("a <|endoftext|> b").tolist() == [64, 220, 50256, 275]
+    texts = ["<|endoftext|>", "<|endoftext|><|endoftext|>x", "x\n<|endoftext|>\n", "<|endoftext|", "<|ENDOFTEXT|>", "", "\x00", "\ufeffbom", "e\u0301 \u00e9", "a  \t\r\n\x0b\x0c b  ", "\u00a0\u2003 \u3000x\u200b\u2028y\u0085 z", "it's IT'S \u017f's x'\u017f", "\u0661\u0662 \u00bd\u2167 9\u0663"]
+    texts += ["".join(map(chr, range(at, at + 24))) + " " + " ".join(map(chr, range(at, at + 24))) for at in (*range(0x80, 0xD7F0, 97), *range(0xE000, 0x1FFF0, 197), *range(0x20000, 0x10FF00, 9973))]
+    for t in texts:
+        assert encode(t).tolist() == slow.encode(t, add_special_tokens=False).ids, ascii(t)
+
+
 def test_placement_minimises_the_sum_of_squares():
     levels = sos_packing.SumOfSquares(10)
     counts = dict.fromkeys(range(1, 10), 0)

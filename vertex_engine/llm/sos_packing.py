@@ -12,6 +12,7 @@ task holds one batch of texts and the open windows, of which there are few.
 from __future__ import annotations
 
 import base64
+import json
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -29,8 +30,8 @@ CAPACITY, END_ID = 2048, 1
 
 @lru_cache(maxsize=4)
 def encoder(json_path: str, rank_path: str):
-    """A function from a text to its ids. The rank file has the same vocabulary as the JSON file, and its library is five
-    times as fast; a text that it can't handle goes to the other. Special tokens in a text are ordinary text."""
+    """A function from a text to its ids, those that the JSON file's tokenizer gives. The rank file has the same vocabulary,
+    and its library is five times as fast; a text that it can't handle, or that holds an added token, goes to the other."""
     from vertex_engine import _tokenizer_assets
     import tiktoken
     from tokenizers import Tokenizer
@@ -38,16 +39,18 @@ def encoder(json_path: str, rank_path: str):
     with open(rank_path, "rb") as f:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
     fast = tiktoken.Encoding("byte-bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    with open(json_path, encoding="utf-8") as f:
+        added = [t["content"] for t in json.load(f).get("added_tokens", [])]
+    slow = lru_cache(maxsize=1)(lambda: Tokenizer.from_file(json_path))  # few texts need it
 
     def encode(text: str) -> np.ndarray:
-        try:
-            return np.asarray(fast.encode_ordinary(text), np.uint32)
-        except BaseException as e:  # the library panics where its regex engine runs out of stack
-            if type(e).__name__ not in ("PanicException", "ValueError", "RuntimeError"):
-                raise
-            slow = Tokenizer.from_file(json_path)
-            slow.encode_special_tokens = True
-            return np.asarray(slow.encode(text, add_special_tokens=False).ids, np.uint32)
+        if not any(t in text for t in added):
+            try:
+                return np.asarray(fast.encode_ordinary(text), np.uint32)
+            except BaseException as e:  # the library panics where its regex engine runs out of stack
+                if type(e).__name__ not in ("PanicException", "ValueError", "RuntimeError"):
+                    raise
+        return np.asarray(slow().encode(text, add_special_tokens=False).ids, np.uint32)
 
     return encode
 
