@@ -100,6 +100,17 @@ def test_language(spark):
     assert language_id.identify(odd.limit(0), model, "doc_id", "text").count() == 0
 
 
+def test_every_language_is_learned(spark):
+    """Rare ones among many rows too, and copies of one text don't come into the sample together."""
+    rows = [(k, "the and of with that" if k % 3 else f"one two three {k}", "en") for k in range(6000)] + [(9000 + k, f"{chr(0x3B1 + k % 20) * 4} rare words {k}", f"r{k % 20}") for k in range(40)]
+    rows += [(None, "only copies", "copies")] * 500
+    frame = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(4)
+    model = language_id.train(frame, "text", "lang", most=100)
+    assert model.languages == sorted({r[2] for r in rows})
+    one = docs(spark, [(1, f"{chr(0x3B1 + 3) * 4} rare words", None)])
+    assert language_id.identify(one, model, "doc_id", "text").first().text_lang == "r3"
+
+
 def test_evidence_is_fused(spark):
     """A text that says little takes its language from markup, suffix and host; one that says much keeps its own."""
     table = spark.read.parquet(f"{SF}/documents.parquet")

@@ -26,8 +26,8 @@ from pyspark.sql import functions as F
 from .common import ascii_lower, in_chunks, materialise, small_batches, table, tidy
 
 UND = "und"
-#: Trigrams are hashed to so many cells; at most so many labelled documents are counted.
-CELLS, TRAIN_DOCS, MOST_LANGUAGES = 1 << 16, 4000, 200
+#: Trigrams are hashed to so many cells; about so many labelled documents are counted, in equal parts by language, though not fewer of one than LEAST_DOCS.
+CELLS, TRAIN_DOCS, LEAST_DOCS, MOST_LANGUAGES = 1 << 16, 4000, 100, 200
 #: What a trigram's evidence counts (they overlap), most nats a text gives, smoothing of counts, prior of und, strength of priors.
 WEIGHT, MOST_NATS, CELL_PRIOR, UND_PRIOR, STRENGTH, TABLE_PRIOR = 0.33, 40.0, 0.02, 1e-3, 8.0, 1.0
 _FOLD = np.array([c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 else 32 for c in range(256)], np.uint32)
@@ -63,14 +63,23 @@ class TextModel:
 
 
 def train(labelled: DataFrame, text: str, lang: str, most: int = TRAIN_DOCS) -> TextModel:
-    """Counts trigrams of up to ``most`` labelled rows, those with the smallest hashes of their texts. Null labels and texts teach nothing."""
-    rows = labelled.select(F.col(text).alias("text"), F.col(lang).cast("string").alias("lang")).where("text IS NOT NULL AND lang IS NOT NULL")
-    n = rows.select("lang").count()
-    sample = rows.where(F.abs(F.xxhash64("text") % 1_000_003) < F.lit(int(1_000_003 * min(1.0, most / max(1, n))) + 1))
+    """Counts trigrams of labelled rows, of every language up to its part of ``most`` rows: those with the smallest hashes of all their columns, so copies under other keys are drawn apart. Rows that are equal in all count once a task. Null labels and texts teach nothing."""
+    whole = [c for c, kind in labelled.dtypes if "map<" not in kind and kind != "variant"]
+    rows = labelled.select(F.col(text).alias("text"), F.col(lang).cast("string").alias("lang"), F.shiftrightunsigned(F.xxhash64(*whole), 1).alias("h")).where("text IS NOT NULL AND lang IS NOT NULL")
+    found = rows.groupBy("lang").agg(F.approx_count_distinct("h").alias("n"), F.min("h").alias("least")).limit(MOST_LANGUAGES + 1).collect()
+    if len(found) > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages")
+    part = max(LEAST_DOCS, most // max(1, len(found)))
+    # A language of few rows has all of them counted, any other at least one.
+    upto = [(r.lang, (1 << 63) - 1 if r.n <= part else max(r.least, int(2.0**63 * (part / r.n)))) for r in found]
+    sample = rows.join(F.broadcast(labelled.sparkSession.createDataFrame(upto, "lang string, upto long")), "lang").where("h <= upto").select("text", "lang", "h")
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         sums: dict[str, np.ndarray] = {}
+        seen: set[int] = set()
         for b in batches:
+            b = b[~(b["h"].duplicated() | b["h"].isin(seen))]
+            seen.update(b["h"].tolist())
             for lang, part in b.groupby("lang"):
                 total = sums.setdefault(lang, np.zeros(CELLS, np.int64))
                 for chunk in in_chunks([t.lower().encode("utf-8", "surrogatepass") for t in part["text"]]):
@@ -82,8 +91,6 @@ def train(labelled: DataFrame, text: str, lang: str, most: int = TRAIN_DOCS) ->
     for r in sample.coalesce(16).mapInPandas(count, "lang string, counts binary").toLocalIterator():
         at, by = np.frombuffer(r.counts, np.int64).reshape(2, -1)
         merged.setdefault(r.lang, np.zeros(CELLS))[at] += by
-    if len(merged) > MOST_LANGUAGES:
-        raise ValueError(f"more than {MOST_LANGUAGES} languages")
     languages = sorted(merged)
     known = [np.log((merged[k] + CELL_PRIOR) / (merged[k].sum() + CELL_PRIOR * CELLS)) for k in languages]
     return TextModel(languages, np.array([*known, np.full(CELLS, -np.log(CELLS))]))
@@ -132,16 +139,19 @@ def identify(df: DataFrame, model: TextModel, key: str, text: str, url: str | No
 
     key_type = df.schema[key].dataType.simpleString()
     rows = materialise(rows.mapInPandas(read, f"key {key_type}, host string, declared string, nats array<double>, own array<double>"), "text-evidence")
-    rows = rows.withColumn("domain", F.regexp_extract("host", r"([^.]*\.)?[^.]*$", 0)).withColumn("suffix", F.regexp_extract("host", r"\.([^.:]*)(?::\d*)?$", 1))
+    rows = rows.withColumn("domain", F.regexp_extract("host", r"([^.]*\.)?[^.]*$", 0))
     sums = lambda frame, by: frame.groupBy(by).agg(*(F.sum(F.col("own")[k]).alias(f"s{k}") for k in range(n))).select(by, F.array(*(f"s{k}" for k in range(n))).alias(f"by_{by}"))
     by_host = materialise(sums(rows, "host").withColumnRenamed("by_host", "own").withColumn("domain", F.regexp_extract("host", r"([^.]*\.)?[^.]*$", 0)), "hosts")
     by_domain = materialise(sums(by_host, "domain"), "domains")
     whole = by_domain.agg(*(F.sum(F.col("by_domain")[k]) for k in range(n))).first()
     whole = np.array([x or 0.0 for x in whole])
-    # Tables of what is declared, and of suffixes: few rows, as either comes from a closed list.
+    # What is declared is a language of the model: few rows. Suffixes are any number of rows, so their sums are joined.
     declared = {r.declared: np.array(r.by_declared) for r in sums(rows.where("declared <> ''"), "declared").collect()}
-    suffix = {r.suffix: np.array(r.by_suffix) for r in sums(by_host.withColumn("suffix", F.regexp_extract("host", r"\.([^.:]*)(?::\d*)?$", 1)).where("suffix <> ''"), "suffix").orderBy(F.aggregate("by_suffix", F.lit(0.0), lambda a, x: a + x).desc(), "suffix").limit(10_000).collect()}
-    of_declared, of_suffix = _given(declared, whole), _given(suffix, whole)
+    of_declared = _given(declared, whole)
+    by_host = by_host.withColumn("suffix", F.regexp_extract("host", r"\.([^.:]*)(?::\d*)?$", 1))
+    by_suffix = materialise(sums(by_host.where("suffix <> ''"), "suffix"), "suffixes")
+    of_all = np.array([x or 0.0 for x in by_suffix.agg(*(F.sum(F.col("by_suffix")[k]) for k in range(n))).first()])
+    hosts = materialise(by_host.join(by_suffix, "suffix", "left").select("host", F.col("own").alias("by_host"), "by_suffix"), "hosts-with-suffixes")
 
     def fuse(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         nothing = np.zeros(n)
@@ -154,13 +164,14 @@ def identify(df: DataFrame, model: TextModel, key: str, text: str, url: str | No
             for col in ("by_domain", "by_host"):
                 others = np.maximum(np.stack(b[col]) - own, 0)
                 prior = (others + STRENGTH * prior) / (others.sum(axis=1, keepdims=True) + STRENGTH)
-            logs = nats + np.log(np.maximum(prior, 1e-12)) + np.stack([of_declared.get(d, nothing) + of_suffix.get(s, nothing) for d, s in zip(b["declared"], b["suffix"], strict=True)])
+            of_suffix = [nothing if v is None else _share(np.asarray(v), of_all) for v in b["by_suffix"]]
+            logs = nats + np.log(np.maximum(prior, 1e-12)) + np.stack([of_declared.get(d, nothing) + v for d, v in zip(b["declared"], of_suffix, strict=True)])
             post = posterior(logs)
             top = post.argmax(axis=1)
             lang, p = [names[k] for k in top], post[np.arange(len(post)), top]
             yield pd.DataFrame({"key": b["key"], "lang": lang, "posterior": p, "text_lang": [names[k] for k in own.argmax(axis=1)], "declared": b["declared"].where(b["declared"] != "", None), "host": b["host"], "accepted": (p >= at_least) & (top < n - 1)})
 
-    joined = rows.join(by_host.select("host", F.col("own").alias("by_host")), "host").join(by_domain, "domain").select("key", "host", "declared", "suffix", "nats", "own", "by_host", "by_domain")
+    joined = rows.join(hosts, "host").join(by_domain, "domain").select("key", "host", "declared", "nats", "own", "by_host", "by_domain", "by_suffix")
     out = joined.mapInPandas(fuse, f"key {key_type}, lang string, posterior double, text_lang string, declared string, host string, accepted boolean")
     return out.withColumnRenamed("key", key)
 
@@ -168,8 +179,11 @@ def identify(df: DataFrame, model: TextModel, key: str, text: str, url: str | No
 def _given(sums: dict[str, np.ndarray], whole: np.ndarray) -> dict[str, np.ndarray]:
     """Logs of how likely each value is in each language, smoothed by how likely it is in all."""
     total = sum(sums.values(), np.zeros(len(whole)))
-    share = {k: v.sum() / max(total.sum(), 1e-9) for k, v in sums.items()}
-    return {k: np.log((v + TABLE_PRIOR * share[k]) / (total + TABLE_PRIOR)) for k, v in sums.items()}
+    return {k: _share(v, total) for k, v in sums.items()}
+
+
+def _share(v: np.ndarray, total: np.ndarray) -> np.ndarray:
+    return np.log((v + TABLE_PRIOR * v.sum() / max(total.sum(), 1e-9)) / (total + TABLE_PRIOR))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
