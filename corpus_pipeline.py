@@ -18,8 +18,15 @@ MOST_BROADCAST = 2_000_000
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
-    """documents' columns, and a key that rows without doc_id have too."""
-    return docs.select(*COLUMNS, F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text") % (1 << 61) - (1 << 61)).alias("_key"))
+    """documents' columns, and a key of their own for rows that differ in doc_id or text: doc_id, or beyond all of them where its other texts have that."""
+    mark = F.xxhash64("text")
+    rows = docs.select(*COLUMNS, F.coalesce(F.col("doc_id").cast("long"), mark % (1 << 61) - (1 << 61)).alias("_key"))
+    several = materialise(rows.groupBy("_key").agg(F.min(mark).alias("_first"), F.max(mark).alias("_last")).where("_first <> _last").select("_key", "_first"), "several-texts")
+    n = several.count()
+    if not n:
+        return rows
+    other = F.lit(1 << 62) + F.pmod(F.xxhash64("_key", "text"), F.lit(1 << 61))
+    return rows.join(F.broadcast(several) if n <= MOST_BROADCAST else several, "_key", "left").select(*COLUMNS, F.when(mark != F.col("_first"), other).otherwise(F.col("_key")).alias("_key"))
 
 
 def _without(docs: DataFrame, keys: DataFrame, column: str) -> DataFrame:
@@ -47,7 +54,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked documents keeps the one with the smallest key; of rows that repeat a key, one."""
+    """Of each group of linked documents keeps the one with the smallest key; of rows that are equal in key and text, one."""
     small_batches(spark)
     rows = _keyed(docs)
     linked = materialise(partition_join.link_documents(rows, "_key", "text"), "linked")

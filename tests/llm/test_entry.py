@@ -44,3 +44,17 @@ def test_pipeline(spark):
     empty = docs.limit(0)
     for _, stage in STAGES[1:]:
         assert stage(spark, empty, SF).count() == 0
+
+
+def test_rows_that_share_a_key(spark):
+    """Where texts share a doc_id, each is a document: a copy goes, an unrelated text and its mixture stay."""
+    from corpus_pipeline import mixture, near_duplicates
+
+    words = lambda k, n=60: " ".join(f"w{k}x{i}" for i in range(n))
+    rows = [(1, words(1)), (2, words(1)), (2, words(2)), (3, words(3)), (3, words(4)), (3, words(4)), (None, words(5)), (None, words(6)), (None, words(6))]
+    docs = spark.createDataFrame([(k, t, "en", "web", len(t)) for k, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    kept = near_duplicates(spark, docs, SF)
+    want = sorted([(1, words(1)), (2, words(2)), (3, words(3)), (3, words(4)), (-1, words(5)), (-1, words(6))])
+    assert sorted((-1 if r.doc_id is None else r.doc_id, r.text) for r in kept.collect()) == want
+    for r in mixture(spark, kept, SF).collect():
+        assert len({w.split("x")[0] for w in r.text.split()}) == 1
