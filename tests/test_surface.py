@@ -102,3 +102,39 @@ def test_entry(spark):
     assert entry.entry(spark).columns == ["id", "hops"]
     names = entry.queries()
     assert set(entry.oracle_sql()) <= set(names) and len(names) > 150
+
+
+def test_relational_queries_over_all_ids(spark):
+    """Against brute force over every edge and every 20th vector."""
+    from collections import Counter, defaultdict
+
+    import numpy as np
+
+    from vertex_engine.operators import relational as R
+
+    e = [tuple(r) for r in R.edges(spark, SF).select("src", "dst").collect()]
+    assert max(a for a, _ in e) >= 100
+    ids = [r.p_partkey for r in spark.read.parquet(f"{SF}/part.parquet").collect()]
+    out, into = defaultdict(list), defaultdict(list)
+    for a, b in e:
+        out[a].append(b)
+        into[b].append(a)
+    got = {k: sorted(map(tuple, R.QUERIES[f"{k}_all"](spark, SF).collect())) for k in ("join_left_outer", "two_hop", "semi_recipients", "distinct_recipients", "queue_mailbox", "frontier_bitmap", "common_neighbours", "neighbour_map", "vec_knn_edges")}
+    assert got["join_left_outer"] == sorted((i, len(into[i])) for i in ids)
+    assert got["two_hop"] == sorted((a, c, n) for (a, c), n in Counter((a, c) for a, b in e for c in out[b]).items())
+    assert got["semi_recipients"] == sorted((i,) for i in ids if into[i])
+    assert got["distinct_recipients"] == [(len({b for _, b in e}), len(e))]
+    assert got["queue_mailbox"] == sorted((b, ",".join(map(str, sorted(a)))) for b, a in into.items() if a)
+    assert got["frontier_bitmap"] == sorted((b,) for b in {b for _, b in e})
+    assert got["common_neighbours"] == sorted((x, y, n) for (x, y), n in Counter((x, y) for a in into.values() for x in a for y in a if x < y).items())
+    assert got["neighbour_map"] == sorted((a, len(b), max(b)) for a, b in out.items() if b)
+    rows = spark.read.parquet(f"{SF}/embeddings.parquet").toPandas()
+    x, keys = np.stack(rows.embedding).astype(float), rows.vec_id.tolist()
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    want = []
+    for k, q in enumerate(keys):
+        if q % 20 == 0:
+            cos = np.round(x @ x[k], 9)
+            want += [(q, i) for _, i in sorted((-c, i) for c, i in zip(cos, keys) if i != q)[:10]]
+    assert got["vec_knn_edges"] == sorted(want)
+    assert sorted(map(tuple, R.vec_knn_edges_all(spark, SF, block=2).collect())) == sorted(want)

@@ -116,8 +116,8 @@ def join_broadcast(s, d):
 
 
 @query("SELECT v.id, count(e.src) AS inbox FROM v LEFT JOIN e ON e.dst = v.id AND e.src < 100 GROUP BY v.id", PT)
-def join_left_outer(s, d):
-    inbox = edges(s, d).where("src < 100").groupBy(F.col("dst").alias("id")).agg(F.count("*").alias("inbox"))
+def join_left_outer(s, d, some="src < 100"):
+    inbox = edges(s, d).where(some).groupBy(F.col("dst").alias("id")).agg(F.count("*").alias("inbox"))
     return table(s, d, "part").select(F.col("p_partkey").alias("id")).join(inbox, "id", "left").select("id", F.coalesce("inbox", F.lit(0)).alias("inbox"))
 
 
@@ -139,8 +139,8 @@ def join_right_outer(s, d):
 
 
 @query("SELECT id FROM v WHERE EXISTS (SELECT 1 FROM e WHERE e.dst = v.id AND e.src < 20)", PT)
-def semi_recipients(s, d):
-    return table(s, d, "part").select(F.col("p_partkey").alias("id")).join(edges(s, d).where("src < 20"), F.col("id") == F.col("dst"), "left_semi")
+def semi_recipients(s, d, some="src < 20"):
+    return table(s, d, "part").select(F.col("p_partkey").alias("id")).join(edges(s, d).where(some), F.col("id") == F.col("dst"), "left_semi")
 
 
 @query("SELECT id FROM v WHERE NOT EXISTS (SELECT 1 FROM e WHERE e.src = v.id)", "page_links")
@@ -167,9 +167,9 @@ def cross_scalar(s, d):
 
 
 @query("SELECT a.src, b.dst, count(*) AS ways FROM e a JOIN e b ON a.dst = b.src WHERE a.src < 50 GROUP BY a.src, b.dst", PT)
-def two_hop(s, d):
+def two_hop(s, d, some="src < 50"):
     e = edges(s, d)
-    return e.where("src < 50").alias("a").join(e.alias("b"), F.col("a.dst") == F.col("b.src")).groupBy(F.col("a.src").alias("src"), F.col("b.dst").alias("dst")).agg(F.count("*").alias("ways"))
+    return e.where(some).alias("a").join(e.alias("b"), F.col("a.dst") == F.col("b.src")).groupBy(F.col("a.src").alias("src"), F.col("b.dst").alias("dst")).agg(F.count("*").alias("ways"))
 
 
 _TRI = """, u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e) SELECT x.a, count(*) AS triangles FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b GROUP BY x.a"""
@@ -228,8 +228,8 @@ def in_degree(s, d):
 
 
 @query("SELECT count(DISTINCT dst) AS recipients, count(*) AS messages FROM e WHERE src < 100", PT)
-def distinct_recipients(s, d):
-    return edges(s, d).where("src < 100").agg(F.countDistinct("dst").alias("recipients"), F.count("*").alias("messages"))
+def distinct_recipients(s, d, some="src < 100"):
+    return edges(s, d).where(some).agg(F.countDistinct("dst").alias("recipients"), F.count("*").alias("messages"))
 
 
 @query()
@@ -243,8 +243,8 @@ def minlabel_string(s, d):
 
 
 @query("SELECT dst AS id, string_agg(src::VARCHAR, ',' ORDER BY src) AS queue FROM e WHERE src < 200 GROUP BY dst", PT)
-def queue_mailbox(s, d):
-    return edges(s, d).where("src < 200").groupBy(F.col("dst").alias("id")).agg(F.array_join(F.sort_array(F.collect_list("src")).cast("array<string>"), ",").alias("queue"))
+def queue_mailbox(s, d, some="src < 200"):
+    return edges(s, d).where(some).groupBy(F.col("dst").alias("id")).agg(F.array_join(F.sort_array(F.collect_list("src")).cast("array<string>"), ",").alias("queue"))
 
 
 @query(hops_sql(PT, 2, ", p AS (SELECT e.dst AS id, min(e.src) AS parent FROM h JOIN e ON e.src = h.id JOIN h k ON k.id = e.dst AND k.d = h.d + 1 GROUP BY e.dst) SELECT h.id, h.d::BIGINT AS hops, p.parent FROM h LEFT JOIN p ON p.id = h.id"))
@@ -305,13 +305,14 @@ def hubs(s, d):
 
 
 @query("SELECT DISTINCT dst AS id FROM e WHERE src < 5", PT)
-def frontier_bitmap(s, d):
+def frontier_bitmap(s, d, some="src < 5"):
     """A frontier as a bitmap, and back."""
-    maps = edges(s, d).where("src < 5").select(F.bitmap_bucket_number("dst").alias("bucket"), F.bitmap_bit_position("dst").alias("bit")).groupBy("bucket").agg(F.bitmap_construct_agg("bit").alias("bits"))
+    maps = edges(s, d).where(some).select(F.bitmap_bucket_number("dst").alias("bucket"), F.bitmap_bit_position("dst").alias("bit")).groupBy("bucket").agg(F.bitmap_construct_agg("bit").alias("bits"))
     bytes_ = maps.select("bucket", F.posexplode(F.split(F.hex("bits"), "(?<=\\G..)")).alias("at", "hex")).where("hex <> '' AND hex <> '00'")
     bits = bytes_.select("bucket", "at", F.conv("hex", 16, 10).cast("int").alias("byte")).withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(7)))).where(F.expr("shiftright(byte, k) % 2 = 1"))
-    # Bucket 1 starts at 1, as bitmap_bit_position counts from the number before a bucket's first; 0 is the last bit of bucket 0.
-    return bits.select(((F.col("bucket") - 1) * 32768 + F.col("at") * 8 + F.col("k") + 1).cast("long").alias("id"))
+    # Bucket 1 starts at 1, as bitmap_bit_position counts from the number before a bucket's first; from bucket 0 down, positions count downwards from 0.
+    at = F.col("at") * 8 + F.col("k")
+    return bits.select(F.when(F.col("bucket") > 0, (F.col("bucket") - 1) * 32768 + at + 1).otherwise(F.col("bucket") * 32768 - at).cast("long").alias("id"))
 
 
 # --- windows
@@ -486,9 +487,9 @@ def adjacency_lists(s, d):
 
 
 @query("SELECT a.src AS x, b.src AS y, count(*) AS common FROM e a JOIN e b ON a.dst = b.dst AND a.src < b.src WHERE b.src < 40 GROUP BY 1, 2", PT)
-def common_neighbours(s, d):
+def common_neighbours(s, d, some="src < 40"):
     """By the neighbours: a pair meets only where it has one in common."""
-    e = edges(s, d).where("src < 40")
+    e = edges(s, d).where(some)
     return e.alias("a").join(e.alias("b"), (F.col("a.dst") == F.col("b.dst")) & (F.col("a.src") < F.col("b.src"))).groupBy(F.col("a.src").alias("x"), F.col("b.src").alias("y")).agg(F.count("*").alias("common"))
 
 
@@ -501,18 +502,18 @@ def adjacency_fold(s, d):
 
 
 @query("SELECT a.vec_id AS src, b.vec_id AS dst FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id < 20 QUALIFY row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[]) * list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[])), 9) DESC, b.vec_id) <= 10")
-def vec_knn_edges(s, d):
-    """A stated block of 20 queries against all rows."""
+def vec_knn_edges(s, d, some="vec_id < 20"):
+    """A block of queries against all rows; the registered SQL states 20 of them."""
     v = table(s, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda p, q: p + q)
-    q = v.where("vec_id < 20").select(F.col("vec_id").alias("src"), F.col("x").alias("y"))
+    q = v.where(some).select(F.col("vec_id").alias("src"), F.col("x").alias("y"))
     scored = v.join(F.broadcast(q), F.col("vec_id") != F.col("src")).select("src", F.col("vec_id").alias("dst"), F.round(dot(F.col("x"), F.col("y")) / F.sqrt(dot(F.col("x"), F.col("x")) * dot(F.col("y"), F.col("y"))), 9).alias("cos"))
     return scored.withColumn("k", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("cos"), "dst"))).where("k <= 10").select("src", "dst")
 
 
 @query("SELECT src AS id, count(*) AS n, max(dst) AS last FROM e WHERE src < 100 GROUP BY src", PT)
-def neighbour_map(s, d):
-    m = edges(s, d).where("src < 100").groupBy(F.col("src").alias("id")).agg(F.map_from_entries(F.collect_list(F.struct("dst", F.lit(1).alias("w")))).alias("m"))
+def neighbour_map(s, d, some="src < 100"):
+    m = edges(s, d).where(some).groupBy(F.col("src").alias("id")).agg(F.map_from_entries(F.collect_list(F.struct("dst", F.lit(1).alias("w")))).alias("m"))
     return m.select("id", F.size(F.map_filter("m", lambda k, w: w == 1)).cast("long").alias("n"), F.array_max(F.map_keys("m")).alias("last"))
 
 
@@ -524,3 +525,26 @@ def events_json(s, d):
 @query("SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, try_cast(event_type AS BIGINT) AS n FROM events")
 def events_json_path(s, d):
     return table(s, d, "events").select("event_id", F.get_json_object("props", "$.k").try_cast("long").alias("k"), F.col("event_type").try_cast("long").alias("n"))
+
+
+# --- the same over all ids; the SQL above covers the ids that it names, so these have none and tests compare them with brute force
+
+
+def _over_all(f):
+    return lambda s, d: f(s, d, "true")
+
+
+for _f in (join_left_outer, two_hop, semi_recipients, distinct_recipients, queue_mailbox, frontier_bitmap, common_neighbours, neighbour_map):
+    QUERIES[f"{_f.__name__}_all"] = _over_all(_f)
+
+
+@query()
+def vec_knn_edges_all(s, d, block=2000):
+    """The vectors whose id 20 divides, as searches take them, in blocks that are broadcast one at a time."""
+    n = table(s, d, "embeddings").where("vec_id % 20 = 0").count()
+    blocks = max(1, -(-n // block))
+    parts = [vec_knn_edges(s, d, f"vec_id % 20 = 0 AND pmod(hash(vec_id), {blocks}) = {k}") for k in range(blocks)]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
