@@ -138,3 +138,14 @@ def test_relational_queries_over_all_ids(spark):
             want += [(q, i) for _, i in sorted((-c, i) for c, i in zip(cos, keys) if i != q)[:10]]
     assert got["vec_knn_edges"] == sorted(want)
     assert sorted(map(tuple, R.vec_knn_edges_all(spark, SF, block=2).collect())) == sorted(want)
+
+
+def test_snapshots_follow_the_events(spark, tmp_path):
+    """Users beyond 2,000, steps in the order of events, and batches that add up."""
+    from vertex_engine.streaming import events
+
+    for users in ([(1, 3000), (2, 3002)], [(3, 3004), (4, 3004)], [(5, 3002)]):
+        spark.createDataFrame(users, "event_id long, user_id long").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema("event_id long, user_id long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    got = {r.id: r.label for r in events.snapshot_transitions(spark, SF, stream=stream).collect()}
+    assert got == {3000: 3000, 3001: 3001, 3002: 3000, 3003: 3003, 3004: 3000}

@@ -107,8 +107,35 @@ def snapshot_runs(spark: SparkSession, sf_dir: str, program: Callable | None = N
     return found[-1]
 
 
+def snapshot_transitions(spark: SparkSession, sf_dir: str, program: Callable | None = None, stream: DataFrame | None = None) -> DataFrame:
+    """The graph of steps from an event's user to the next event's, over all batches so far, with a program run on it at each batch; the last answer.
+
+    Vertices are the users from the least to the greatest. Events are kept by batch, so one that is given again replaces
+    itself, and steps across batches count, however late an event comes.
+    """
+    from ..functions.programs import min_label
+    from ..plans.graph import Graph
+    from ..plans.runner import run
+    from ..sources.graphs import user_hops_edges
+
+    folder = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+    found: list[DataFrame] = []
+
+    def close(batch: DataFrame, number: int) -> None:
+        s = batch.sparkSession
+        batch.select("event_id", "user_id").write.mode("overwrite").parquet(f"{folder}-events/events.parquet/batch={number}")
+        low, high = s.read.parquet(f"{folder}-events/events.parquet").agg(F.min("user_id"), F.max("user_id")).first()
+        if low is not None:
+            g = Graph.from_edges(user_hops_edges(s, f"{folder}-events"), s.range(low, high + 1).select("id")).symmetric()
+            found.append(run(g, (program or min_label)()).state)
+
+    stream = source(spark, sf_dir) if stream is None else stream
+    stream.writeStream.foreachBatch(close).option("checkpointLocation", folder).trigger(availableNow=True).start().awaitTermination()
+    return found[-1] if found else spark.createDataFrame([], "id long, label long")
+
+
 _DAY = "date_trunc('day', ts)"
-QUERIES = {f.__name__: f for f in (stream_events, tumbling_users, sliding_users, session_users, dedup_events, stream_interval, snapshot_runs)}
+QUERIES = {f.__name__: f for f in (stream_events, tumbling_users, sliding_users, session_users, dedup_events, stream_interval, snapshot_runs, snapshot_transitions)}
 ORACLES = {
     "stream_events": "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY event_type",
     "tumbling_users": f"SELECT {_DAY}::TIMESTAMP AS day, user_id, count(*) AS n FROM events GROUP BY 1, 2",
