@@ -53,7 +53,11 @@ def words(n):
     return [f"w{k}" for k in rng.integers(0, 10**6, n)]
 
 
-def test_documents(spark):
+@pytest.mark.parametrize("share_rows", [J.SHARE_ROWS, 9])
+def test_documents(spark, monkeypatch, share_rows):
+    """With small shares families are dealt by signature, and single signatures by cells."""
+    monkeypatch.setattr(J, "SHARE_ROWS", share_rows)
+    monkeypatch.setattr(J, "WANTED", share_rows)
     base = words(300)
     rows = []
     for k in range(40):  # near copies, some too far off
@@ -79,3 +83,16 @@ def test_repeats_nulls_and_nothing(spark):
     got = sorted((r.doc_id or -1, r.n_shingles, r.component_id or -1) for r in J.link_documents(frame).collect())
     assert got == sorted([(5, 46, 5)] * 6 + [(-1, 46, 5), (-1, 2, -1), (9, 47, 5), (5, 2, 5)])
     assert J.link_documents(frame.limit(0)).count() == 0
+
+
+def test_profiles_bound_the_difference():
+    """No pair that links is refused, and coarse profiles are sums of fine ones; counts stop at 255."""
+    pairs = [near(n, int(n * f), extra) for n in (3, 40, 700, 400_000) for f in (0.8, 1.0, 1.2) for extra in (0, n // 20)]
+    cells = lambda s: np.minimum(np.bincount((s >> np.uint64(54)).astype(np.int64), minlength=J.CELLS), 255).astype(np.uint8)
+    n, m = (np.array([len(p[k]) for p in pairs]) for k in (0, 1))
+    x, y = (np.stack([cells(p[k]) for p in pairs]) for k in (0, 1))
+    coarse = lambda v: v.reshape(len(v), -1, J.COARSE).sum(axis=2, dtype=np.int16)
+    links = np.array([J.alike(*p) for p in pairs])
+    assert links.sum() > 8 and J.near(n, m, x, y)[links].all() and J.near(n, m, coarse(x), coarse(y))[links].all()
+    far = np.unique(rng.integers(0, 1 << 64, n[14], np.uint64))
+    assert not J.near(n[14:15], n[14:15], x[14:15], cells(far)[None])[0]

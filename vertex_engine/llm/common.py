@@ -17,8 +17,8 @@ WORD = r"[^\x20\x09-\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
-#: Rows of texts that go to a Python worker at once.
-BATCH_ROWS = 2000
+#: Rows of texts, and bytes, that go to a Python worker at once.
+BATCH_ROWS, BATCH_BYTES = 2000, 4 << 20
 
 
 def importable(spark: SparkSession) -> None:
@@ -35,6 +35,7 @@ def small_batches(spark: SparkSession) -> None:
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if int(spark.conf.get(key)) > BATCH_ROWS:
         spark.conf.set(key, str(BATCH_ROWS))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", f"{BATCH_BYTES}b")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

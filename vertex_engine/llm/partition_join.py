@@ -18,7 +18,7 @@ components are verified in full. A pair is left out only when its two sets are a
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import lru_cache
+from functools import lru_cache, reduce
 from typing import NamedTuple
 
 import numpy as np
@@ -31,9 +31,9 @@ from .common import materialise, small_batches, table, tidy
 
 SHINGLE_WORDS, P, Q = 5, 75, 100
 #: Rows of signatures a bucket should hold, signatures a document has, roughly; sets up to SMALL index every deletion,
-#: others those of DELETIONS segments; rounds of stars before the rest is paired; cells of a profile;
-#: rows of a family that one task pairs.
-BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS, CELLS, FAMILY_ROWS = 400_000, 400, 256, 8, 1, 128, 500_000
+#: others those of DELETIONS segments; rounds of stars before the rest is paired; cells of a profile, and how many make a coarse one; rows of signatures that
+#: are paired in one place; hashes or pairs that are held at once; empty subsets that one pass looks for.
+BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS, CELLS, COARSE, SHARE_ROWS, AT_ONCE, WANTED = 200_000, 400, 256, 8, 1, 1024, 8, 6_000, 1_000_000, 100_000
 INDEX, INDEX_CUT, PROBE, PROBE_WIDE, PROBE_CUT = 1, 2, 4, 8, 16
 NO_KEY = -(1 << 63)
 U = np.uint64
@@ -242,17 +242,29 @@ class Counts:
 
         def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             mine = np.zeros((2, 1 << cls.BITS), np.int32)
+            held, n = [], 0
+
+            def settle() -> None:
+                for k, cell in enumerate(cls.cells(np.concatenate(held))):
+                    mine[k] += np.bincount(cell, minlength=1 << cls.BITS).astype(np.int32)
+                held.clear()
+
             for b in batches:
-                for lo in range(0, len(b), 500):
-                    sets = [shingle_set(t) for t in b["text"].iloc[lo : lo + 500]]
-                    for k, cell in enumerate(cls.cells(np.concatenate(sets))):
-                        mine[k] += np.bincount(cell, minlength=1 << cls.BITS).astype(np.int32)
+                for t in b["text"]:
+                    held.append(shingle_set(t))
+                    n += len(held[-1])
+                    if n >= AT_ONCE // 4:
+                        settle()
+                        n = 0
+            if held:
+                settle()
             tidy()
             if mine.any():
                 yield pd.DataFrame({"slice": range(cls.SLICES), "counts": [x.tobytes() for x in mine.reshape(cls.SLICES, -1)]})
 
         def add(pdf: pd.DataFrame) -> pd.DataFrame:
             total = sum(np.frombuffer(x, np.int32).astype(np.int64) for x in pdf["counts"])
+            tidy()
             return pd.DataFrame({"slice": [pdf["slice"].iloc[0]], "counts": [np.minimum(total, 1 << 30).astype(np.int32).tobytes()]})
 
         found = rows.select("text").mapInPandas(count, "slice int, counts binary").groupBy("slice").applyInPandas(add, "slice int, counts binary").collect()
@@ -316,7 +328,7 @@ def _emit(batches: Iterator[pd.DataFrame], buckets: int, counts: Counts, wanted:
                 owner.append((name, len(x)))
             needed += need
             total += len(x) + 1
-            if total >= 300_000 or len(members) >= 20_000:
+            if total >= AT_ONCE // 5 or len(members) >= 20_000:
                 yield flush()
                 total = 0
     yield flush()
@@ -359,7 +371,9 @@ def _groups(pdf: pd.DataFrame) -> pd.DataFrame:
             good = np.repeat((several > 1) & ((any_probe & (PROBE | PROBE_WIDE | PROBE_CUT)) > 0) & ((any_probe & (INDEX | INDEX_CUT)) > 0), several)
             sig, ids, role = sig[good], ids[good], role[good]
             add(SIGNATURES, sig + (int(blocks["bucket"].iloc[0]) << 40), ids, role=role)
-    return pd.DataFrame({k: np.concatenate(v) for k, v in out.items()})
+    found = pd.DataFrame({k: np.concatenate(v) for k, v in out.items()})
+    tidy()
+    return found
 
 
 # --- verification and components
@@ -377,21 +391,29 @@ def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 
 def _profile(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """A set's size, and how many of its hashes lie in each of CELLS ranges."""
+    """A set's size, and how many of its hashes lie in each of CELLS ranges, up to 255."""
     for b in batches:
-        sets = [shingle_set(t) for t in b["text"]]
-        cells = [np.bincount((x >> U(57)).astype(np.int64), minlength=CELLS).astype(np.uint32).tobytes() for x in sets]
-        yield pd.DataFrame({"id": b["id"], "size": [len(x) for x in sets], "cells": cells})
+        rows = []
+        for i, t in zip(b["id"], b["text"], strict=True):
+            s = shingle_set(t)
+            rows.append((i, len(s), np.minimum(np.bincount((s >> U(54)).astype(np.int64), minlength=CELLS), 255).astype(np.uint8).tobytes()))
+        yield pd.DataFrame(rows, columns=["id", "size", "cells"])
     tidy()
 
 
+def near(n: np.ndarray, m: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Of pairs of sets of sizes n and m with profiles x and y, or sums over cells of these, those that may link: two sets differ in at least as many shingles as their profiles do."""
+    apart = np.abs(x.astype(np.int16) - y).sum(axis=1, dtype=np.int32)
+    return (apart <= (n + m) * (Q - P) // (Q + P)) & (np.minimum(n, m) * Q >= np.maximum(n, m) * P)
+
+
+def _cells(found) -> np.ndarray:
+    return np.frombuffer(b"".join(found), np.uint8).reshape(-1, CELLS)
+
+
 def _possible(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Pairs whose sizes and profiles allow a link: two sets differ in at least as many shingles as their profiles do."""
     for b in batches:
-        x, y = (np.frombuffer(b"".join(b[c]), np.uint32).reshape(-1, CELLS).astype(np.int32) for c in ("cells_a", "cells_b"))
-        n, m = b["size_a"].to_numpy(), b["size_b"].to_numpy()
-        keep = (np.abs(x - y).sum(axis=1) <= (n + m) * (Q - P) // (Q + P)) & (np.minimum(n, m) * Q >= np.maximum(n, m) * P)
-        yield b.loc[keep, ["a", "b", "n"]]
+        yield b.loc[near(b["size_a"].to_numpy(), b["size_b"].to_numpy(), _cells(b["cells_a"]), _cells(b["cells_b"])), ["a", "b", "n"]]
 
 
 def possible(pairs: DataFrame, profiles: DataFrame) -> DataFrame:
@@ -400,61 +422,66 @@ def possible(pairs: DataFrame, profiles: DataFrame) -> DataFrame:
     return pairs.join(of("a"), "a").join(of("b"), "b").mapInPandas(_possible, "a long, b long, n long")
 
 
-def _pair_family(rows: pd.DataFrame, profiles: pd.DataFrame) -> pd.DataFrame:
-    """Of a family's signature groups the candidates across components that may link, each once. A pair belongs to the share of its smaller set."""
+def _pair_share(rows: pd.DataFrame, profiles: pd.DataFrame) -> pd.DataFrame:
+    """Of a share's signature groups the candidates across components that may link, each once.
+
+    Every probe of a group meets every index entry of it; in a cell of a group that is dealt out, those of the other side.
+    """
     profiles = profiles.sort_values("id")
     names = profiles["id"].to_numpy(np.int64)
-    size, cells = profiles["size"].to_numpy(np.int64), np.frombuffer(b"".join(profiles["cells"]), np.uint32).reshape(-1, CELLS).astype(np.int32)
-    rows = rows.sort_values("sig")
-    sig, at, label, role, mine = rows["sig"].to_numpy(), np.searchsorted(names, rows["id"].to_numpy(np.int64)), rows["label"].to_numpy(), rows["role"].to_numpy(), rows["mine"].to_numpy()
-    found, held, total = np.zeros(0, np.int64), [], 0
-
-    def settle() -> np.ndarray:
-        new = np.setdiff1d(np.unique(np.concatenate([*held, np.zeros(0, np.int64)])), found)
-        keep = []
-        for lo in range(0, len(new), 20_000):
-            a, b = np.divmod(new[lo : lo + 20_000], len(names))
-            near = (np.minimum(size[a], size[b]) * Q >= np.maximum(size[a], size[b]) * P) & (np.abs(cells[a] - cells[b]).sum(axis=1) <= (size[a] + size[b]) * (Q - P) // (Q + P))
-            keep.append(new[lo : lo + 20_000][near])
-        held.clear()
-        return np.union1d(found, np.concatenate(keep)) if keep else found
-
-    bounds = np.append(np.flatnonzero(np.diff(sig, prepend=sig[0] - 1)), len(sig))
-    for lo, hi in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
-        probes = lo + np.flatnonzero(role[lo:hi] & (PROBE | PROBE_WIDE | PROBE_CUT))
-        index = lo + np.flatnonzero(role[lo:hi] & (INDEX | INDEX_CUT))
-        step = max(1, 500_000 // max(1, len(index)))
-        for k in range(0, len(probes), step):
-            p = probes[k : k + step]
-            rp, ri = role[p][:, None], role[index][None, :]
-            meet = ((ri & INDEX) > 0) | ((rp & PROBE_WIDE) > 0) & ((ri & INDEX_CUT) > 0)
-            meet &= label[p][:, None] != label[index][None, :]
-            first = np.where(at[p][:, None] < at[index][None, :], mine[p][:, None], mine[index][None, :])
-            i, j = np.nonzero(meet & first)
-            x, y = at[p[i]], at[index[j]]
-            held.append(np.unique(np.minimum(x, y) * len(names) + np.maximum(x, y)))
-            total += len(held[-1])
-            if total >= 1_000_000:
-                found, total = settle(), 0
-    found = settle()
-    a, b = np.divmod(found, max(1, len(names)))
-    return pd.DataFrame({"a": names[a], "b": names[b]})
+    size, cells = profiles["size"].to_numpy(np.int64), _cells(profiles["cells"])
+    coarse = cells.reshape(-1, CELLS // COARSE, COARSE).sum(axis=2, dtype=np.int16)
+    rows = rows.sort_values("cell")
+    cell, at, label, role, side = rows["cell"].to_numpy(), np.searchsorted(names, rows["id"].to_numpy(np.int64)), rows["label"].to_numpy(), rows["role"].to_numpy(), rows["side"].to_numpy()
+    probes, entries = np.flatnonzero(role & (PROBE | PROBE_WIDE | PROBE_CUT)), np.flatnonzero(role & (INDEX | INDEX_CUT))
+    first, last = (np.searchsorted(cell[entries], cell[probes], how) for how in ("left", "right"))
+    upto = np.concatenate([[0], np.cumsum(last - first)])
+    found, lo = [np.zeros(0, np.int64)], 0
+    while lo < len(probes):
+        hi = max(lo + 1, int(np.searchsorted(upto, upto[lo] + AT_ONCE, "right")) - 1)
+        n = last[lo:hi] - first[lo:hi]
+        x = np.repeat(probes[lo:hi], n)
+        y = entries[np.repeat(first[lo:hi] - upto[lo:hi], n) + np.arange(upto[lo], upto[hi])]
+        meet = ((role[y] & INDEX) > 0) | ((role[x] & PROBE_WIDE) > 0) & ((role[y] & INDEX_CUT) > 0)
+        meet &= (label[x] != label[y]) & ((side[x] < 0) | (side[x] != side[y]))
+        x, y = at[x[meet]], at[y[meet]]
+        pairs = np.unique(np.minimum(x, y) * len(names) + np.maximum(x, y))
+        for k in range(0, len(pairs), 16_000):
+            part = pairs[k : k + 16_000]
+            for view in (coarse, cells):
+                a, b = np.divmod(part, len(names))
+                part = part[near(size[a], size[b], view[a], view[b])]
+            found.append(part)
+        lo = hi
+    a, b = np.divmod(np.unique(np.concatenate(found)), max(1, len(names)))
+    out = pd.DataFrame({"a": names[a], "b": names[b]})
+    tidy()
+    return out
 
 
 def across(groups: DataFrame, profiles: DataFrame) -> DataFrame:
     """Candidates (a, b) across components that may link, of groups (sig, id, role, label).
 
-    Signatures whose groups hold the same smallest label are a family, and paired in one place, so that a pair that
-    shares many signatures is looked at once. A family of more than FAMILY_ROWS rows is dealt to several tasks: each
-    sees its rows, and pairs a share of its sets with all.
+    Groups are dealt into shares of about SHARE_ROWS rows, each paired in one place; a pair that several shares find is
+    kept once. Signatures whose groups hold the same smallest label are a family, and a family that fits a share is in
+    one, so that its pairs are looked at once; a larger one is dealt by signature. A single group that exceeds a share
+    is dealt by halves of shares: its rows go to the cells of their part with every part, and pairs to the cell of
+    both their parts.
     """
-    split = groups.groupBy("sig").agg(F.min("label").alias("family"), F.max("label").alias("other")).where("family <> other").select("sig", "family")
-    g = materialise(groups.join(split, "sig"), "across")
-    shares = g.groupBy("family").agg(F.ceil(F.count("*") / FAMILY_ROWS).cast("int").alias("shares"))
-    g = g.join(shares, "family").withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)))
-    g = g.select("family", "share", "sig", "id", "label", "role", (F.pmod(F.xxhash64("id"), F.col("shares")) == F.col("share")).alias("mine"))
-    of = g.select(F.col("family").alias("f"), F.col("share").alias("s"), F.col("id").alias("set")).distinct().join(profiles.withColumnRenamed("id", "set"), "set").select("f", "s", F.col("set").alias("id"), "size", "cells")
-    return g.groupBy("family", "share").cogroup(of.groupBy("f", "s")).applyInPandas(_pair_family, "a long, b long")
+    several = groups.groupBy("sig").agg(F.min("label").alias("family"), F.max("label").alias("other"), F.count("*").alias("n")).where("family <> other").select("sig", "family", "n")
+    g = materialise(groups.join(several, "sig").withColumn("parts", F.when(F.col("n") > SHARE_ROWS, F.ceil(2 * F.col("n") / SHARE_ROWS)).otherwise(1).cast("int")), "across")
+    families = g.groupBy("family").agg(F.ceil(F.count("*") / SHARE_ROWS).alias("shares"))
+    shares = (g.agg(F.sum("parts")).first()[0] or 0) // SHARE_ROWS + 1
+    g = g.join(families, "family").withColumn("own", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
+    g = g.select("*", F.explode(F.when(F.col("parts") > 1, F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array(F.lit(0)))).alias("with"))
+    lower, upper = F.least("own", "with"), F.greatest("own", "with")
+    large = F.col("parts") > 1
+    cell = F.when(large, F.xxhash64("sig", lower, upper)).otherwise(F.col("sig"))
+    share = F.pmod(F.when(large, F.xxhash64("sig", lower, upper)).when(F.col("shares") > 1, F.xxhash64("family", F.pmod(F.xxhash64("sig"), F.col("shares")))).otherwise(F.xxhash64("family")), F.lit(shares))
+    # Within a cell of one part with itself all pairs count, as in a group that isn't dealt out.
+    g = g.select(share.alias("share"), cell.alias("cell"), "id", "label", "role", F.when(large & (lower < upper), F.col("own")).otherwise(-1).alias("side"))
+    of = g.select(F.col("share").alias("s"), F.col("id").alias("set")).distinct().join(profiles.withColumnRenamed("id", "set"), "set").select("s", F.col("set").alias("id"), "size", "cells")
+    return g.groupBy("share").cogroup(of.groupBy("s")).applyInPandas(_pair_share, "a long, b long").distinct()
 
 
 def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
@@ -505,12 +532,14 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     all_found = found(None)
     members = all_found.where(F.col("kind") == MEMBERS).select(F.col("sig").alias("key"), "id", "size", "mark")
     groups = all_found.where(F.col("kind") == SIGNATURES).select("sig", "id", "role")
-    needed = all_found.where(F.col("kind") == NEEDED).select("sig", "id").distinct().limit(100_001).collect()
-    if len(needed) > 100_000:
-        raise ValueError("too many sets lack subsets; the segment counts of bands_upto are wrong")
-    if needed:
-        more = found(frozenset((r.sig, r.id) for r in needed)).where(F.col("kind") == SIGNATURES)
-        groups = groups.unionByName(more.select("sig", "id", "role")).groupBy("sig", "id").agg(F.bit_or("role").alias("role"))
+    # Empty subsets that probes need are nearly never any; a pass over the texts looks for as many as a driver can hold.
+    needed = all_found.where(F.col("kind") == NEEDED).select("sig", "id").distinct()
+    passes = -(-needed.count() // WANTED)
+    if passes:
+        needed = materialise(needed, "needed")
+        of_pass = lambda k: needed.where(F.pmod(F.xxhash64("sig", "id"), F.lit(passes)) == k).collect()
+        more = [found(frozenset((r.sig, r.id) for r in of_pass(k))).where(F.col("kind") == SIGNATURES) for k in range(passes)]
+        groups = materialise(reduce(DataFrame.unionByName, [m.select("sig", "id", "role") for m in more], groups).groupBy("sig", "id").agg(F.bit_or("role").alias("role")), "groups-with-empty")
 
     # A text and a profile for each set that has a candidate.
     first = members.where("size > 0").groupBy("id").agg(F.min(F.struct("key", "mark")).alias("first"))
