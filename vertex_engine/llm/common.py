@@ -48,6 +48,17 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
+def places_in(values: Column, n: int, x: Column) -> Column:
+    """How many of the n sorted elements of an array are smaller than x, by binary search."""
+
+    def halve(at: Column, _: Column) -> Column:
+        middle = F.floor((at["lo"] + at["hi"]) / 2).cast("int")
+        right = F.get(values, middle) < x
+        return F.when(at["lo"] >= at["hi"], at).when(right, F.struct((middle + 1).alias("lo"), at["hi"].alias("hi"))).otherwise(F.struct(at["lo"].alias("lo"), middle.alias("hi")))
+
+    return F.aggregate(F.sequence(F.lit(0), F.lit(max(1, n).bit_length())), F.struct(F.lit(0).alias("lo"), F.lit(n).alias("hi")), halve)["lo"]
+
+
 def ascii_lower(col: Column) -> Column:
     """Lower-cases A-Z only, so that the length and all other characters stay."""
     return F.translate(col, UPPER, LOWER)

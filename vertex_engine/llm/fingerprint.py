@@ -11,9 +11,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, ascii_lower, let, table
+from .common import WORD, ascii_lower, let, places_in, table
 
 SHINGLE_WORDS, SKETCH_SIZE = 5, 128
+#: Rows a range of keys should hold, and most ranges.
+RANGE_ROWS, MOST_RANGES = 1024, 1 << 16
 _LOWEST = -(1 << 63)
 
 
@@ -65,24 +67,51 @@ def as_text(a: Column) -> Column:
     return F.array_join(F.transform(a, lambda x: F.lpad(F.hex(x), 16, "0")), "")
 
 
-def with_next(docs: DataFrame, key: str, text: str, rows_per_range: int = 4096) -> tuple[DataFrame, Window]:
+def ranges_of(rows: DataFrame, rows_per_range: int) -> Column:
+    """A range for each of rows (place, tie), growing with place and then tie, so that ranges hold about equally many rows.
+
+    Ranges end at approximate quantiles of place. A place that several of them meet has so many ranges of its own, by
+    the tie's share of the range of hashes.
+    """
+    n = rows.count()
+    count = max(1, min(MOST_RANGES, n // rows_per_range))
+    if count == 1:
+        return F.lit(0)
+    ends = rows.agg(F.percentile_approx("place", [k / count for k in range(1, count)], 10 * count)).first()[0]
+    several: dict[int, int] = {}
+    for x in ends:
+        several[x] = several.get(x, 0) + 1
+    values, before = sorted(several), [0]
+    for x in values:
+        before.append(before[-1] + several[x])
+    ends, before = F.lit(values), F.lit(before)
+    share = (F.col("tie").cast("double") + F.lit(float(1 << 63))) / F.lit(float(1 << 64))
+
+    def placed(at: Column) -> Column:
+        first, after = F.get(before, at), F.get(before, at + 1)
+        own = F.least(after, first + F.floor(share * (after - first + 1)).cast("int"))
+        return F.when(F.get(ends, at) == F.col("place"), own).otherwise(first)
+
+    return let(places_in(ends, len(values), F.col("place")), placed)
+
+
+def with_next(docs: DataFrame, key: str, text: str, rows_per_range: int = RANGE_ROWS) -> tuple[DataFrame, Window]:
     """Rows (key, text, ranged, extra, order columns) in which the next row of a window is the next document.
 
-    Documents are dealt into ranges of their key of equal width, so one shuffle brings neighbours together and no task
-    sees all rows. The first row of each range also goes, marked extra, to the range before it, and the very first to
-    the last range. Equal keys are ordered by their texts; null keys come first.
+    Documents are dealt into ranges of their keys by quantiles, so one shuffle brings neighbours together and no task
+    sees all rows, however keys are spread or repeated. The first row of each range also goes, marked extra, to the
+    range before it, and the very first to the last range. Equal keys are ordered by their texts; null keys come first.
+    Only rows that are equal in key and text stay in one range, whatever their number.
     """
     rows = docs.select(F.col(key).cast("long").alias("key"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    least, most, n = rows.agg(F.min("key"), F.max("key"), F.count("*")).first()
-    least, most = (0, 0) if least is None else (least, most)
-    width = max(1, (most - least + 1) * rows_per_range // max(1, n))
-    rows = rows.select("*", F.xxhash64("text").alias("tie"), F.coalesce(F.floor((F.col("key") - least) / F.lit(float(width))), F.lit(0)).cast("long").alias("own"), F.coalesce("key", F.lit(_LOWEST)).alias("place"))
+    rows = rows.select("*", F.xxhash64("text").alias("tie"), F.coalesce("key", F.lit(_LOWEST)).alias("place"))
+    rows = rows.withColumn("own", ranges_of(rows, rows_per_range).cast("long"))
     first = rows.groupBy("own").agg(F.min(F.struct("place", "tie")).alias("first"))
     ordered = Window.orderBy("own")
     first = first.select("first", F.coalesce(F.lag("own").over(ordered), F.max("own").over(ordered.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))).alias("before"))
     first = first.select(F.col("first.place").alias("place"), F.col("first.tie").alias("tie"), "before")
-    ranges = (most - least) // width + 1
-    placed = rows.join(F.broadcast(first) if ranges <= 1 << 20 else first, ["place", "tie"], "left")
+    # A row for each range: MOST_RANGES at most.
+    placed = rows.join(F.broadcast(first), ["place", "tie"], "left")
     placed = placed.select("key", "text", "place", "tie", F.explode(F.when(F.col("before").isNull(), F.array(F.struct(F.col("own").alias("ranged"), F.lit(False).alias("extra")))).otherwise(F.array(F.struct(F.col("own").alias("ranged"), F.lit(False).alias("extra")), F.struct(F.col("before").alias("ranged"), F.lit(True).alias("extra"))))).alias("x"))
     return placed.select("key", "text", "place", "tie", "x.ranged", "x.extra"), Window.partitionBy("ranged").orderBy("extra", "place", "tie")
 
