@@ -74,15 +74,26 @@ class DigestArray:
     def find(self, strings: list[bytes], digest=xxhash.xxh64_intdigest) -> np.ndarray:
         """The payload of each string, -1 where it is absent. Strings that share a digest lie side by side and are compared in turn."""
         asked = np.fromiter((digest(s) for s in strings), np.uint64, len(strings))
+        length = np.fromiter(map(len, strings), np.int64, len(strings))
+        start, text = np.cumsum(length) - length, np.frombuffer(b"".join(strings), np.uint8)
         at = np.searchsorted(self.keys, asked)
         found = np.full(len(strings), -1, np.int64)
-        for i in np.nonzero(at < len(self.keys))[0]:
-            j = at[i]
-            while j < len(self.keys) and self.keys[j] == asked[i]:
-                if self.strings[self.ends[j] : self.ends[j + 1]].tobytes() == strings[i]:
-                    found[i] = self.payload[j]
-                    break
-                j += 1
+
+        def still(rows: np.ndarray) -> np.ndarray:
+            rows = rows[at[rows] < len(self.keys)]
+            return rows[self.keys[at[rows]] == asked[rows]]
+
+        rows = still(np.arange(len(strings)))
+        while len(rows):
+            j, n = at[rows], length[rows]
+            n = np.where(self.ends[j + 1] - self.ends[j] == n, n, 0)
+            of, place = np.repeat(np.arange(len(rows)), n), np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+            differ = np.bincount(of, self.strings[self.ends[j][of] + place] != text[start[rows][of] + place], len(rows))
+            same = (differ == 0) & (n == length[rows])
+            found[rows[same]] = self.payload[j[same]]
+            rows = rows[~same]
+            at[rows] += 1
+            rows = still(rows)
         return found
 
 
@@ -150,16 +161,15 @@ def judge_urls(df: DataFrame, rules: Iterable[UrlRule], key: str, url: str = "ur
     """key, host, path, rule and verdict of each row.
 
     Host and path of a null URL, or one without ``://``, are empty and no rule fits. Equal rules with both verdicts
-    block. Rows with equal or null keys are judged one by one; other columns of df are not read.
+    block. Rows with equal or null keys are judged one by one; other columns of df are not read. A key that has the
+    name of a result column comes back as key_<name>.
     """
     best: dict[str, UrlRule] = {}
     for r in rules:
         if r.host + "\0" + r.path not in best or r.verdict == "block":
             best[r.host + "\0" + r.path] = r
     text = F.coalesce(F.col(url), F.lit(""))
-    out = df.select(F.col(key), ascii_lower(F.regexp_extract(text, r"://([^/?#]*)([^?#]*)", 1)).alias("host"), F.regexp_extract(text, r"://([^/?#]*)([^?#]*)", 2).alias("path"))
-    if key in ("host", "path"):
-        raise ValueError("the key's name is taken by a result column")
+    out = df.select(F.col(key).alias("url_key"), ascii_lower(F.regexp_extract(text, r"://([^/?#]*)([^?#]*)", 1)).alias("host"), F.regexp_extract(text, r"://([^/?#]*)([^?#]*)", 2).alias("path"))
     out = out.select("*", F.lit(None).cast("string").alias("rule"), F.lit(default).alias("verdict"), F.lit(0).alias("rule_host_len"))
     schema = T.StructType([T.StructField(f.name, f.dataType) for f in out.schema])
     for block in _blocks(list(best.values()), max_index_bytes):
@@ -176,7 +186,7 @@ def judge_urls(df: DataFrame, rules: Iterable[UrlRule], key: str, url: str = "ur
                 yield b.assign(rule=pd.Series(rules, b.index, dtype=object), verdict=verdicts, rule_host_len=np.asarray(lens, np.int32))
 
         out = out.mapInPandas(run, schema)
-    return out.drop("rule_host_len")
+    return out.select(F.col("url_key").alias(f"key_{key}" if key in ("host", "path", "rule", "verdict") else key), "host", "path", "rule", "verdict")
 
 
 class _Index:
