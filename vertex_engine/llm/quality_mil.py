@@ -14,14 +14,16 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import in_chunks, small_batches, table, tidy
+from .common import in_chunks, materialise, small_batches, table, tidy
 
 #: Words of a passage, hashed features, units of the encoder and the attention; documents trained on, passes, step.
 PASSAGE, HASHED, ENCODED, ATTENTION = 48, 32, 16, 12
 TRAIN_DOCS, PASSES, BATCH, STEP, DECAY = 6000, 14, 128, 0.01, 1e-4
+#: Most passages of a document that is learned from, and of all of them: 100 bytes each on the driver.
+DOC_PASSAGES, TRAIN_PASSAGES = 4096, 400_000
 THRESHOLD = 0.3
 
 _SPACE, _LOWER, _UPPER, _DIGIT, _STOP, _MARK, _BAR, _HIGH, _CONTROL = range(9)
@@ -57,7 +59,13 @@ def passages(parts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         at = np.arange(int(length.sum())) - np.repeat(np.cumsum(length) - length, length)
         where = np.repeat(starts, length) + at
         classes = np.bincount(byte_of * 9 + kind[where], minlength=total * 9).reshape(total, 9)
-        lines = np.bincount(np.minimum(np.searchsorted(starts, np.nonzero(b == 10)[0]), len(starts) - 1), minlength=len(starts))
+        ended = b == 10
+        ended[limits - 1] = False  # what joins the parts is no line's end
+        ended = np.nonzero(ended)[0]
+        # A line's end counts for the next word of its part, or the last.
+        part, next_word = np.searchsorted(limits, ended, "right"), np.minimum(np.searchsorted(starts, ended), len(starts) - 1)
+        next_word = np.where(of_word[next_word] == part, next_word, np.maximum(next_word - (of_word[next_word] > part), 0))
+        lines = np.bincount(next_word[of_word[next_word] == part], minlength=len(starts))
         size = np.maximum(1, classes.sum(axis=1, keepdims=True))
         x[:, :9] = classes / size * 4
         words = np.maximum(1, np.bincount(of, minlength=total))
@@ -163,7 +171,8 @@ def held_out(key: Column) -> Column:
 def train(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "quality", most: int = TRAIN_DOCS) -> AttentionModel:
     """A model from up to ``most`` labelled documents that aren't held out, those with the smallest hashes of their keys.
 
-    A document with several labels has their mean, rounded. Labels without document and null labels teach nothing.
+    A document with several labels has their mean, rounded. Labels without document and null labels teach nothing, nor
+    do documents of more than DOC_PASSAGES passages; once TRAIN_PASSAGES are taken, no further document is.
     """
     wanted = labels.select(F.col(key).alias("key"), F.col(label).cast("double").alias("y")).where(F.col("y").isNotNull() & ~held_out(F.col("key")))
     wanted = wanted.groupBy("key").agg(F.round(F.avg("y")).alias("y")).orderBy(F.xxhash64("key"), "key").limit(most)
@@ -175,17 +184,24 @@ def train(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "
             for _, x, rows in encode_texts([t.encode("utf-8", "surrogatepass") for t in b["text"]]):
                 for r in np.unique(rows):
                     bags[r].append(x[rows == r])
-            yield pd.DataFrame({"key": b["key"], "y": b["y"], "bag": [np.concatenate(x).astype(np.float16).tobytes() for x in bags]})
+            out = pd.DataFrame({"key": b["key"], "y": b["y"], "n": [sum(map(len, x)) for x in bags], "bag": [np.concatenate(x).astype(np.float16).tobytes() for x in bags]})
+            yield out[out["n"] <= DOC_PASSAGES]
+        tidy()
 
-    found = sample.mapInPandas(encode, "key long, y double, bag binary").toPandas().sort_values(["key", "y", "bag"])
+    # Rows of up to ``most`` documents, and of what repeats their keys.
+    encoded = materialise(sample.mapInPandas(encode, "key long, y double, n long, bag binary"), "bags")
+    so_far = F.sum("n").over(Window.orderBy(F.xxhash64("key"), "key", "bag").rowsBetween(Window.unboundedPreceding, 0))
+    found = encoded.withColumn("so_far", so_far).where(F.col("so_far") <= TRAIN_PASSAGES).toPandas().sort_values(["key", "y", "bag"])
     return fit([np.frombuffer(x, np.float16).reshape(-1, FEATURES).astype(np.float32) for x in found["bag"]], found["y"].to_numpy(float))
 
 
 def score_documents(docs: DataFrame, model: AttentionModel, keep: list[str], text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
-    """The columns ``keep`` with score and predicted. Null and empty texts, and such without words, are one passage of zeros and scored like any other."""
+    """The columns ``keep`` with score and predicted. Null and empty texts, and such without words, are one passage of zeros and scored like any other. Columns of ``keep`` that are called score or predicted come back as kept_score and kept_predicted."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    column = text if text in keep else "_scored_text"
-    rows = docs.select(*keep, *([] if text in keep else [F.col(text).alias(column)]))
+    names = [f"kept_{c}" if c in ("score", "predicted") else c for c in keep]
+    inner = [f"k{i}" for i in range(len(keep))]
+    column = inner[keep.index(text)] if text in keep else "scored_text"
+    rows = docs.select(*(F.col(c).alias(k) for c, k in zip(keep, inner, strict=True)), *([] if text in keep else [F.col(text).alias(column)]))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         model = shared.value
@@ -198,11 +214,11 @@ def score_documents(docs: DataFrame, model: AttentionModel, keep: list[str], tex
                 weight[lo : lo + n] += e
                 encoded[lo : lo + n] += h
             score = model.score(weight, encoded)
-            yield b[keep].assign(score=score, predicted=(score >= threshold).astype(np.int32))
+            yield b[inner].assign(score=score, predicted=(score >= threshold).astype(np.int32))
         tidy()
 
-    types = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
-    return rows.mapInPandas(run, f"{types}, score double, predicted int")
+    types = ", ".join(f"{k} {docs.schema[c].dataType.simpleString()}" for c, k in zip(keep, inner, strict=True))
+    return rows.mapInPandas(run, f"{types}, score double, predicted int").toDF(*names, "score", "predicted")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
