@@ -14,10 +14,12 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, let, materialise, table
+from .common import WORD, let, materialise, places_in, table
 
 WEIGHTS, SHARE, MOST_REPEATS = (5, 2, 1), 1.5, 2.0
-BLOCK_WORDS, SHARD_BLOCKS, SLOTS_PER_TASK, ROUNDS, MOST_SOURCES = 128, 4096, 50_000, 24, 20_000
+BLOCK_WORDS, SHARD_BLOCKS, SLOTS_PER_TASK, ROUNDS = 128, 4096, 50_000, 24
+#: Sources that are drawn from one array; of more sources, groups of so many are drawn first. Sources up to MOST_SENT are broadcast.
+SOURCE_GROUP, MOST_SENT = 1024, 200_000
 
 
 @dataclass
@@ -68,25 +70,26 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     """Plans a mixture of ``share`` times all words.
 
     Null and empty texts have no words and are never taken. Null is a source of its own, the last. Repeated rows and
-    equal or null keys are documents of their own. There may be up to MOST_SOURCES sources; the table of sources is
-    the one thing the driver sees.
+    equal or null keys are documents of their own. Sources' sums, a row each, are ordered in one task; the driver sees
+    a few totals, and a row for SOURCE_GROUP sources.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(source).cast("string").alias("source"), F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long").alias("size"))
     rows = materialise(rows, "sizes")
     sizes = rows.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("n"))
-    found = source_targets(sizes.select("source", "source_size"), weights, share, most).orderBy("source_id").limit(MOST_SOURCES + 1).collect()
-    if len(found) > MOST_SOURCES:
-        raise ValueError(f"more than {MOST_SOURCES} sources")
-    due = []
-    for r in found:
-        blocks = -(-r.source_size // block_words)
-        due.append((r.source_id, r.source, r.source_size, r.target, blocks, min(int(most * blocks), round(r.target * blocks / r.source_size)) if blocks else 0))
-    sources = spark.createDataFrame(due, "source_id int, source string, source_size long, target double, blocks long, slots long")
+    blocks = F.ceil(F.col("source_size") / block_words)
+    slots = F.when(blocks > 0, F.least(F.floor(F.lit(most) * blocks), F.round(F.col("target") * blocks / F.col("source_size")))).otherwise(0).cast("long")
+    sources = source_targets(sizes.select("source", "source_size"), weights, share, most).select("*", blocks.cast("long").alias("blocks"), slots.alias("slots"))
+    in_order = Window.orderBy("source_id").rowsBetween(Window.unboundedPreceding, 0)
+    sources = materialise(sources.withColumn("group", F.floor(F.col("source_id") / SOURCE_GROUP)).withColumn("upto", F.sum("slots").over(in_order)), "sources")
+    groups = sources.groupBy("group").agg(F.min("source_id").alias("first"), F.sort_array(F.collect_list("upto")).alias("uptos"), F.max("upto").alias("last"), F.count("*").alias("members"))
+    ends = [(r["last"], r["members"]) for r in groups.select("group", "last", "members").orderBy("group").collect()]
+    n_sources, n = sum(m for _, m in ends), ends[-1][0] if ends else 0
+    sent = (lambda df: F.broadcast(df)) if n_sources <= MOST_SENT else (lambda df: df)
 
     # Where each document lies in its source: running sums within parts of a source, and of the parts' totals.
     parts = max(1, rows.count() // 1024)
-    placed = rows.join(F.broadcast(sources.select("source_id", F.col("source").alias("name"))), F.col("source").eqNullSafe(F.col("name"))).select("doc_id", "source_id", "size", F.pmod(F.xxhash64(F.lit(seed), "doc_id"), F.lit(parts)).alias("part"))
+    placed = rows.join(sent(sources.select("source_id", F.col("source").alias("name"))), F.col("source").eqNullSafe(F.col("name"))).select("doc_id", "source_id", "size", F.pmod(F.xxhash64(F.lit(seed), "doc_id"), F.lit(parts)).alias("part"))
     inside = Window.partitionBy("source_id", "part").orderBy("doc_id", "size")
     totals = placed.groupBy("source_id", "part").agg(F.sum("size").alias("words"))
     totals = totals.select("source_id", "part", (F.sum("words").over(Window.partitionBy("source_id").orderBy("part")) - F.col("words")).alias("base"))
@@ -94,18 +97,18 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     documents = placed.select("doc_id", "source_id", "size", (F.col("base") + F.col("within")).alias("start"))
 
     # Draws: a source for each slot, counted by shard, settled on what each source is due.
-    n = sum(x[5] for x in due)
     shards = max(1, -(-n // SHARD_BLOCKS))
-    bounds, total = [], 0
-    for x in due[:-1]:
-        total += x[5]
-        bounds.append(total / max(1, n))
-    drawn = F.size(F.filter(F.lit(bounds or [2.0]), lambda b: b <= unit(F.lit(seed), F.lit("draw"), F.col("id"))))
-    counts = spark.range(n).select(F.floor(F.col("id") / SHARD_BLOCKS).alias("shard"), drawn.alias("source_id")).groupBy("shard", "source_id").agg(F.count("*").alias("drawn"))
-    everyone = spark.createDataFrame([(x[0] % shards, x[0], 0) for x in due], "shard long, source_id int, drawn long")
+    # A slot's number is drawn among all slots: a source's numbers end where the sum of slots up to it does.
+    drawn = F.floor(unit(F.lit(seed), F.lit("draw"), F.col("id")) * n).cast("long")
+    draws = spark.range(n).select(F.floor(F.col("id") / SHARD_BLOCKS).alias("shard"), drawn.alias("number"))
+    draws = draws.withColumn("group", places_in(F.lit([e for e, _ in ends] or [0]), len(ends), F.col("number") + 1).cast("long"))
+    draws = draws.join(sent(groups.select("group", "first", "uptos")), "group")
+    draws = draws.select("shard", (F.col("first") + places_in(F.col("uptos"), min(SOURCE_GROUP, max(1, n_sources)), F.col("number") + 1)).alias("source_id"))
+    counts = draws.groupBy("shard", "source_id").agg(F.count("*").alias("drawn"))
+    everyone = sources.select((F.col("source_id") % shards).cast("long").alias("shard"), "source_id", F.lit(0).cast("long").alias("drawn"))
     counts = counts.unionByName(everyone).groupBy("shard", "source_id").agg(F.sum("drawn").alias("drawn"))
     through, whole = Window.partitionBy("source_id").orderBy("shard"), Window.partitionBy("source_id")
-    counts = counts.join(F.broadcast(sources.select("source_id", "blocks", "slots")), "source_id").where("slots > 0")
+    counts = counts.join(sent(sources.select("source_id", "blocks", "slots")), "source_id").where("slots > 0")
     share_of = F.when(F.sum("drawn").over(whole) > 0, F.sum("drawn").over(through) / F.nullif(F.sum("drawn").over(whole), F.lit(0))).otherwise(F.when(F.row_number().over(through) >= 1, 1.0))
     counts = counts.withColumn("upto", F.round(share_of * F.col("slots")).cast("long"))
     counts = counts.withColumn("after", F.coalesce(F.lag("upto").over(through), F.lit(0))).where("upto > after")
@@ -131,7 +134,7 @@ def taken_by_document(m: Mixture) -> DataFrame:
     """doc_id, size, source_size, target, taken of every document."""
     some = taken_pieces(m).groupBy("source_id", "start", "doc_id", "size").agg(F.sum(F.col("words") * F.col("uses")).alias("taken")).select("doc_id", "source_id", "size", "taken")
     none = m.documents.where("size = 0").select("doc_id", "source_id", "size", F.lit(0).cast("long").alias("taken"))
-    return some.unionByName(none).join(F.broadcast(m.sources.select("source_id", "source_size", "target")), "source_id").select("doc_id", "size", "source_size", "target", "taken")
+    return some.unionByName(none).join(m.sources.select("source_id", "source_size", "target"), "source_id").select("doc_id", "size", "source_size", "target", "taken")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
