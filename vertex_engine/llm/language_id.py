@@ -27,19 +27,22 @@ from .common import ascii_lower, in_chunks, materialise, small_batches, table, t
 
 UND = "und"
 #: Trigrams are hashed to so many cells; about so many labelled documents are counted, in equal parts by language, though not fewer of one than LEAST_DOCS.
-CELLS, TRAIN_DOCS, LEAST_DOCS, MOST_LANGUAGES = 1 << 16, 4000, 100, 200
+CELL_BITS, TRAIN_DOCS, LEAST_DOCS = 16, 4000, 100
+#: Languages with 2 ** CELL_BITS cells each; twice as many have half as many cells each.
+WIDE_LANGUAGES, LEAST_BITS = 200, 8
 #: What a trigram's evidence counts (they overlap), most nats a text gives, smoothing of counts, prior of und, strength of priors.
 WEIGHT, MOST_NATS, CELL_PRIOR, UND_PRIOR, STRENGTH, TABLE_PRIOR = 0.33, 40.0, 0.02, 1e-3, 8.0, 1.0
 _FOLD = np.array([c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 else 32 for c in range(256)], np.uint32)
 _NOT_TEXT = re.compile(r"(?is)<(script|style)\b.*?</\1\s*>|<!--.*?-->|<[^>]*>")
 
 
-def cells(parts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """The cells of the trigrams of parts, and how many each part has. Letters only, case folded; other characters are one space."""
-    b = _FOLD[np.frombuffer(b"\n\n".join(parts) + b"\n\n", np.uint8)]
+def cells(parts: list[bytes], bits: int = CELL_BITS) -> tuple[np.ndarray, np.ndarray]:
+    """The cells, 2 ** bits in all, of the trigrams of parts, and how many each part has. Letters only, case folded; other characters are one space."""
+    # A part with a blank on either side is what its trigrams come from, whatever its neighbours are.
+    b = _FOLD[np.frombuffer(b"\n" + b"\n\n".join(parts) + b"\n\n\n", np.uint8)]
     blank = b == 32
     keep = ~(blank[:-2] & blank[1:-1]) & ~(blank[1:-1] & blank[2:])
-    cell = ((b[:-2] * np.uint32(65599) + b[1:-1]) * np.uint32(65599) + b[2:]) * np.uint32(2654435761) >> np.uint32(16)
+    cell = ((b[:-2] * np.uint32(65599) + b[1:-1]) * np.uint32(65599) + b[2:]) * np.uint32(2654435761) >> np.uint32(32 - bits)
     ends = np.cumsum([len(p) + 2 for p in parts])
     upto = np.concatenate([[0], np.cumsum(keep)])
     return cell[keep], np.diff(np.concatenate([[0], upto[np.minimum(ends, len(keep))]]))
@@ -55,7 +58,7 @@ class TextModel:
         """Log likelihoods (texts, languages + und) above that of und, and weighted; 0 for texts without letters."""
         out = np.zeros((len(texts), len(self.table)))
         for chunk in in_chunks(texts):
-            cell, n = cells([p for _, p in chunk])
+            cell, n = cells([p for _, p in chunk], self.table.shape[1].bit_length() - 1)
             rows = np.repeat([r for r, _ in chunk], n)
             for k, row in enumerate(self.table):
                 out[:, k] += np.bincount(rows, row[cell], len(texts))
@@ -63,37 +66,40 @@ class TextModel:
 
 
 def train(labelled: DataFrame, text: str, lang: str, most: int = TRAIN_DOCS) -> TextModel:
-    """Counts trigrams of labelled rows, of every language up to its part of ``most`` rows: those with the smallest hashes of all their columns, so copies under other keys are drawn apart. Rows that are equal in all count once a task. Null labels and texts teach nothing."""
+    """Counts trigrams of labelled rows, of every language up to its part of ``most`` rows: those with the smallest hashes of all their columns, so copies under other keys are drawn apart. Rows that are equal in all count once. Null labels and texts teach nothing."""
     whole = [c for c, kind in labelled.dtypes if "map<" not in kind and kind != "variant"]
     rows = labelled.select(F.col(text).alias("text"), F.col(lang).cast("string").alias("lang"), F.shiftrightunsigned(F.xxhash64(*whole), 1).alias("h")).where("text IS NOT NULL AND lang IS NOT NULL")
-    found = rows.groupBy("lang").agg(F.approx_count_distinct("h").alias("n"), F.min("h").alias("least")).limit(MOST_LANGUAGES + 1).collect()
-    if len(found) > MOST_LANGUAGES:
-        raise ValueError(f"more than {MOST_LANGUAGES} languages")
+    found = rows.groupBy("lang").agg(F.approx_count_distinct("h").alias("n"), F.min("h").alias("least")).collect()  # languages: few rows
+    bits = max(LEAST_BITS, CELL_BITS - max(0, (len(found) - 1) // WIDE_LANGUAGES).bit_length())
+    size = 1 << bits
     part = max(LEAST_DOCS, most // max(1, len(found)))
     # A language of few rows has all of them counted, any other at least one.
     upto = [(r.lang, (1 << 63) - 1 if r.n <= part else max(r.least, int(2.0**63 * (part / r.n)))) for r in found]
-    sample = rows.join(F.broadcast(labelled.sparkSession.createDataFrame(upto, "lang string, upto long")), "lang").where("h <= upto").select("text", "lang", "h")
+    sample = rows.join(F.broadcast(labelled.sparkSession.createDataFrame(upto, "lang string, upto long")), "lang").where("h <= upto").groupBy("lang", "h").agg(F.first("text").alias("text"))
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         sums: dict[str, np.ndarray] = {}
-        seen: set[int] = set()
         for b in batches:
-            b = b[~(b["h"].duplicated() | b["h"].isin(seen))]
-            seen.update(b["h"].tolist())
             for lang, part in b.groupby("lang"):
-                total = sums.setdefault(lang, np.zeros(CELLS, np.int64))
+                total = sums.setdefault(lang, np.zeros(size, np.int64))
                 for chunk in in_chunks([t.lower().encode("utf-8", "surrogatepass") for t in part["text"]]):
-                    total += np.bincount(cells([p for _, p in chunk])[0], minlength=CELLS)
+                    total += np.bincount(cells([p for _, p in chunk], bits)[0], minlength=size)
         # What a task has seen of a language, as pairs of cell and count.
         yield pd.DataFrame([(k, np.stack([np.nonzero(v)[0], v[v > 0]]).astype(np.int64).tobytes()) for k, v in sums.items()], columns=["lang", "counts"])
+        tidy()
+
+    def add(pdf: pd.DataFrame) -> pd.DataFrame:
+        total = np.zeros(size, np.int64)
+        for x in pdf["counts"]:
+            at, by = np.frombuffer(x, np.int64).reshape(2, -1)
+            total[at] += by
+        return pd.DataFrame({"lang": [pdf["lang"].iloc[0]], "counts": [total.tobytes()]})
 
-    merged: dict[str, np.ndarray] = {}
-    for r in sample.coalesce(16).mapInPandas(count, "lang string, counts binary").toLocalIterator():
-        at, by = np.frombuffer(r.counts, np.int64).reshape(2, -1)
-        merged.setdefault(r.lang, np.zeros(CELLS))[at] += by
+    # A language's sample is bounded, and so are its tasks' sums and the table that the driver gets.
+    merged = {r.lang: np.frombuffer(r.counts, np.int64) for r in sample.mapInPandas(count, "lang string, counts binary").groupBy("lang").applyInPandas(add, "lang string, counts binary").collect()}
     languages = sorted(merged)
-    known = [np.log((merged[k] + CELL_PRIOR) / (merged[k].sum() + CELL_PRIOR * CELLS)) for k in languages]
-    return TextModel(languages, np.array([*known, np.full(CELLS, -np.log(CELLS))]))
+    known = [np.log((merged[k] + CELL_PRIOR) / (merged[k].sum() + CELL_PRIOR * size)) for k in languages]
+    return TextModel(languages, np.array([*known, np.full(size, -np.log(size))]))
 
 
 def posterior(logs: np.ndarray) -> np.ndarray:
