@@ -15,6 +15,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -32,6 +33,8 @@ BLOCK, QUERIES, PASSES, DEPTH, NEAREST = 8192, 4096, 8, 256, 20
 class AdditiveQuantiser:
     #: (books, words, dimensions)
     books: np.ndarray
+    #: What vectors are divided by before they are encoded, for components beyond single precision.
+    scale: float = 1.0
 
     def encode(self, x: np.ndarray, beam: int = BEAM) -> np.ndarray:
         """Codes by beam search: of each row the ``beam`` best partial sums go on to the next book."""
@@ -110,7 +113,7 @@ def build_index(vectors: DataFrame, model: AdditiveQuantiser, block: int = BLOCK
         for b in batches:
             for lo in range(0, len(b), block):
                 part = b.iloc[lo : lo + block]
-                x = np.stack(part["vector"]).astype(np.float32)
+                x = (np.stack(part["vector"]) / model.scale).astype(np.float32)
                 codes = model.encode(x)
                 norms = (model.decode(codes) ** 2).sum(1).astype(np.float32)
                 yield pd.DataFrame({"ids": [part["id"].to_numpy(np.int64).tobytes()], "codes": [codes.tobytes()], "norms": [norms.tobytes()], "vectors": [np.stack(part["vector"]).astype(np.float64).tobytes()]})
@@ -127,7 +130,9 @@ def _search_block(model: AdditiveQuantiser, q_ids: np.ndarray, q: np.ndarray, id
     out = []
     for lo in range(0, len(q), 128):
         part = q[lo : lo + 128]
-        lut = model.tables(part.astype(np.float32))
+        # A query's own scale changes no order among its inner products; distances need the rows' scale.
+        by = model.scale if metric == "l2" else np.maximum(np.abs(part).max(axis=1, keepdims=True), 1e-300)
+        lut = model.tables((part / by).astype(np.float32))
         rough = np.zeros((len(distinct), len(part)), np.float32)
         for m in range(len(lut)):
             rough += lut[m][distinct[:, m]]
@@ -142,8 +147,9 @@ def _search_block(model: AdditiveQuantiser, q_ids: np.ndarray, q: np.ndarray, id
             above, on = np.nonzero(row > edge)[0], np.nonzero(row == edge)[0]
             near = np.concatenate([above, on[: n - len(above)]])
             near = near[ids[near] != q_ids[lo + i]]
-            score = (x[near] * part[i]).sum(1) if metric == "ip" else -((x[near] - part[i]) ** 2).sum(1)
-            best = np.lexsort((ids[near], -score))[:k]
+            with np.errstate(over="ignore", invalid="ignore"):
+                score = (x[near] * part[i]).sum(1) if metric == "ip" else -((x[near] - part[i]) ** 2).sum(1)
+            best = np.lexsort((ids[near], -np.where(np.isnan(score), -np.inf, score)))[:k]
             out.append((np.full(len(best), q_ids[lo + i]), ids[near][best], score[best]))
     return pd.DataFrame({"query_id": np.concatenate([o[0] for o in out]), "vec_id": np.concatenate([o[1] for o in out]), "score": np.concatenate([o[2] for o in out])})
 
@@ -162,10 +168,11 @@ def search(index: DataFrame, queries: DataFrame, model: AdditiveQuantiser, k: in
                 yield pd.DataFrame({"q_ids": [part["id"].to_numpy(np.int64).tobytes()], "q": [np.stack(part["vector"]).astype(np.float64).tobytes()]})
 
     packed = materialise(queries.mapInPandas(pack, "q_ids binary, q binary"), "query-blocks")
-    found = None
+    found, done = None, []
     for n, (q_ids, q) in enumerate(_query_batches(packed, block)):
-        if n and n % PASSES == 0:  # answers so far become a table, so that the plan doesn't grow with the queries
-            found = materialise(found, "found")
+        if n and n % PASSES == 0:  # a pass's answers become a table, cut to the nearest, so that the plan doesn't grow with the queries
+            done = [*done, materialise(_nearest(found, k), "found")]
+            found = None
         sent = index.sparkSession.sparkContext.broadcast((q_ids, q))
 
         def run(batches: Iterator[pd.DataFrame], sent=sent) -> Iterator[pd.DataFrame]:
@@ -179,7 +186,13 @@ def search(index: DataFrame, queries: DataFrame, model: AdditiveQuantiser, k: in
         found = part if found is None else found.unionByName(part)
     if found is None:
         found = index.sparkSession.createDataFrame([], "query_id long, vec_id long, score double")
-    nearest = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    return reduce(DataFrame.unionByName, done, _nearest(found, k))
+
+
+def _nearest(found: DataFrame, k: int) -> DataFrame:
+    """The k best rows of each query, ranked. A query's answers all come from one pass."""
+    number = F.when(~F.isnan("score"), F.col("score"))
+    nearest = Window.partitionBy("query_id").orderBy(F.desc_nulls_last(number), "vec_id")
     ranked = found.withColumn("rank", F.row_number().over(nearest)).where(F.col("rank") <= k)
     return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
@@ -202,16 +215,20 @@ def nearest_neighbours(df: DataFrame, key: str = "vec_id", vector: str = "embedd
     """Searches rows whose key is divisible by ``every`` among all others.
 
     The quantiser is fitted on up to ``sample`` rows, those with the smallest hashes of their keys; every usable row is
-    indexed. Null keys take no part, nor do null or zero vectors, or such with null or non-finite components. All other
-    vectors must have one length, else it raises. A key that repeats is several
-    candidates with one id. Where there are fewer candidates than k, all are returned.
+    indexed. Null keys take no part, nor do null or zero vectors, or such with null or non-finite components. The length
+    that most of the other vectors have (of equal ones the greatest) is the one that counts: vectors of another length
+    take no part. A key that repeats is several candidates with one id; queries of one id share an answer of k rows.
+    Where there are fewer candidates than k, all are returned. Inner products beyond double precision are infinite, and
+    those that are no number come last.
     """
     rows = df.select(F.col(key).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("vector")).where(F.col("id").isNotNull() & usable(F.col("vector")))
-    shape = rows.agg(F.count("*"), F.min(F.size("vector")), F.max(F.size("vector"))).first()
-    if shape[0] and shape[1] != shape[2]:
-        raise ValueError(f"vectors have {shape[1]} to {shape[2]} components")
+    largest = F.max(F.array_max(F.transform("vector", lambda v: F.abs(v))))
+    shape = rows.groupBy(F.size("vector").alias("length")).agg(F.count("*").alias("n"), largest.alias("largest")).orderBy(F.desc("n"), F.desc("length")).first()
+    rows = rows.where(F.size("vector") == (shape.length if shape else 0))
+    scale = shape.largest if shape and not 1e-9 < shape.largest < 1e9 else 1.0
     some = rows.orderBy(F.xxhash64("id"), "id").limit(sample).toPandas()
-    model = AdditiveQuantiser.fit(np.stack(some["vector"]).astype(np.float32) if len(some) else np.zeros((0, 1), np.float32))
+    model = AdditiveQuantiser.fit((np.stack(some["vector"]) / scale).astype(np.float32) if len(some) else np.zeros((0, 1), np.float32))
+    model.scale = scale
     index = materialise(build_index(rows, model), "index")
     return search(index, rows.where(F.col("id") % every == 0), model, k, depth, metric)
 
