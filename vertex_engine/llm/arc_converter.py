@@ -35,7 +35,7 @@ ARC_FIELDS = {
     2: ["URL", "IP-address", "Archive-date", "Content-type", "Result-code", "Checksum", "Location", "Offset", "Filename", "Archive-length"],
 }
 KEY_HEADER = "X-Source-Key"
-_ESCAPE = re.compile(rb"[\x00-\x20%\x7f]")
+_ESCAPE = re.compile(rb"[\x00-\x20\x7f]")
 
 
 @dataclass
@@ -59,7 +59,7 @@ def base32_sha1(data: bytes) -> str:
 
 
 def escape_url(url: str) -> str:
-    """Header lines are split at spaces, so control characters, spaces and % are percent-encoded."""
+    """Header lines are split at spaces, so control characters and spaces are percent-encoded; what already is stays."""
     return _ESCAPE.sub(lambda m: b"%%%02X" % m[0][0], url.encode("utf-8", "surrogatepass")).decode("utf-8", "replace") or "unknown:"
 
 
@@ -84,8 +84,8 @@ def write_arc(records: Iterable[ArcRecord], name: str, version: int = 2, date: s
     return b"".join(out)
 
 
-def read_arc(data: bytes) -> Iterator[ArcRecord]:
-    """All records but the filedesc. A header line of unexpected shape raises; a body cut short by the end of file is returned as far as it goes."""
+def read_arc(data: bytes, filedesc: bool = False) -> Iterator[ArcRecord]:
+    """All records, the filedesc only if asked for. A header line of unexpected shape raises; a body cut short by the end of file is returned as far as it goes."""
     at, fields = 0, None
     while at < len(data):
         if data[at : at + 1] in (b"\n", b"\r"):
@@ -103,6 +103,9 @@ def read_arc(data: bytes) -> Iterator[ArcRecord]:
             about = data[start : start + declared].decode("utf-8", "replace").split("\n")
             version = int(about[0].split(" ")[0])
             fields = about[1].strip().split(" ") if len(about) > 1 and about[1].strip() else ARC_FIELDS[version]
+            if filedesc:
+                parts = line.split(" ")
+                yield ArcRecord(parts[0], parts[1], parts[2], "text/plain", data[start : start + declared], at, declared)
         else:
             parts = line.rsplit(" ", len(fields) - 1)
             if len(parts) != len(fields) or not parts[-1].isdigit():
@@ -140,15 +143,29 @@ class WarcRecord:
         return b"WARC/1.1\r\n" + head.encode() + b"\r\n" + self.block + b"\r\n\r\n"
 
 
+def record_id(url: str, date: str, digest: str, which: str) -> str:
+    return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, '|'.join((url, date, digest, which)))}>"
+
+
+def about_archive(name: str, date: str, about: bytes = b"") -> WarcRecord:
+    """The warcinfo that an archive starts with; about is what a filedesc says."""
+    said = about.decode("utf-8", "replace").split("\n")
+    lines = ["format: WARC File Format 1.1", "software: converter of ARC archives", *(f"description: {x.strip()}" for x in said if x.strip())]
+    block = "".join(f"{x}\r\n" for x in lines).encode()
+    return WarcRecord({"WARC-Type": "warcinfo", "WARC-Record-ID": record_id(name, date, base32_sha1(block), "warcinfo"), "WARC-Date": warc_date(date), "WARC-Filename": name, "Content-Type": "application/warc-fields", "WARC-Block-Digest": f"sha1:{base32_sha1(block)}"}, block)
+
+
 def convert(r: ArcRecord) -> WarcRecord:
-    """The WARC record that says what an ARC record says."""
+    """The WARC record that says what an ARC record says; of a filedesc, a warcinfo."""
+    if r.url.startswith("filedesc:"):
+        return about_archive(r.url.partition("://")[2], r.date, r.body)
     payload, http, headers = payload_of(r.body)
     scheme = r.url.partition(":")[0].lower()
     kind = "response" if http else "resource"
     digest = base32_sha1(payload)
     out = {
         "WARC-Type": kind,
-        "WARC-Record-ID": f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, '|'.join((r.url, r.date, digest, headers.get(KEY_HEADER.lower(), str(r.offset)))))}>",
+        "WARC-Record-ID": record_id(r.url, r.date, digest, headers.get(KEY_HEADER.lower(), str(r.offset))),
         "WARC-Date": warc_date(r.date),
         "WARC-Target-URI": r.url,
         "WARC-IP-Address": r.ip,
@@ -164,14 +181,21 @@ def convert(r: ArcRecord) -> WarcRecord:
     return WarcRecord(out, r.body)
 
 
-def revisit(record: WarcRecord, refers_to_key: int) -> WarcRecord:
-    """The record without its payload, pointing at the one that has it."""
+def revisit(record: WarcRecord) -> WarcRecord:
+    """The record without its payload, of which refers_to says where it is."""
     cut = record.block.find(b"\r\n\r\n") + 4 if record.block.startswith(b"HTTP/") else 0
     block = record.block[:cut]
-    headers = record.headers | {"WARC-Type": "revisit", "WARC-Profile": "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", "WARC-Block-Digest": f"sha1:{base32_sha1(block)}", "X-Refers-To-Key": str(refers_to_key)}
+    headers = record.headers | {"WARC-Type": "revisit", "WARC-Profile": "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", "WARC-Block-Digest": f"sha1:{base32_sha1(block)}"}
     return WarcRecord(headers, block)
 
 
+def refers_to(record: bytes, key: int, url: str, date: str, digest: str) -> bytes:
+    """A revisit's bytes with headers that name the record that has the payload."""
+    lines = {"WARC-Refers-To": record_id(url, date, digest, str(key)), "WARC-Refers-To-Target-URI": url, "WARC-Refers-To-Date": warc_date(date), "X-Refers-To-Key": str(key)}
+    first, rest = record.split(b"\r\n", 1)
+    return first + b"\r\n" + "".join(f"{k}: {v}\r\n" for k, v in lines.items()).encode() + rest
+
+
 def gzip_member(data: bytes, level: int = 3) -> bytes:
     z = zlib.compressobj(level, zlib.DEFLATED, 31)
     return z.compress(data) + z.flush()
@@ -221,25 +245,30 @@ def _to_members(batches: Iterator[pd.DataFrame], version: int, date: str, least:
             for k, arc in zip(keys, read_arc(write_arc(records, "legacy.arc", version, date)), strict=True):
                 w = convert(arc)
                 n = int(w.headers["X-Payload-Length"])
-                rows.append((k, base64.b32decode(w.headers["WARC-Payload-Digest"][5:]), n >= least, gzip_member(w.encode()), revisit(w, 0).encode()))
+                rows.append((k, base64.b32decode(w.headers["WARC-Payload-Digest"][5:]), n >= least, gzip_member(w.encode()), revisit(w).encode()))
             yield pd.DataFrame(rows, columns=["key", "digest", "shared", "response", "revisit"]).astype({"key": "Int64"})
 
 
-def _to_archives(batches: Iterator[pd.DataFrame], most: int) -> Iterator[pd.DataFrame]:
-    """Fills archives of about ``most`` bytes with each row's response, or its revisit where another row has the payload."""
+def _to_archives(batches: Iterator[pd.DataFrame], date: str, most: int) -> Iterator[pd.DataFrame]:
+    """Fills archives of about ``most`` bytes, each with a warcinfo first, with each row's response, or its revisit where another row has the payload."""
     part, n, held, size = TaskContext.get().partitionId(), 0, [], 0
+
+    def archive() -> pd.DataFrame:
+        name = f"part-{part:06d}-{n:06d}.warc.gz"
+        return pd.DataFrame({"name": [name], "content": [b"".join([gzip_member(about_archive(name, date).encode()), *held])]})
+
     for b in batches:
-        for key, first, response, back in zip(b["key"], b["first"], b["response"], b["revisit"], strict=True):
+        for key, digest, first, url, response, back in zip(b["key"], b["digest"], b["first"], b["first_url"], b["response"], b["revisit"], strict=True):
             if pd.isna(first) or not pd.isna(key) and int(first) == int(key):
                 held.append(response)
             else:
-                held.append(gzip_member(back.replace(b"X-Refers-To-Key: 0\r\n", b"X-Refers-To-Key: %d\r\n" % int(first), 1)))
+                held.append(gzip_member(refers_to(back, int(first), escape_url(url if isinstance(url, str) else ""), date, base64.b32encode(digest).decode())))
             size += len(held[-1])
             if size >= most:
-                yield pd.DataFrame({"name": [f"part-{part:06d}-{n:06d}.warc.gz"], "content": [b"".join(held)]})
+                yield archive()
                 n, held, size = n + 1, [], 0
     if held:
-        yield pd.DataFrame({"name": [f"part-{part:06d}-{n:06d}.warc.gz"], "content": [b"".join(held)]})
+        yield archive()
 
 
 def pages_to_warc(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html", version: int = 2, date: str = "19700101000000", least: int = 0, archive_bytes: int = 4 << 20) -> DataFrame:
@@ -251,15 +280,16 @@ def pages_to_warc(pages: DataFrame, key: str = "page_id", url: str = "url", html
     """
     rows = pages.select(F.col(key).cast("long").alias("key"), F.col(url).alias("url"), F.col(html).alias("html"))
     digest = F.unhex(F.sha1(F.coalesce(F.col("html"), F.lit("")).cast("binary")))
-    repeated = rows.select("key", digest.alias("digest")).groupBy("digest").agg(F.min("key").alias("first"), F.count("*").alias("n")).where("n > 1 AND first IS NOT NULL").select("digest", "first")
+    keyed = F.when(F.col("key").isNotNull(), F.struct("key", "url"))
+    repeated = rows.select("key", "url", digest.alias("digest")).groupBy("digest").agg(F.min(keyed).alias("least"), F.count("*").alias("n")).where("n > 1 AND least IS NOT NULL").select("digest", F.col("least.key").alias("first"), F.col("least.url").alias("first_url"))
     repeated = materialise(repeated, "repeated-payloads")
     members = rows.mapInPandas(lambda it: _to_members(it, version, date, least), "key long, digest binary, shared boolean, response binary, revisit binary")
-    members = members.join(repeated, "digest", "left").select("key", F.when(F.col("shared"), F.col("first")).alias("first"), "response", "revisit")
-    return members.mapInPandas(lambda it: _to_archives(it, archive_bytes), "name string, content binary")
+    members = members.join(repeated, "digest", "left").select("key", "digest", F.when(F.col("shared"), F.col("first")).alias("first"), "first_url", "response", "revisit")
+    return members.mapInPandas(lambda it: _to_archives(it, date, archive_bytes), "name string, content binary")
 
 
 def read_records(archives: DataFrame) -> DataFrame:
-    """A row for each record of archives (name, content): source key, type, digests, lengths and block."""
+    """A row for each record of archives (name, content) but warcinfo: source key, type, digests, lengths, and what a revisit refers to."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
@@ -267,14 +297,16 @@ def read_records(archives: DataFrame) -> DataFrame:
                 rows = []
                 for w in read_warc(content):
                     h, kind = w.headers, w.headers["WARC-Type"]
+                    if kind == "warcinfo":
+                        continue
                     payload = payload_of(w.block)[0]
                     if kind != "revisit" and f"sha1:{base32_sha1(payload)}" != h["WARC-Payload-Digest"]:
                         raise ValueError(f"{name}: {h['WARC-Record-ID']} has another payload than its digest says")
-                    rows.append((h.get(KEY_HEADER) or None, int(h["X-Payload-Length"]), h["WARC-Payload-Digest"][5:], kind, h.get("X-Refers-To-Key"), h["WARC-Record-ID"], h["WARC-Date"], h["WARC-Target-URI"]))
-                out = pd.DataFrame(rows, columns=["key", "payload_bytes", "payload_digest", "record_type", "refers_to", "record_id", "warc_date", "target_uri"])
+                    rows.append((h.get(KEY_HEADER) or None, int(h["X-Payload-Length"]), h["WARC-Payload-Digest"][5:], kind, h.get("X-Refers-To-Key"), h["WARC-Record-ID"], h["WARC-Date"], h["WARC-Target-URI"], h.get("WARC-Refers-To")))
+                out = pd.DataFrame(rows, columns=["key", "payload_bytes", "payload_digest", "record_type", "refers_to", "record_id", "warc_date", "target_uri", "refers_to_id"])
                 yield out.assign(key=pd.to_numeric(out["key"]).astype("Int64"), refers_to=pd.to_numeric(out["refers_to"]).astype("Int64"))
 
-    return archives.mapInPandas(run, "key long, payload_bytes long, payload_digest string, record_type string, refers_to long, record_id string, warc_date string, target_uri string")
+    return archives.mapInPandas(run, "key long, payload_bytes long, payload_digest string, record_type string, refers_to long, record_id string, warc_date string, target_uri string, refers_to_id string")
 
 
 def read_arc_files(spark, path: str) -> DataFrame:
@@ -285,7 +317,7 @@ def read_arc_files(spark, path: str) -> DataFrame:
         for b in batches:
             for p, data in zip(b["path"], b["content"], strict=True):
                 data = zlib.decompress(data, 47) if data[:2] == b"\x1f\x8b" else data
-                yield pd.DataFrame({"name": [re.sub(r"\.arc(\.gz)?$", "", p.rsplit("/", 1)[-1]) + ".warc.gz"], "content": [b"".join(gzip_member(convert(r).encode()) for r in read_arc(data))]})
+                yield pd.DataFrame({"name": [re.sub(r"\.arc(\.gz)?$", "", p.rsplit("/", 1)[-1]) + ".warc.gz"], "content": [b"".join(gzip_member(convert(r).encode()) for r in read_arc(data, filedesc=True))]})
 
     return files.mapInPandas(run, "name string, content binary")
 
