@@ -34,6 +34,8 @@ SHINGLE_WORDS, P, Q = 5, 75, 100
 #: others those of DELETIONS segments; rounds of stars before the rest is paired; cells of a profile, and how many make a coarse one; rows of signatures that
 #: are paired in one place; hashes or pairs that are held at once; empty subsets that one pass looks for.
 BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS, CELLS, COARSE, SHARE_ROWS, AT_ONCE, WANTED = 200_000, 400, 256, 8, 1, 1024, 8, 6_000, 1_000_000, 100_000
+#: Rows of up to three numbers that are broadcast; more are joined.
+MOST_SENT = 2_000_000
 INDEX, INDEX_CUT, PROBE, PROBE_WIDE, PROBE_CUT = 1, 2, 4, 8, 16
 NO_KEY = -(1 << 63)
 U = np.uint64
@@ -469,10 +471,13 @@ def across(groups: DataFrame, profiles: DataFrame) -> DataFrame:
     both their parts.
     """
     several = groups.groupBy("sig").agg(F.min("label").alias("family"), F.max("label").alias("other"), F.count("*").alias("n")).where("family <> other").select("sig", "family", "n")
-    g = materialise(groups.join(several, "sig").withColumn("parts", F.when(F.col("n") > SHARE_ROWS, F.ceil(2 * F.col("n") / SHARE_ROWS)).otherwise(1).cast("int")), "across")
-    families = g.groupBy("family").agg(F.ceil(F.count("*") / SHARE_ROWS).alias("shares"))
-    shares = (g.agg(F.sum("parts")).first()[0] or 0) // SHARE_ROWS + 1
-    g = g.join(families, "family").withColumn("own", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
+    several = materialise(several.withColumn("parts", F.when(F.col("n") > SHARE_ROWS, F.ceil(2 * F.col("n") / SHARE_ROWS)).otherwise(1).cast("int")), "several")
+    total = several.agg(F.sum(F.col("n") * F.col("parts"))).first()[0] or 0
+    families = materialise(several.groupBy("family").agg(F.ceil(F.sum("n") / SHARE_ROWS).alias("shares")).where("shares > 1"), "large-families")
+    few = families.count() <= MOST_SENT
+    several = several.join(F.broadcast(families) if few else families, "family", "left")
+    shares = total // SHARE_ROWS + 1
+    g = groups.join(several, "sig").withColumn("own", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
     g = g.select("*", F.explode(F.when(F.col("parts") > 1, F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array(F.lit(0)))).alias("with"))
     lower, upper = F.least("own", "with"), F.greatest("own", "with")
     large = F.col("parts") > 1
@@ -545,7 +550,7 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     first = members.where("size > 0").groupBy("id").agg(F.min(F.struct("key", "mark")).alias("first"))
     asked = materialise(groups.select("id").distinct().join(first, "id").select("id", "first.key", "first.mark"), "asked")
     n = asked.count()
-    texts = materialise(rows.join(F.broadcast(asked) if n <= 2_000_000 else asked, ["key", "mark"]).select("id", "text"), "texts")
+    texts = materialise(rows.join(F.broadcast(asked) if n <= MOST_SENT else asked, ["key", "mark"]).select("id", "text"), "texts")
     if texts.select("id").count() > n:  # rows that repeat
         texts = texts.groupBy("id").agg(F.first("text").alias("text"))
     profiles = materialise(texts.mapInPandas(_profile, "id long, size long, cells binary"), "profiles")
