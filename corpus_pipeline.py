@@ -17,16 +17,18 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 MOST_BROADCAST = 2_000_000
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
-    """documents' columns, and a key of their own for rows that differ in doc_id or text: doc_id, or beyond all of them where its other texts have that."""
-    mark = F.xxhash64("text")
+def _keyed(docs: DataFrame, *by: str) -> tuple[DataFrame, bool]:
+    """documents' columns, and a key of their own for rows that differ in doc_id or the columns ``by``: doc_id, or beyond all of them where its other rows have that. Also whether a key repeats."""
+    mark = F.xxhash64(*by)
     rows = docs.select(*COLUMNS, F.coalesce(F.col("doc_id").cast("long"), mark % (1 << 61) - (1 << 61)).alias("_key"))
-    several = materialise(rows.groupBy("_key").agg(F.min(mark).alias("_first"), F.max(mark).alias("_last")).where("_first <> _last").select("_key", "_first"), "several-texts")
+    several = rows.groupBy("_key").agg(F.min(mark).alias("_first"), F.max(mark).alias("_last"), F.count("*").alias("n")).where("n > 1")
+    several = materialise(several.select("_key", "_first", "_last"), "repeated-keys")
     n = several.count()
     if not n:
-        return rows
-    other = F.lit(1 << 62) + F.pmod(F.xxhash64("_key", "text"), F.lit(1 << 61))
-    return rows.join(F.broadcast(several) if n <= MOST_BROADCAST else several, "_key", "left").select(*COLUMNS, F.when(mark != F.col("_first"), other).otherwise(F.col("_key")).alias("_key"))
+        return rows, False
+    several = several.where("_first <> _last").drop("_last")
+    other = F.lit(1 << 62) + F.pmod(F.xxhash64("_key", *by), F.lit(1 << 61))
+    return rows.join(F.broadcast(several) if n <= MOST_BROADCAST else several, "_key", "left").select(*COLUMNS, F.when(mark != F.col("_first"), other).otherwise(F.col("_key")).alias("_key")), True
 
 
 def _without(docs: DataFrame, keys: DataFrame, column: str) -> DataFrame:
@@ -56,7 +58,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of linked documents keeps the one with the smallest key; of rows that are equal in key and text, one."""
     small_batches(spark)
-    rows = _keyed(docs)
+    rows, _ = _keyed(docs, "text")
     linked = materialise(partition_join.link_documents(rows, "_key", "text"), "linked")
     first = linked.where("_key = component_id").groupBy("_key").agg(F.count("*").alias("n"))
     rest = linked.where("_key <> component_id").select("_key")
@@ -68,9 +70,10 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document's text becomes the words that the mixture takes of it: first those of a first pass, then those taken twice. Others go."""
-    rows = _keyed(docs)
+    """Each document's text becomes the words that the mixture takes of it: first those of a first pass, then those taken twice. Others go. Rows that are equal in all columns become one row, with the words taken of any of them."""
+    rows, repeats = _keyed(docs, *COLUMNS[1:])
     m = mixing.mix(rows, key="_key")
+    rows = rows.dropDuplicates(["_key"]) if repeats else rows
     pieces = mixing.taken_pieces(m).where("uses > 0").groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("first", "words", "uses"))).alias("pieces"))
     words = F.regexp_extract_all(F.col("text"), F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), F.lit(0))
 
