@@ -80,9 +80,9 @@ def test_all_versions_agree(spark, make):
     edges = list({(int(a), int(b)) for a, b in rng.integers(0, 25, (60, 2))} | {(3, 4)})
     g = graph(spark, edges, range(25))
     program = make()
-    specs = [*compatible_versions(program.traits), VersionSpec("scan", "queue")]
+    specs = [*compatible_versions(program.traits), VersionSpec("scan", "queue"), VersionSpec("scan", "switch")]
     answers = [values(run(g, program, s)) for s in specs]
-    assert len(specs) == (7 if program.traits.always_halts else 4)
+    assert len(specs) == (8 if program.traits.always_halts else 5)
     for a in answers[1:]:
         assert a == (pytest.approx(answers[0], abs=1e-12) if program.name == "pagerank" else answers[0])
     if program.name == "hops":
@@ -168,7 +168,7 @@ def test_plans(spark):
     plan = {}
     for combiner in ("push_spin", "push_block"):
         d = Deliveries(address(g, "offset"), P.hops(2), combiner, 4)
-        plan[combiner] = d.merge(d.expand(senders, 1))._jdf.queryExecution().executedPlan().toString()
+        plan[combiner] = d.merge(d.expand(d.out_edges, senders, 1), combiner)._jdf.queryExecution().executedPlan().toString()
     assert plan["push_spin"].count("HashAggregate") == 2 and plan["push_spin"].index("Exchange hashpartitioning") > plan["push_spin"].index("HashAggregate")
     assert "REPARTITION_BY_NUM" in plan["push_block"] and plan["push_block"].count("Exchange hashpartitioning") == 1
     assert address(g, "offset").id_map is None
@@ -186,3 +186,91 @@ def test_run_is_the_same_in_both_selections_step_by_step(spark):
     a, b = (run(g, P.min_label(), VersionSpec(s, "push_spin")) for s in ("scan", "bypass"))
     assert [s.ran for s in a.steps] == [s.ran for s in b.steps]
     assert a.step_frame().select(F.sum("messages")).first()[0] == b.total("messages")
+
+
+@pytest.mark.parametrize("few, held, share, most, cut", [(0, 0, 0.0, 8, 2), (0, 0, 9.0, 8, 12), (3, 2, 9.0, 2, 12), (2, 100, 9.0, 8, 1), (5, 100, 0.5, 8, 3)])
+def test_worklists_of_any_size(spark, monkeypatch, few, held, share, most, cut):
+    """Rows that the driver holds, tables of changes, whole rewrites, and changes from one to another."""
+    from vertex_engine.plans import runner
+
+    for k, v in (("FEW", few), ("MOST_HELD", held), ("CHANGED_SHARE", share), ("MOST_CHANGES", most), ("CUT", cut)):
+        monkeypatch.setattr(runner, k, v)
+    rng = np.random.default_rng(5)
+    edges = [(int(a), int(b)) for a, b in rng.integers(0, 40, (30, 2))] + PATH
+    g = graph(spark, [(a, b) for a, b in edges] + [(b, a) for a, b in edges], range(41))
+    scan = run(g, P.min_label(), VersionSpec("scan", "push_spin"))
+    for combiner in ("push_spin", "pull", "switch", "queue"):
+        r = run(g, P.min_label(), VersionSpec("bypass", combiner))
+        assert values(r) == values(scan) and [s.ran for s in r.steps] == [s.ran for s in scan.steps]
+    r = run(g, P.hops(2), VersionSpec("bypass", "push_spin", "lookup"))
+    assert values(r) == bfs([*edges, *((b, a) for a, b in edges)], range(41), 2)
+
+
+def test_switch_follows_the_messages(spark):
+    star = [(0, k) for k in range(1, 30)] + [(k, 0) for k in range(1, 30)]
+    r = run(graph(spark, [*star, (30, 0)], range(31)), P.hops(30), VersionSpec("bypass", "switch"), partitions=1)
+    assert {s.combiner for s in r.steps[:3]} == {"push_spin", "pull"} and values(r)[5] == 2
+
+
+def test_hubs_are_split(spark):
+    """A recipient of most edges: every part of the lists has its share, and sums are right."""
+    from vertex_engine.functions.metrics import balance
+    from vertex_engine.operators.addressing import address
+    from vertex_engine.operators.combine import Deliveries
+
+    edges = [(k, 0) for k in range(1, 400)] + [(0, k) for k in range(1, 400)]
+    g = graph(spark, edges)
+    d = Deliveries(address(g, "offset"), P.in_degree(), "pull", 4)
+    d.prepare(True, True)
+    assert balance(d.out_edges) < 1.5 and balance(d.hub_edges) < 1.5 and balance(d.in_edges) < 1.5 and d.hub_edges.count() == 399
+    d.release()
+    for spec in compatible_versions(P.in_degree().traits):
+        assert values(run(g, P.in_degree(), spec, partitions=4)) == {0: 399} | dict.fromkeys(range(1, 400), 1)
+
+
+def test_pull_takes_no_exchange(spark):
+    """With lists and state dealt alike, a step merges and joins where the rows are."""
+    from vertex_engine.plans.runner import _parts_stay, _Run
+
+    g = graph(spark, PATH)
+    with _parts_stay(spark):
+        job = _Run(g, P.pagerank(3), VersionSpec("scan", "pull"), 3)
+        state, c = job.keep(job.compute(job.start().withColumn("inbox", job.no_message()), 0), 0)
+        rows = job.with_inbox(state.select(*job.columns, "active"), job.inbox(state, c), c["messages"])
+        plan = rows._jdf.queryExecution().executedPlan().toString().split("InMemoryRelation")[0]
+        job.deliveries.release()
+    assert "ShuffledHashJoin" in plan and "Exchange hashpartitioning" not in plan
+
+
+def test_rank_to_a_tolerance(spark):
+    rng = np.random.default_rng(8)
+    edges = list({(int(a), int(b)) for a, b in rng.integers(0, 20, (90, 2))} | {(k, (k + 1) % 20) for k in range(20)})
+    r = run(graph(spark, edges, range(20)), P.pagerank_until(1e-5))
+    rounds = next(k for k in range(1, 99) if max(abs(a - b) for a, b in zip(power(edges, range(20), k).values(), power(edges, range(20), k - 1).values(), strict=True)) < 1e-5)
+    assert len(r.steps) == rounds + 1
+    assert {x.id: x["rank"] for x in r.state.collect()} == pytest.approx(power(edges, range(20), rounds))
+
+
+def test_combiner_laws(spark):
+    """Order and grouping of messages change no bit where a program promises that."""
+    rng = np.random.default_rng(9)
+    for program in (P.hops(), P.min_label(), P.max_value(), P.in_degree(), P.pagerank(3, decimal=True)):
+        assert program.traits.combine_is_exact
+        fold = {"min": min, "max": max, "sum": lambda a, b: a + b}[program.combine]
+        for a, b, c in rng.integers(-99, 99, (50, 3)).tolist():
+            assert fold(a, b) == fold(b, a) and fold(fold(a, b), c) == fold(a, fold(b, c))
+
+
+def test_version_from_settings(spark):
+    from vertex_engine.plans.planner import from_conf
+
+    assert from_conf(spark, P.hops()) == auto(P.hops())
+    spark.conf.set("vertexengine.combiner", "pull")
+    try:
+        assert from_conf(spark, P.hops()) == VersionSpec("bypass", "pull")
+        spark.conf.set("vertexengine.selection", "bypass")
+        with pytest.raises(IncompatibleVersion):
+            from_conf(spark, P.pagerank())
+    finally:
+        for k in ("combiner", "selection"):
+            spark.conf.unset(f"vertexengine.{k}")

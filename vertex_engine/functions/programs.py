@@ -57,6 +57,18 @@ def pagerank(rounds: int = 30, damping: float = 0.85, decimal: bool = False) ->
     return VertexProgram("pagerank", {"rank": kind}, kind, compute, "sum", Traits(broadcast_only=True, always_halts=False, uses_out_degree=True, combine_is_exact=decimal))
 
 
+def pagerank_until(tolerance: float = 1e-6, damping: float = 0.85, most: int = 1000) -> VertexProgram:
+    """Rank until no vertex's rank changes by ``tolerance`` or more in a round, of ``most`` rounds at the utmost."""
+
+    def compute(v: Ctx) -> Step:
+        rank = F.lit(1.0 / max(1, v.n_vertices)) if v.is_first else F.lit((1 - damping) / max(1, v.n_vertices)) + F.lit(damping) * F.coalesce(v.inbox, F.lit(0.0))
+        change = F.lit(None).cast("double") if v.is_first else F.abs(rank - v.state["rank"])
+        return Step({"rank": rank, "change": change}, F.lit(v.superstep < most) & (v.out_degree > 0), F.try_divide(rank, v.out_degree), F.lit(v.superstep >= most))
+
+    small = lambda x: x is not None and x < tolerance
+    return VertexProgram("pagerank_until", {"rank": "double", "change": "double"}, "double", compute, "sum", Traits(broadcast_only=True, always_halts=False, uses_out_degree=True, combine_is_exact=False), watch=lambda: F.max("change"), until=small)
+
+
 def max_value(column: str = "id") -> VertexProgram:
     """The largest id that reaches a vertex."""
 

@@ -30,11 +30,11 @@ class VersionSpec:
 
 
 def validate(spec: VersionSpec, traits: Traits, meta: GraphMeta | None = None) -> None:
-    if spec.selection not in SELECTIONS or spec.combiner not in (*COMBINERS, "queue") or spec.addressing not in ADDRESSINGS:
+    if spec.selection not in SELECTIONS or spec.combiner not in (*COMBINERS, "queue", "switch") or spec.addressing not in ADDRESSINGS:
         raise IncompatibleVersion(f"no such version: {spec}, {spec.addressing}")
     if spec.selection == "bypass" and not traits.always_halts:
         raise IncompatibleVersion("the worklist has recipients only: every vertex must halt at the end of each step")
-    if spec.combiner == "pull" and not traits.broadcast_only:
+    if spec.combiner in ("pull", "switch") and not traits.broadcast_only:
         raise IncompatibleVersion("pulling reads one value of each in-neighbour: messages to single vertices can't be pulled")
     if spec.addressing == "direct" and meta is not None and meta.n and meta.base != 0:
         raise IncompatibleVersion(f"ids start at {meta.base}: they are no places without an offset")
@@ -55,8 +55,8 @@ def compatible_versions(traits: Traits) -> list[VersionSpec]:
 
 def required_adjacency(spec: VersionSpec, traits: Traits) -> dict[str, bool]:
     """Neighbour lists and degrees that a version stores; other fields of a vertex are left out."""
-    pull = spec.combiner == "pull"
-    return {"out": not pull or spec.selection == "bypass", "in": pull, "out_degree": traits.uses_out_degree or pull, "in_degree": traits.uses_in_degree or pull and spec.selection == "bypass"}
+    pull, both = spec.combiner in ("pull", "switch"), spec.combiner == "switch"
+    return {"out": not pull or both or spec.selection == "bypass", "in": pull, "out_degree": traits.uses_out_degree or pull, "in_degree": traits.uses_in_degree or pull and spec.selection == "bypass"}
 
 
 def auto(program: VertexProgram) -> VersionSpec:

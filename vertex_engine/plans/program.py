@@ -65,3 +65,6 @@ class VertexProgram:
     traits: Traits = field(default_factory=Traits)
     #: Messages get this of the edge's weight added on delivery, where the graph has weights.
     add_weight: bool = False
+    #: An aggregate over the vertices of a step, and whether its value ends the run after that step.
+    watch: Callable[[], Column] | None = None
+    until: Callable[[float], bool] | None = None

@@ -12,6 +12,8 @@ def shared_folder(spark: SparkSession) -> str:
     """spark.checkpoint.dir, or a folder of our own where that is unset (tests on one machine)."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         folder = f"file://{tempfile.mkdtemp(prefix='vertex-engine-')}"
         spark.sparkContext.setCheckpointDir(folder)
     return folder.rstrip("/")
@@ -23,3 +25,11 @@ def stored(df: DataFrame, name: str, partition_by: list[str] | None = None) -> D
     writer = df.write.partitionBy(*partition_by) if partition_by else df.write
     writer.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path).select(*df.columns)
+
+
+def drop(df: DataFrame) -> None:
+    """Deletes what stored() wrote for df. Only for frames that no later plan reads."""
+    jvm, conf = df.sparkSession._jvm, df.sparkSession._jsc.hadoopConfiguration()
+    for f in df.inputFiles()[:1]:
+        path = jvm.org.apache.hadoop.fs.Path(f).getParent()
+        path.getFileSystem(conf).delete(path, True)
