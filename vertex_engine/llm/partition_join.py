@@ -33,7 +33,7 @@ SHINGLE_WORDS, P, Q = 5, 75, 100
 #: Rows of signatures a bucket should hold, signatures a document has, roughly; sets up to SMALL index every deletion,
 #: others those of DELETIONS segments; rounds of stars before the rest is paired; cells of a profile, and how many make a coarse one; rows of signatures that
 #: are paired in one place; hashes or pairs that are held at once; empty subsets that one pass looks for.
-BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS, CELLS, COARSE, SHARE_ROWS, AT_ONCE, WANTED = 200_000, 400, 256, 8, 1, 1024, 8, 6_000, 1_000_000, 100_000
+BUCKET_ROWS, ROWS_PER_DOC, SMALL, DELETIONS, STAR_ROUNDS, CELLS, COARSE, SHARE_ROWS, AT_ONCE, WANTED = 200_000, 400, 256, 8, 1, 1024, 8, 6_000, 500_000, 100_000
 #: Rows of up to three numbers that are broadcast; more are joined.
 MOST_SENT = 2_000_000
 INDEX, INDEX_CUT, PROBE, PROBE_WIDE, PROBE_CUT = 1, 2, 4, 8, 16
@@ -330,7 +330,7 @@ def _emit(batches: Iterator[pd.DataFrame], buckets: int, counts: Counts, wanted:
                 owner.append((name, len(x)))
             needed += need
             total += len(x) + 1
-            if total >= AT_ONCE // 5 or len(members) >= 20_000:
+            if total >= AT_ONCE // 2 or len(members) >= 20_000:
                 yield flush()
                 total = 0
     yield flush()
@@ -416,6 +416,7 @@ def _cells(found) -> np.ndarray:
 def _possible(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for b in batches:
         yield b.loc[near(b["size_a"].to_numpy(), b["size_b"].to_numpy(), _cells(b["cells_a"]), _cells(b["cells_b"])), ["a", "b", "n"]]
+    tidy()
 
 
 def possible(pairs: DataFrame, profiles: DataFrame) -> DataFrame:
@@ -448,8 +449,8 @@ def _pair_share(rows: pd.DataFrame, profiles: pd.DataFrame) -> pd.DataFrame:
         meet &= (label[x] != label[y]) & ((side[x] < 0) | (side[x] != side[y]))
         x, y = at[x[meet]], at[y[meet]]
         pairs = np.unique(np.minimum(x, y) * len(names) + np.maximum(x, y))
-        for k in range(0, len(pairs), 16_000):
-            part = pairs[k : k + 16_000]
+        for k in range(0, len(pairs), 4_000):
+            part = pairs[k : k + 4_000]
             for view in (coarse, cells):
                 a, b = np.divmod(part, len(names))
                 part = part[near(size[a], size[b], view[a], view[b])]
