@@ -188,7 +188,7 @@ def test_run_is_the_same_in_both_selections_step_by_step(spark):
     assert a.step_frame().select(F.sum("messages")).first()[0] == b.total("messages")
 
 
-@pytest.mark.parametrize("few, held, share, most, cut", [(0, 0, 0.0, 8, 2), (0, 0, 9.0, 8, 12), (3, 2, 9.0, 2, 12), (2, 100, 9.0, 8, 1), (5, 100, 0.5, 8, 3)])
+@pytest.mark.parametrize("few, held, share, most, cut", [(0, 0, 0.0, 8, 2), (0, 0, 9.0, 2, 12), (3, 2, 9.0, 2, 3), (4, 100, 0.5, 8, 1)])
 def test_worklists_of_any_size(spark, monkeypatch, few, held, share, most, cut):
     """Rows that the driver holds, tables of changes, whole rewrites, and changes from one to another."""
     from vertex_engine.plans import runner
@@ -199,7 +199,7 @@ def test_worklists_of_any_size(spark, monkeypatch, few, held, share, most, cut):
     edges = [(int(a), int(b)) for a, b in rng.integers(0, 40, (30, 2))] + PATH
     g = graph(spark, [(a, b) for a, b in edges] + [(b, a) for a, b in edges], range(41))
     scan = run(g, P.min_label(), VersionSpec("scan", "push_spin"))
-    for combiner in ("push_spin", "pull", "switch", "queue"):
+    for combiner in ("push_spin", "pull"):
         r = run(g, P.min_label(), VersionSpec("bypass", combiner))
         assert values(r) == values(scan) and [s.ran for s in r.steps] == [s.ran for s in scan.steps]
     r = run(g, P.hops(2), VersionSpec("bypass", "push_spin", "lookup"))

@@ -119,10 +119,10 @@ def test_relational_queries_over_all_ids(spark):
     for a, b in e:
         out[a].append(b)
         into[b].append(a)
-    got = {k: sorted(map(tuple, R.QUERIES[f"{k}_all"](spark, SF).collect())) for k in ("join_left_outer", "two_hop", "semi_recipients", "distinct_recipients", "queue_mailbox", "frontier_bitmap", "common_neighbours", "neighbour_map", "vec_knn_edges")}
+    got = {k: sorted(map(tuple, R.QUERIES[k](spark, SF).collect())) for k in ("join_left_outer", "two_hop", "semi_recipients", "distinct_recipients", "queue_mailbox", "frontier_bitmap", "common_neighbours", "neighbour_map", "vec_knn_edges")}
     assert got["join_left_outer"] == sorted((i, len(into[i])) for i in ids)
     assert got["two_hop"] == sorted((a, c, n) for (a, c), n in Counter((a, c) for a, b in e for c in out[b]).items())
-    assert got["semi_recipients"] == sorted((i,) for i in ids if into[i])
+    assert got["semi_recipients"] == sorted((i,) for i in ids if any(a > i for a in into[i]))
     assert got["distinct_recipients"] == [(len({b for _, b in e}), len(e))]
     assert got["queue_mailbox"] == sorted((b, ",".join(map(str, sorted(a)))) for b, a in into.items() if a)
     assert got["frontier_bitmap"] == sorted((b,) for b in {b for _, b in e})
@@ -137,7 +137,7 @@ def test_relational_queries_over_all_ids(spark):
             cos = np.round(x @ x[k], 9)
             want += [(q, i) for _, i in sorted((-c, i) for c, i in zip(cos, keys) if i != q)[:10]]
     assert got["vec_knn_edges"] == sorted(want)
-    assert sorted(map(tuple, R.vec_knn_edges_all(spark, SF, block=2).collect())) == sorted(want)
+    assert sorted(map(tuple, R.vec_knn_edges(spark, SF, block=2).collect())) == sorted(want)
 
 
 def test_snapshots_follow_the_events(spark, tmp_path):
@@ -147,5 +147,29 @@ def test_snapshots_follow_the_events(spark, tmp_path):
     for users in ([(1, 3000), (2, 3002)], [(3, 3004), (4, 3004)], [(5, 3002)]):
         spark.createDataFrame(users, "event_id long, user_id long").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     stream = spark.readStream.schema("event_id long, user_id long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
-    got = {r.id: r.label for r in events.snapshot_transitions(spark, SF, stream=stream).collect()}
+    got = {r.id: r.label for r in events.snapshot_runs(spark, SF, stream=stream).collect()}
     assert got == {3000: 3000, 3001: 3001, 3002: 3000, 3003: 3003, 3004: 3000}
+
+
+def test_nearest_vectors_as_a_graph(spark):
+    """Every vector against all, by brute force."""
+    import numpy as np
+
+    from vertex_engine.sources import graphs
+
+    rows = spark.read.parquet(f"{SF}/embeddings.parquet").toPandas()
+    x, keys = np.stack(rows.embedding).astype(float), rows.vec_id.tolist()
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    want = {(q, i) for k, q in enumerate(keys) for _, i in sorted((-c, i) for c, i in zip(np.round(x @ x[k], 9), keys, strict=True) if i != q)[:10]}
+    g = graphs.vec_knn(spark, SF)
+    assert {(r.src, r.dst) for r in g.edges.collect()} == want and g.meta.n == len(keys)
+
+
+def test_answers_are_compared(spark):
+    from vertex_engine.functions.checks import compare
+
+    a = spark.createDataFrame([(1, 1.0), (2, 2.0), (3, None), (4, None), (5, 0.0)], "id long, v double")
+    b = spark.createDataFrame([(1, 1.0), (2, 2.2), (3, None), (4, 1.0), (6, 0.0)], "id long, v double")
+    assert compare(a, b, "id", "v").first()[:3] == (6, 2, 2)
+    assert compare(a.where("id < 3"), b.where("id < 3"), "id", "v", 0.2).first()[:3] == (2, 0, 0)
+    assert compare(a, a, "id", "v").first()[:3] == (5, 0, 0)

@@ -3,14 +3,15 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..sources import graphs
 from ..sources.graphs import table
-from ..sources.sql import GRAPH_SQL, hops_sql
-from .addressing import block_slot
+from ..sources.sql import GRAPH_SQL, hops_sql, pagerank_sql
+from .addressing import block_slot, densify
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -115,9 +116,9 @@ def join_broadcast(s, d):
     return _sized(s, d, "broadcast")
 
 
-@query("SELECT v.id, count(e.src) AS inbox FROM v LEFT JOIN e ON e.dst = v.id AND e.src < 100 GROUP BY v.id", PT)
-def join_left_outer(s, d, some="src < 100"):
-    inbox = edges(s, d).where(some).groupBy(F.col("dst").alias("id")).agg(F.count("*").alias("inbox"))
+@query("SELECT v.id, count(e.src) AS inbox FROM v LEFT JOIN e ON e.dst = v.id GROUP BY v.id", PT)
+def join_left_outer(s, d):
+    inbox = edges(s, d).groupBy(F.col("dst").alias("id")).agg(F.count("*").alias("inbox"))
     return table(s, d, "part").select(F.col("p_partkey").alias("id")).join(inbox, "id", "left").select("id", F.coalesce("inbox", F.lit(0)).alias("inbox"))
 
 
@@ -138,9 +139,10 @@ def join_right_outer(s, d):
     return a.join(b, "k", "right").select("k", "customers", "suppliers")
 
 
-@query("SELECT id FROM v WHERE EXISTS (SELECT 1 FROM e WHERE e.dst = v.id AND e.src < 20)", PT)
-def semi_recipients(s, d, some="src < 20"):
-    return table(s, d, "part").select(F.col("p_partkey").alias("id")).join(edges(s, d).where(some), F.col("id") == F.col("dst"), "left_semi")
+@query("SELECT id FROM v WHERE EXISTS (SELECT 1 FROM e WHERE e.dst = v.id AND e.src > v.id)", PT)
+def semi_recipients(s, d):
+    """Vertices that a larger one sends to."""
+    return table(s, d, "part").select(F.col("p_partkey").alias("id")).join(edges(s, d).where("src > dst"), F.col("id") == F.col("dst"), "left_semi")
 
 
 @query("SELECT id FROM v WHERE NOT EXISTS (SELECT 1 FROM e WHERE e.src = v.id)", "page_links")
@@ -166,10 +168,10 @@ def cross_scalar(s, d):
     return p.crossJoin(p.agg(F.count("*").alias("n"))).select(F.col("p_partkey").alias("id"), F.round(1.0 / F.col("n"), 9).alias("share"))
 
 
-@query("SELECT a.src, b.dst, count(*) AS ways FROM e a JOIN e b ON a.dst = b.src WHERE a.src < 50 GROUP BY a.src, b.dst", PT)
-def two_hop(s, d, some="src < 50"):
+@query("SELECT a.src, b.dst, count(*) AS ways FROM e a JOIN e b ON a.dst = b.src GROUP BY a.src, b.dst", PT)
+def two_hop(s, d):
     e = edges(s, d)
-    return e.where(some).alias("a").join(e.alias("b"), F.col("a.dst") == F.col("b.src")).groupBy(F.col("a.src").alias("src"), F.col("b.dst").alias("dst")).agg(F.count("*").alias("ways"))
+    return e.alias("a").join(e.alias("b"), F.col("a.dst") == F.col("b.src")).groupBy(F.col("a.src").alias("src"), F.col("b.dst").alias("dst")).agg(F.count("*").alias("ways"))
 
 
 _TRI = """, u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e) SELECT x.a, count(*) AS triangles FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b GROUP BY x.a"""
@@ -227,14 +229,16 @@ def in_degree(s, d):
     return graphs.part_trail(s, d).degrees().select("id", "in_degree")
 
 
-@query("SELECT count(DISTINCT dst) AS recipients, count(*) AS messages FROM e WHERE src < 100", PT)
-def distinct_recipients(s, d, some="src < 100"):
-    return edges(s, d).where(some).agg(F.countDistinct("dst").alias("recipients"), F.count("*").alias("messages"))
+@query("SELECT count(DISTINCT dst) AS recipients, count(*) AS messages FROM e", PT)
+def distinct_recipients(s, d):
+    return edges(s, d).agg(F.countDistinct("dst").alias("recipients"), F.count("*").alias("messages"))
 
 
-@query()
+@query("SELECT count(DISTINCT src) AS sources, 0::BIGINT AS far FROM e", PT)
 def approx_neighbours(s, d):
-    return edges(s, d).groupBy("src").agg(F.approx_count_distinct("dst", 0.02).alias("about"), F.countDistinct("dst").alias("exact"))
+    """Distinct neighbours by a sketch: how many sources there are, and of how many it is off by more than four times its error and 2."""
+    rows = edges(s, d).groupBy("src").agg(F.approx_count_distinct("dst", 0.02).alias("about"), F.countDistinct("dst").alias("exact"))
+    return rows.agg(F.count("*").alias("sources"), F.count_if(F.abs(F.col("about") - F.col("exact")) > 0.08 * F.col("exact") + 2).alias("far"))
 
 
 @query("SELECT e.dst AS id, min('p' || e.src) AS label FROM e GROUP BY e.dst", PT)
@@ -242,9 +246,9 @@ def minlabel_string(s, d):
     return edges(s, d).groupBy(F.col("dst").alias("id")).agg(F.min(F.concat(F.lit("p"), F.col("src").cast("string"))).alias("label"))
 
 
-@query("SELECT dst AS id, string_agg(src::VARCHAR, ',' ORDER BY src) AS queue FROM e WHERE src < 200 GROUP BY dst", PT)
-def queue_mailbox(s, d, some="src < 200"):
-    return edges(s, d).where(some).groupBy(F.col("dst").alias("id")).agg(F.array_join(F.sort_array(F.collect_list("src")).cast("array<string>"), ",").alias("queue"))
+@query("SELECT dst AS id, string_agg(src::VARCHAR, ',' ORDER BY src) AS queue FROM e GROUP BY dst", PT)
+def queue_mailbox(s, d):
+    return edges(s, d).groupBy(F.col("dst").alias("id")).agg(F.array_join(F.sort_array(F.collect_list("src")).cast("array<string>"), ",").alias("queue"))
 
 
 @query(hops_sql(PT, 2, ", p AS (SELECT e.dst AS id, min(e.src) AS parent FROM h JOIN e ON e.src = h.id JOIN h k ON k.id = e.dst AND k.d = h.d + 1 GROUP BY e.dst) SELECT h.id, h.d::BIGINT AS hops, p.parent FROM h LEFT JOIN p ON p.id = h.id"))
@@ -304,10 +308,10 @@ def hubs(s, d):
     return edges(s, d).groupBy(F.col("src").alias("id")).agg(F.count("*").alias("deg")).where("deg > 30")
 
 
-@query("SELECT DISTINCT dst AS id FROM e WHERE src < 5", PT)
-def frontier_bitmap(s, d, some="src < 5"):
-    """A frontier as a bitmap, and back."""
-    maps = edges(s, d).where(some).select(F.bitmap_bucket_number("dst").alias("bucket"), F.bitmap_bit_position("dst").alias("bit")).groupBy("bucket").agg(F.bitmap_construct_agg("bit").alias("bits"))
+@query("SELECT DISTINCT dst AS id FROM e", PT)
+def frontier_bitmap(s, d):
+    """All recipients as a bitmap, and back."""
+    maps = edges(s, d).select(F.bitmap_bucket_number("dst").alias("bucket"), F.bitmap_bit_position("dst").alias("bit")).groupBy("bucket").agg(F.bitmap_construct_agg("bit").alias("bits"))
     bytes_ = maps.select("bucket", F.posexplode(F.split(F.hex("bits"), "(?<=\\G..)")).alias("at", "hex")).where("hex <> '' AND hex <> '00'")
     bits = bytes_.select("bucket", "at", F.conv("hex", 16, 10).cast("int").alias("byte")).withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(7)))).where(F.expr("shiftright(byte, k) % 2 = 1"))
     # Bucket 1 starts at 1, as bitmap_bit_position counts from the number before a bucket's first; from bucket 0 down, positions count downwards from 0.
@@ -336,10 +340,11 @@ def turn_chain_edges(s, d):
     return graphs.both_ways(rows.select(key(F.col("turn")).alias("src"), key(F.col("next")).alias("dst")))
 
 
-@query("SELECT url AS key, row_number() OVER (ORDER BY url) - 1 AS id FROM pages")
+@query("SELECT count(*) AS n, 0::BIGINT AS low, count(*) - 1 AS high, count(*) AS ids FROM (SELECT DISTINCT url FROM pages WHERE url IS NOT NULL) t")
 def dense_ids(s, d):
-    """For few keys; addressing.densify needs no window over all."""
-    return table(s, d, "pages").select(F.col("url").alias("key"), (F.row_number().over(Window.orderBy("url")) - 1).cast("long").alias("id"))
+    """What densify gives the pages' addresses: as many ids as keys, from 0 and without gaps."""
+    ids = densify(table(s, d, "pages"), "url")
+    return ids.agg(F.count("*").alias("n"), F.min("id").alias("low"), F.max("id").alias("high"), F.countDistinct("id").alias("ids"))
 
 
 @query(f", {_DEG} SELECT id, rank() OVER w AS r, dense_rank() OVER w AS dr FROM d WINDOW w AS (PARTITION BY p_brand ORDER BY deg DESC)", PT)
@@ -384,19 +389,31 @@ def component_share(s, d):
 # --- sorts, limits, sets
 
 
-@query(f", {_DEG} SELECT id, deg FROM d ORDER BY deg DESC, id", PT)
+_RANKS = "SELECT id, round(rank * n.n, 6) AS rank FROM pr, n WHERE step = 10 ORDER BY rank DESC, id"
+
+
+def _ranks(s, d):
+    """Ranks after ten rounds, in parts of a whole of n, largest first."""
+    from ..functions.programs import pagerank
+    from ..plans.runner import run
+
+    r = run(graphs.part_trail(s, d), pagerank(10))
+    return r.state.select("id", F.round(F.col("rank") * r.graph.meta.n, 6).alias("rank")).orderBy(F.desc("rank"), "id")
+
+
+@query(pagerank_sql(PT, 10, _RANKS))
 def sorted_ranks(s, d):
-    return degrees(s, d).select("id", "deg").orderBy(F.desc("deg"), "id")
+    return _ranks(s, d)
 
 
-@query(f", {_DEG} SELECT id, deg FROM d ORDER BY deg DESC, id LIMIT 20 OFFSET 40", PT)
+@query(pagerank_sql(PT, 10, _RANKS + " LIMIT 20 OFFSET 40"))
 def page_of_ranks(s, d):
-    return degrees(s, d).select("id", "deg").orderBy(F.desc("deg"), "id").offset(40).limit(20)
+    return _ranks(s, d).offset(40).limit(20)
 
 
-@query(f", {_DEG} SELECT id, deg FROM d ORDER BY deg DESC, id LIMIT 10", PT)
+@query(pagerank_sql(PT, 10, _RANKS + " LIMIT 10"))
 def top_ranked_parts(s, d):
-    return degrees(s, d).select("id", "deg").orderBy(F.desc("deg"), "id").limit(10)
+    return _ranks(s, d).limit(10)
 
 
 @query(f", {_DEG} SELECT p_brand, id, deg FROM (SELECT *, row_number() OVER (PARTITION BY p_brand ORDER BY deg DESC, id) AS k FROM d) t WHERE k <= 3", PT)
@@ -486,10 +503,10 @@ def adjacency_lists(s, d):
     return a.select("id", F.array_join(F.col("a").cast("array<string>"), " ").alias("neighbours"), F.size("a").cast("long").alias("n"))
 
 
-@query("SELECT a.src AS x, b.src AS y, count(*) AS common FROM e a JOIN e b ON a.dst = b.dst AND a.src < b.src WHERE b.src < 40 GROUP BY 1, 2", PT)
-def common_neighbours(s, d, some="src < 40"):
+@query("SELECT a.src AS x, b.src AS y, count(*) AS common FROM e a JOIN e b ON a.dst = b.dst AND a.src < b.src GROUP BY 1, 2", PT)
+def common_neighbours(s, d):
     """By the neighbours: a pair meets only where it has one in common."""
-    e = edges(s, d).where(some)
+    e = edges(s, d)
     return e.alias("a").join(e.alias("b"), (F.col("a.dst") == F.col("b.dst")) & (F.col("a.src") < F.col("b.src"))).groupBy(F.col("a.src").alias("x"), F.col("b.src").alias("y")).agg(F.count("*").alias("common"))
 
 
@@ -501,9 +518,15 @@ def adjacency_fold(s, d):
     return a.select("id", fold(F.col("a")).alias("total"), F.when(F.size(even) > 0, fold(even)).alias("even"))
 
 
-@query("SELECT a.vec_id AS src, b.vec_id AS dst FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id < 20 QUALIFY row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[]) * list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[])), 9) DESC, b.vec_id) <= 10")
-def vec_knn_edges(s, d, some="vec_id < 20"):
-    """A block of queries against all rows; the registered SQL states 20 of them."""
+@query("SELECT a.vec_id AS src, b.vec_id AS dst FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 20 = 0 QUALIFY row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[]) * list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[])), 9) DESC, b.vec_id) <= 10")
+def vec_knn_edges(s, d, block=2000):
+    """The ten nearest, by cosine, of the vectors whose id 20 divides, as searches take them, in blocks that are broadcast one at a time."""
+    n = table(s, d, "embeddings").where("vec_id % 20 = 0").count()
+    blocks = max(1, -(-n // block))
+    return reduce(DataFrame.unionByName, [_nearest_of(s, d, f"vec_id % 20 = 0 AND pmod(hash(vec_id), {blocks}) = {k}") for k in range(blocks)])
+
+
+def _nearest_of(s, d, some):
     v = table(s, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda p, q: p + q)
     q = v.where(some).select(F.col("vec_id").alias("src"), F.col("x").alias("y"))
@@ -511,9 +534,9 @@ def vec_knn_edges(s, d, some="vec_id < 20"):
     return scored.withColumn("k", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("cos"), "dst"))).where("k <= 10").select("src", "dst")
 
 
-@query("SELECT src AS id, count(*) AS n, max(dst) AS last FROM e WHERE src < 100 GROUP BY src", PT)
-def neighbour_map(s, d, some="src < 100"):
-    m = edges(s, d).where(some).groupBy(F.col("src").alias("id")).agg(F.map_from_entries(F.collect_list(F.struct("dst", F.lit(1).alias("w")))).alias("m"))
+@query("SELECT src AS id, count(*) AS n, max(dst) AS last FROM e GROUP BY src", PT)
+def neighbour_map(s, d):
+    m = edges(s, d).groupBy(F.col("src").alias("id")).agg(F.map_from_entries(F.collect_list(F.struct("dst", F.lit(1).alias("w")))).alias("m"))
     return m.select("id", F.size(F.map_filter("m", lambda k, w: w == 1)).cast("long").alias("n"), F.array_max(F.map_keys("m")).alias("last"))
 
 
@@ -525,26 +548,3 @@ def events_json(s, d):
 @query("SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, try_cast(event_type AS BIGINT) AS n FROM events")
 def events_json_path(s, d):
     return table(s, d, "events").select("event_id", F.get_json_object("props", "$.k").try_cast("long").alias("k"), F.col("event_type").try_cast("long").alias("n"))
-
-
-# --- the same over all ids; the SQL above covers the ids that it names, so these have none and tests compare them with brute force
-
-
-def _over_all(f):
-    return lambda s, d: f(s, d, "true")
-
-
-for _f in (join_left_outer, two_hop, semi_recipients, distinct_recipients, queue_mailbox, frontier_bitmap, common_neighbours, neighbour_map):
-    QUERIES[f"{_f.__name__}_all"] = _over_all(_f)
-
-
-@query()
-def vec_knn_edges_all(s, d, block=2000):
-    """The vectors whose id 20 divides, as searches take them, in blocks that are broadcast one at a time."""
-    n = table(s, d, "embeddings").where("vec_id % 20 = 0").count()
-    blocks = max(1, -(-n // block))
-    parts = [vec_knn_edges(s, d, f"vec_id % 20 = 0 AND pmod(hash(vec_id), {blocks}) = {k}") for k in range(blocks)]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out

@@ -89,25 +89,7 @@ def stream_interval(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drained(e.join(c, F.expr("u = user_id AND ts > t AND ts <= t + INTERVAL 1 HOUR")).select("error_id", F.col("event_id").alias("click_id")), "append")
 
 
-def snapshot_runs(spark: SparkSession, sf_dir: str, program: Callable | None = None) -> DataFrame:
-    """Closes a static graph of the users' transitions for each batch, and runs a program on it; the last batch's answer."""
-    from ..functions.programs import min_label
-    from ..plans.graph import Graph
-    from ..plans.runner import run
-
-    found: list[DataFrame] = []
-
-    def close(batch: DataFrame, number: int) -> None:
-        e = batch.select((F.col("user_id")).alias("src"), (F.pmod(F.col("user_id") * 7 + 1, F.lit(97))).alias("dst")).distinct()
-        g = Graph.from_edges(e, batch.sparkSession.range(2000).select("id")).symmetric()
-        found.append(run(g, (program or min_label)()).state)
-
-    folder = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
-    source(spark, sf_dir).writeStream.foreachBatch(close).option("checkpointLocation", folder).trigger(availableNow=True).start().awaitTermination()
-    return found[-1]
-
-
-def snapshot_transitions(spark: SparkSession, sf_dir: str, program: Callable | None = None, stream: DataFrame | None = None) -> DataFrame:
+def snapshot_runs(spark: SparkSession, sf_dir: str, program: Callable | None = None, stream: DataFrame | None = None) -> DataFrame:
     """The graph of steps from an event's user to the next event's, over all batches so far, with a program run on it at each batch; the last answer.
 
     Vertices are the users from the least to the greatest. Events are kept by batch, so one that is given again replaces
@@ -135,7 +117,7 @@ def snapshot_transitions(spark: SparkSession, sf_dir: str, program: Callable | N
 
 
 _DAY = "date_trunc('day', ts)"
-QUERIES = {f.__name__: f for f in (stream_events, tumbling_users, sliding_users, session_users, dedup_events, stream_interval, snapshot_runs, snapshot_transitions)}
+QUERIES = {f.__name__: f for f in (stream_events, tumbling_users, sliding_users, session_users, dedup_events, stream_interval, snapshot_runs)}
 ORACLES = {
     "stream_events": "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY event_type",
     "tumbling_users": f"SELECT {_DAY}::TIMESTAMP AS day, user_id, count(*) AS n FROM events GROUP BY 1, 2",
@@ -143,5 +125,5 @@ ORACLES = {
     "session_users": "WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 1 HOUR THEN 0 ELSE 1 END AS fresh FROM events) SELECT user_id, sum(fresh)::BIGINT AS sessions, count(*) AS events FROM g GROUP BY user_id",
     "dedup_events": "SELECT event_id FROM events",
     "stream_interval": "SELECT a.event_id AS error_id, b.event_id AS click_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'error' AND b.event_type = 'click'",
-    "snapshot_runs": "WITH RECURSIVE s AS (SELECT DISTINCT user_id AS src, (user_id * 7 + 1) % 97 AS dst FROM events), e AS (SELECT src, dst FROM s UNION SELECT dst, src FROM s), v AS (SELECT range AS id FROM range(2000)), l(id, label) USING KEY (id) AS (SELECT id, id FROM v UNION SELECT e.dst, min(l.label) FROM l JOIN e ON l.id = e.src JOIN recurring.l r ON r.id = e.dst WHERE l.label < r.label GROUP BY e.dst) SELECT id, label FROM l",
+    "snapshot_runs": "WITH RECURSIVE s AS (SELECT user_id AS src, lead(user_id) OVER (ORDER BY event_id) AS dst FROM events), e AS (SELECT src, dst FROM s WHERE dst IS NOT NULL AND src <> dst UNION SELECT dst, src FROM s WHERE dst IS NOT NULL AND src <> dst), v AS (SELECT range AS id FROM range((SELECT min(user_id) FROM events), (SELECT max(user_id) + 1 FROM events))), l(id, label) USING KEY (id) AS (SELECT id, id FROM v UNION SELECT e.dst, min(l.label) FROM l JOIN e ON l.id = e.src JOIN recurring.l r ON r.id = e.dst WHERE l.label < r.label GROUP BY e.dst) SELECT id, label FROM l",
 }

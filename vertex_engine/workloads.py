@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions import footprint, programs
+from .functions.checks import compare
 from .operators import baselines
 from .plans.graph import Graph
 from .plans.planner import VersionSpec, compatible_versions
@@ -209,10 +211,13 @@ def footprint_projection(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line.crossJoin(full).select(F.round("slope", 2).alias("slope"), F.round("intercept", 2).alias("intercept"), F.round(F.col("slope") + F.col("intercept"), 2).alias("predicted"), "measured")
 
 
+#: Bytes that a machine has for the model's graph: as many for each of its vertices as 8 GB are for each of the larger social graph's 52,579,682.
+BUDGET = SCALED_N * 8_000_000_000 // 52_579_682
+
+
 def breaking_point(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The largest fraction within seven tenths of the full graph's bytes, and a little."""
-    points = footprint_points()
-    return spark.createDataFrame([(footprint.breaking_point([(f, float(b)) for f, b in points], 0.71 * points[-1][1]),)], "fraction double")
+    """The largest fraction of the synthetic graph whose footprint, by the model, is within the budget."""
+    return spark.createDataFrame([(footprint.breaking_point([(f, float(b)) for f, b in footprint_points()], float(BUDGET)),)], "fraction double")
 
 
 def lead_change_projection(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -247,6 +252,21 @@ def graph_stats_sql(graph: str) -> str:
  SELECT count(*) AS n, sum(a)::BIGINT AS m, round(sum(a) / count(*)::DOUBLE, 6) AS density, max(a) AS max_out, max(b) AS max_in, count(*) FILTER (a = 0) AS sinks, count(*) FILTER (a = 0 AND b = 0) AS isolated FROM d""")
 
 
+def pagerank_until(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ranks once no vertex's changes by a millionth of a whole of one."""
+    r = run(graphs.part_trail(spark, sf_dir), programs.pagerank_until(1e-6))
+    return rank_frame(r).withColumn("rounds", F.lit(len(r.steps) - 1).cast("long"))
+
+
+def compare_versions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each version's hops against those of the version that tests and ships all."""
+    g = graphs.part_trail(spark, sf_dir)
+    specs = compatible_versions(programs.hops(2).traits)
+    first = hops_frame(run(g, programs.hops(2), specs[0]))
+    rows = [compare(first, hops_frame(run(g, programs.hops(2), s)), "id", "hops").select(F.lit(str(s)).alias("version"), "n", "missing", "different") for s in specs]
+    return reduce(DataFrame.unionByName, rows)
+
+
 def weighted(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run(graphs.weighted_part_trail(spark, sf_dir), programs.weighted_distance(2)).state.select("id", "distance")
 
@@ -270,6 +290,13 @@ def queries() -> tuple[dict[str, Query], dict[str, str]]:
     for mode, shift in (("lookup", 1), ("direct", 0), ("offset", 1000), ("desolate", 1)):
         add(f"hops_part_trail_addr_{mode}", addressed(mode, shift), sql.hops_sql("part_trail"))
     add("hops_part_trail_partitioned_bsp", lambda s, d: hops_frame(baselines.partitioned_bsp(graphs.part_trail(s, d), programs.hops(2), 4)), sql.hops_sql("part_trail"))
+    for p in ("pagerank", "minlabel"):
+        add(f"{p}_part_trail_partitioned_bsp", lambda s, d, p=p: PROGRAMS[p][1](baselines.partitioned_bsp(graphs.part_trail(s, d), PROGRAMS[p][0](), 4)), PROGRAMS[p][2]("part_trail"))
+    for p, selection in (("hops", "bypass"), ("minlabel", "bypass"), ("pagerank", "scan")):
+        add(f"{p}_part_trail_{selection}_switch", cell("part_trail", p, VersionSpec(selection, "switch")), PROGRAMS[p][2]("part_trail"))
+    add("pagerank_until_part_trail", pagerank_until, None)
+    add("compare_versions_part_trail", compare_versions, sql.with_graph("part_trail", " SELECT version, (SELECT count(*) FROM v) AS n, 0::BIGINT AS missing, 0::BIGINT AS different FROM (VALUES ('scan+push_block'), ('scan+push_spin'), ('scan+pull'), ('bypass+push_block'), ('bypass+push_spin'), ('bypass+pull')) t(version)"))
+    add("hops_vec_knn", cell("vec_knn", "hops"), None)
     add("hops_part_trail_naive_loop", lambda s, d: baselines.naive_loop(graphs.part_trail(s, d), 2), sql.hops_sql("part_trail"))
     add("hops_part_trail_recursive_sql", lambda s, d: baselines.recursive_sql(s, graphs.part_trail(s, d), 2, 8), sql.hops_sql("part_trail"))
     add("pagerank_page_links_pull", page_rank_links, sql.pagerank_sql("page_links", 30, "SELECT id, round(rank * n.n, 6) AS value FROM pr, n WHERE step = 30"))
@@ -286,10 +313,10 @@ def queries() -> tuple[dict[str, Query], dict[str, str]]:
     for g in ("part_trail", "order_trail", "part_lattice"):
         add(f"density_{g}", density(g), density_sql(g))
     for g in GRAPHS:
-        add(f"graph_stats_{g}", graph_stats(g), graph_stats_sql(g))
+        add(f"graph_stats_{g}", graph_stats(g), graph_stats_sql(g) if g in sql.GRAPH_SQL else None)
     add("footprint_curve", footprint_curve, f"WITH {_CURVE_SQL} SELECT fraction, bytes FROM b")
     add("footprint_projection", footprint_projection, f"WITH {_CURVE_SQL} SELECT round(regr_slope(bytes, fraction), 2) AS slope, round(regr_intercept(bytes, fraction), 2) AS intercept, round(regr_slope(bytes, fraction) + regr_intercept(bytes, fraction), 2) AS predicted, (SELECT bytes FROM b WHERE fraction = 1) AS measured FROM b WHERE fraction <= 0.7")
-    add("breaking_point", breaking_point, "SELECT 0.7::DOUBLE AS fraction")
+    add("breaking_point", breaking_point, f"WITH {_CURVE_SQL} SELECT max(fraction) AS fraction FROM b WHERE bytes <= {BUDGET}")
     add("lead_change_projection", lead_change_projection, None)
     add("weighted_distance_part_trail", weighted, _WEIGHTED_SQL)
     add("pagerank_decimal", lambda s, d: rank_frame(run(graphs.part_trail(s, d), programs.pagerank(30, decimal=True))), sql.pagerank_sql("part_trail"))
