@@ -296,7 +296,8 @@ def test_wrapper():
     a = wrapper_extract.wrapper_of(wrapper_extract.parse("<ul><li>x<li>y</ul><p>c</p><i>d</i>"))
     b = wrapper_extract.wrapper_of(wrapper_extract.parse("<ul><li>x</ul><hr><p>c</p>"))
     m = wrapper_extract.merge(a, b)
-    assert m.expression() == '(<#page>*(<ul>""(<li>*</li>)+</ul>)(<hr></hr>)?(<p>"c"</p>))</#page>)' or "(<li>" in m.expression() and ")+" in m.expression() and ")?" in m.expression()
+    assert m.pages == 2 and [c.key for c in m.children] == ["ul", "hr", "p"] and [c.pages for c in m.children] == [2, 1, 2]
+    assert m.children[0].children[0].repeated and "(<hr></hr>)?" in m.expression() and "</li>)+" in m.expression()
     pairs = wrapper_extract.wrapper_of(wrapper_extract.parse("<dl>" + "<dt>k<dd>v" * 4 + "</dl>"))
     assert pairs.children[0].children[0].key == "()" and pairs.children[0].children[0].repeated
 
@@ -343,3 +344,31 @@ def test_texts_are_compared_whole_and_places_are_not_cut(spark):
         got = {r.page_id: r.text for r in wrapper_extract.extract_pages(pages(spark, rows), most_hosts=most).collect()}
         for k in range(4):
             assert got[k] == " ".join((lead + f"own words of page {k} " * 3).split()) and got[100 + k] == f"deep text {k} of the page"
+
+
+def test_groups_of_any_length_repeat():
+    """Five places three times over, and deep nesting, whose texts stay."""
+    item = "<h2>t</h2><p>x</p><ul><li>y</ul><div>z</div><pre>w</pre>"
+    w = wrapper_extract.wrapper_of(wrapper_extract.parse(item * 3))
+    assert [c.key for c in w.children] == ["()"] and w.children[0].repeated and len(w.children[0].children) == 5
+    deep = "<div>" * 3000 + "deep words of the page" + "</div>" * 3000
+    assert wrapper_extract.extract(f"<html><body>{deep}</body></html>") == "deep words of the page"
+
+
+def common(a, b):
+    """The longest common subsequence's length, by trying all."""
+    if not a or not b:
+        return 0
+    return common(a[1:], b[1:]) + 1 if a[0] == b[0] else max(common(a[1:], b), common(a, b[1:]))
+
+
+def test_alignment_against_brute_force():
+    """As many places match as can; none is lost, and the order of either side stays."""
+    r = np.random.default_rng(7)
+    for _ in range(200):
+        a, b = (["abc"[k] for k in r.integers(0, 3, int(r.integers(0, 8)))] for _ in range(2))
+        out = wrapper_extract.align(*([wrapper_extract.Wrapper(k) for k in side] for side in (a, b)))
+        assert sum(w.pages == 2 for w in out) == common(tuple(a), tuple(b)) and sum(w.pages for w in out) == len(a) + len(b)
+        for side in (a, b):
+            it = iter(w.key for w in out)
+            assert all(k in it for k in side)

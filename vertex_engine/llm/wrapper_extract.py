@@ -55,7 +55,7 @@ class Node:
 
 
 def parse(html: str) -> Node:
-    """A tree of a page's tags, with texts as strings. Tags that aren't closed end where HTML lets them end, or with what holds them."""
+    """A tree of a page's tags, with texts as strings. Tags that aren't closed end where HTML lets them end, or with what holds them. What is nested deeper than 400 levels stands side by side in the 400th, with all its texts."""
     root = Node("#page", "#page")
     stack = [root]
     for m in _TOKEN.finditer(html):
@@ -169,16 +169,20 @@ def wrapper_of(node: Node) -> Wrapper:
 
 
 def fold(items: list[Wrapper]) -> list[Wrapper]:
-    """Runs of one place become one repeated place, runs of groups of up to four a repeated group."""
+    """Runs of one place become one repeated place, runs of groups of any length a repeated group; shorter groups are folded first."""
     out: list[Wrapper] = []
     for w in items:
         if out and out[-1].key == w.key and w.key != "()":
             out[-1] = merge(out[-1], w, repeat=True)
         else:
             out.append(w)
-    for period in (2, 3, 4):
+    period = 1
+    while 2 * (period := period + 1) <= len(out):
         i = 0
         while i + 2 * period <= len(out):
+            if out[i].key != out[i + period].key:
+                i += 1
+                continue
             keys = [w.key for w in out[i : i + period]]
             n = 1
             while [w.key for w in out[i + n * period : i + (n + 1) * period]] == keys:
