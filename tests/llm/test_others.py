@@ -2,14 +2,16 @@
 
 import base64
 import hashlib
+import re
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from vertex_engine.llm import additive_ann, arc_converter, language_id, quality_mil, sos_packing, url_filter, wrapper_extract
-from vertex_engine.llm.common import in_chunks, pieces
+from vertex_engine.llm.common import in_chunks, pieces, table
 
 from .helpers import docs
 
@@ -346,6 +348,18 @@ def test_texts_are_compared_whole_and_places_are_not_cut(spark):
             assert got[k] == " ".join((lead + f"own words of page {k} " * 3).split()) and got[100 + k] == f"deep text {k} of the page"
 
 
+def test_pages_without_landmarks_and_classes(spark):
+    """The wrapper alone finds the article between menu, advert and footer: landmarks are made divs, classes and ids go."""
+    rows = [(r.page_id, r.url, r.html) for r in table(spark, SF, "pages").collect()]
+    bare = [(k, u, re.sub(r"<(/?)(article|main)\b", r"<\1div", re.sub(r"""\s(class|id)=("[^"]*"|'[^']*'|[^\s>]+)""", "", h))) for k, u, h in rows]
+    assert not any("class=" in h or "<article" in h for _, _, h in bare)
+    got, want = ({r.page_id: r.text for r in wrapper_extract.extract_pages(pages(spark, x)).collect()} for x in (bare, rows))
+    hosts = Counter(u.split("/")[2].lower() for _, u, _ in rows)
+    several = [k for k, u, _ in rows if hosts[u.split("/")[2].lower()] > 1]
+    assert len(several) > len(rows) / 2
+    assert {k: got[k] for k in several} == {k: want[k] for k in several}
+
+
 def test_groups_of_any_length_repeat():
     """Five places three times over, and deep nesting, whose texts stay."""
     item = "<h2>t</h2><p>x</p><ul><li>y</ul><div>z</div><pre>w</pre>"

@@ -1,10 +1,11 @@
 """Main text of web pages by wrappers: union-free regular expressions inferred for each host.
 
 Pages of a host are aligned one after the other. A page is a stream of tags and texts, nested where tags balance; the
-wrapper so far and the next page are aligned level by level. Where both have the same tag they match; runs, also of
-groups of tags, fold into a repeated group; what only one side has becomes optional; texts that differ become slots.
-A wrapper also sums up how much text and link text each place holds. Wrappers merge, so every task folds the pages it
-reads and a host's few partial wrappers are merged after the shuffle, in two steps: no host's pages meet in one task.
+wrapper so far and the next page are aligned level by level. Where both have the same tag and classes they match; a div
+or section without class that holds blocks is another place than one that holds text alone. Runs, also of groups of tags,
+fold into a repeated group; what only one side has becomes optional; texts that differ become slots. A wrapper also sums up
+how much text and link text each place holds. Wrappers merge, so every task folds the pages it reads and a host's few
+partial wrappers are merged after the shuffle, in two steps: no host's pages meet in one task.
 
 From its wrapper a host gets the place that holds most of the text in slots, and the texts that are constant at their
 places. Landmarks (article or main) break ties: between places that hold each other, and where no place below the body
@@ -38,6 +39,7 @@ LANDMARKS = frozenset("article main".split())
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 CLOSES = {"p": {"p"}, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 BLOCKS_THAT_END_P = frozenset("address article aside blockquote div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
+PLAIN = frozenset("div section".split())
 SCOPES = frozenset("table ul ol dl article section div body main aside nav td th".split())
 NOISE = frozenset("ad ads advert adverts advertisement advertising adsbygoogle sponsor sponsored sponsors promo promotion banner cookie cookies consent gdpr notice notices alert sidebar menu nav navbar navigation breadcrumb breadcrumbs share sharing social related recommended recommendations comment comments respond disqus footer newsletter subscribe subscription signup popup modal overlay pagination pager widget toolbar masthead skip paywall".split())
 NOISE_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert menu menubar toolbar".split())
@@ -82,6 +84,10 @@ def parse(html: str) -> Node:
                 elif stack[depth].tag in SCOPES:
                     break
             stack[-1].children.append(node)
+            if name not in INLINE and not node.noise:
+                above = next(n for n in reversed(stack) if n.tag not in INLINE or n.noise)
+                if above.key in PLAIN:
+                    above.key += ".+"
             if name not in VOID and not m[4].rstrip().endswith("/"):
                 if len(stack) < 400:
                     stack.append(node)
