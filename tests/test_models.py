@@ -50,6 +50,9 @@ def test_scaling():
     assert S.project({8: 10.0, 16: 8.0}, 4) == pytest.approx(12.5)
     assert S.lead_change(6.4, {8: 10.0, 16: 8.0}) == 32
     assert S.lead_change(0.0, {8: 10.0, 16: 10.0}) is None
+    for speedup, nodes in ((3.57, 11), (6.47, 30), (69.7, 15000)):
+        e = S.implied_efficiency(speedup, nodes)
+        assert 0.5 < e < 1 and S.project({1: speedup, 2: speedup / (2 * e)}, nodes) == pytest.approx(1)
 
 
 def test_repetition():

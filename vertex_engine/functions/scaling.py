@@ -10,6 +10,11 @@ def efficiency(t_half: float, t_full: float) -> float:
     return t_half / (2 * t_full)
 
 
+def implied_efficiency(speedup: float, nodes: int) -> float:
+    """Of each doubling, if it is the same for all and this many machines make up for a single one that is faster than one of them by this factor."""
+    return speedup ** (1 / math.log2(nodes)) / 2
+
+
 def project(times: dict[int, float], nodes: int) -> float:
     """Seconds on a number of machines: measured, between two measured ones along a line in logs, or beyond them by the efficiency of the last (or first) doubling."""
     known = sorted(times)

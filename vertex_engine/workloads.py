@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import statistics
 from collections.abc import Callable
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .functions import footprint, programs
+from .functions import footprint, programs, scaling
 from .functions.checks import compare
 from .operators import baselines
 from .plans.graph import Graph
@@ -220,12 +221,27 @@ def breaking_point(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(footprint.breaking_point([(f, float(b)) for f, b in footprint_points()], float(BUDGET)),)], "fraction double")
 
 
+# Fixed values, as published: how much faster the single machine is than one node of the distributed framework, and with how many nodes that leads.
+LEAD_CHANGES = [
+    ("pagerank", "hyperlink", 3.57, 11), ("pagerank", "road", 6.47, 30),
+    ("hops", "hyperlink", 6.6, 13), ("hops", "road", 69.7, 15000),
+    ("minlabel", "hyperlink", 6.5, 11), ("minlabel", "road", 4.91, 11),
+]
+
+
 def lead_change_projection(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """For a framework that halves its time with each doubling, less a loss: the nodes it needs to catch up with a single-node time."""
-    from .functions import scaling
+    """What the published lead changes say of each cell: the efficiency of a doubling that, kept, gives its node count; the nodes needed without loss, and at the median efficiency of all cells."""
+    kept = [scaling.implied_efficiency(speedup, nodes) for *_, speedup, nodes in LEAD_CHANGES]
+
+    def needed(speedup: float, efficiency: float) -> int:
+        return scaling.lead_change(1.0, {1: speedup, 2: speedup / (2 * efficiency)})
+
+    rows = [(*cell, round(e, 6), needed(cell[2], 1.0), needed(cell[2], statistics.median(kept))) for cell, e in zip(LEAD_CHANGES, kept, strict=True)]
+    return spark.createDataFrame(rows, "program string, graph string, speedup double, nodes long, efficiency double, nodes_without_loss long, nodes_at_median long")
+
 
-    cases = [("dense", 56.0, {8: 70.0, 16: 42.0}), ("sparse", 31.0, {8: 64.0, 16: 45.0})]
-    return spark.createDataFrame([(name, round(scaling.efficiency(t[8], t[16]), 6), scaling.lead_change(single, t)) for name, single, t in cases], "graph string, efficiency double, nodes long")
+_LEAD_SQL = f"""WITH c AS (SELECT program, graph, speedup::DOUBLE AS speedup, nodes::BIGINT AS nodes, power(speedup::DOUBLE, 1 / log2(nodes)) / 2 AS e FROM (VALUES {", ".join(map(str, LEAD_CHANGES))}) t(program, graph, speedup, nodes))
+SELECT program, graph, speedup, nodes, round(e, 6) AS efficiency, ceil(speedup)::BIGINT AS nodes_without_loss, ceil(power(2, ln(speedup) / ln(2 * (SELECT median(e) FROM c))))::BIGINT AS nodes_at_median FROM c"""
 
 
 def density(graph: str) -> Query:
@@ -317,7 +333,7 @@ def queries() -> tuple[dict[str, Query], dict[str, str]]:
     add("footprint_curve", footprint_curve, f"WITH {_CURVE_SQL} SELECT fraction, bytes FROM b")
     add("footprint_projection", footprint_projection, f"WITH {_CURVE_SQL} SELECT round(regr_slope(bytes, fraction), 2) AS slope, round(regr_intercept(bytes, fraction), 2) AS intercept, round(regr_slope(bytes, fraction) + regr_intercept(bytes, fraction), 2) AS predicted, (SELECT bytes FROM b WHERE fraction = 1) AS measured FROM b WHERE fraction <= 0.7")
     add("breaking_point", breaking_point, f"WITH {_CURVE_SQL} SELECT max(fraction) AS fraction FROM b WHERE bytes <= {BUDGET}")
-    add("lead_change_projection", lead_change_projection, None)
+    add("lead_change_projection", lead_change_projection, _LEAD_SQL)
     add("weighted_distance_part_trail", weighted, _WEIGHTED_SQL)
     add("pagerank_decimal", lambda s, d: rank_frame(run(graphs.part_trail(s, d), programs.pagerank(30, decimal=True))), sql.pagerank_sql("part_trail"))
     add("max_value_order_trail", lambda s, d: run(graphs.order_trail(s, d), programs.max_value()).state, sql.label_sql("order_trail").replace("min(l.label)", "max(l.label)").replace("l.label < r.label", "l.label > r.label").replace("SELECT id, label FROM l", "SELECT id, label AS value FROM l"))
