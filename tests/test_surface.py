@@ -151,6 +151,21 @@ def test_snapshots_follow_the_events(spark, tmp_path):
     assert got == {3000: 3000, 3001: 3001, 3002: 3000, 3003: 3003, 3004: 3000}
 
 
+def test_state_lasts_from_batch_to_batch(spark, tmp_path):
+    """Edges between batches, by the remembered user; output modes give what changed, or all."""
+    from vertex_engine.streaming import events
+
+    for rows in ([(1, 7, "a"), (2, 8, "b"), (3, 9, "a")], [(4, 7, "b"), (5, 6, "a")]):
+        spark.createDataFrame(rows, "event_id long, user_id long, event_type string").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema("event_id long, user_id long, event_type string").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    store = spark.conf.get(events._STORE)
+    got = sorted(map(tuple, events.stateful_edges(spark, SF, stream).collect()))
+    assert got == [("a", 7, 9), ("a", 9, 6), ("b", 8, 7)] and spark.conf.get(events._STORE) == store
+    n = stream.groupBy("event_type").count()
+    assert sorted(map(tuple, events.drained(n).collect())) == [("a", 3), ("b", 2)]
+    assert sorted(map(tuple, events.drained(n, "update").collect())) == [("a", 2), ("a", 3), ("b", 1), ("b", 2)]
+
+
 def test_nearest_vectors_as_a_graph(spark):
     """Every vector against all, by brute force."""
     import numpy as np

@@ -12,6 +12,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..scratch import shared_folder
 
+_STORE = "spark.sql.streaming.stateStore.providerClass"
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
@@ -22,14 +23,18 @@ def source(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drained(stream: DataFrame, mode: str = "complete") -> DataFrame:
-    """Runs a stream over what is there, into a table in memory: for results of bounded size. Others go to a sink."""
-    name = f"drained_{uuid.uuid4().hex}"
-    folder = f"{shared_folder(stream.sparkSession)}/stream-{name}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True)
-    # A memory sink can't resume from a checkpoint in append mode, and needn't.
-    q = q.start() if mode == "complete" else stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return stream.sparkSession.table(name)
+    """Runs a stream over what is there, into tables of the shared folder: one for each batch, so that a batch that runs again replaces itself. In complete mode the last is the result, in others all."""
+    spark, folder = stream.sparkSession, f"{shared_folder(stream.sparkSession)}/stream-{uuid.uuid4().hex}"
+    written: list[str] = []
+
+    def close(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}-out/{number}")
+        written.append(f"{folder}-out/{number}")
+
+    stream.writeStream.foreachBatch(close).outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True).start().awaitTermination()
+    if not written:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*(written[-1:] if mode == "complete" else dict.fromkeys(written)))
 
 
 def stream_events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -69,17 +74,23 @@ class _LastUser(StatefulProcessor):
         if self.last.exists():
             users.insert(0, self.last.get()[0])
         self.last.update((users[-1],))
-        yield pd.DataFrame({"event_type": [key[0]] * (len(users) - 1), "src": users[:-1], "dst": users[1:]})
+        if len(users) > 1:
+            yield pd.DataFrame({"event_type": [key[0]] * (len(users) - 1), "src": users[:-1], "dst": users[1:]})
 
     def close(self) -> None:
         pass
 
 
-def stateful_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """From the user of an event to that of the next of its type. State is a user for each type. Needs a state store that takes columns."""
-    rows = source(spark, sf_dir).select("event_id", "user_id", "event_type")
+def stateful_edges(spark: SparkSession, sf_dir: str, stream: DataFrame | None = None) -> DataFrame:
+    """From the user of an event to that of the next of its type. State is a user for each type, in a store that takes columns; a type's events of one batch are in one task, so a source bounds its files a batch."""
+    rows = (source(spark, sf_dir) if stream is None else stream).select("event_id", "user_id", "event_type")
     edges = rows.groupBy("event_type").transformWithStateInPandas(_LastUser(), outputStructType="event_type string, src long, dst long", outputMode="Append", timeMode="None")
-    return drained(edges, "append")
+    before = spark.conf.get(_STORE)
+    spark.conf.set(_STORE, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        return drained(edges, "append")
+    finally:
+        spark.conf.set(_STORE, before)
 
 
 def stream_interval(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -117,13 +128,14 @@ def snapshot_runs(spark: SparkSession, sf_dir: str, program: Callable | None = N
 
 
 _DAY = "date_trunc('day', ts)"
-QUERIES = {f.__name__: f for f in (stream_events, tumbling_users, sliding_users, session_users, dedup_events, stream_interval, snapshot_runs)}
+QUERIES = {f.__name__: f for f in (stream_events, tumbling_users, sliding_users, session_users, dedup_events, stateful_edges, stream_interval, snapshot_runs)}
 ORACLES = {
     "stream_events": "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY event_type",
     "tumbling_users": f"SELECT {_DAY}::TIMESTAMP AS day, user_id, count(*) AS n FROM events GROUP BY 1, 2",
     "sliding_users": "SELECT time_bucket(INTERVAL '6 hours', ts, TIMESTAMP '1970-01-01') - k * INTERVAL 6 HOUR AS start, count(*) AS n FROM events, range(4) t(k) GROUP BY 1",
     "session_users": "WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 1 HOUR THEN 0 ELSE 1 END AS fresh FROM events) SELECT user_id, sum(fresh)::BIGINT AS sessions, count(*) AS events FROM g GROUP BY user_id",
     "dedup_events": "SELECT event_id FROM events",
+    "stateful_edges": "SELECT event_type, src, dst FROM (SELECT event_type, user_id AS src, lead(user_id) OVER (PARTITION BY event_type ORDER BY event_id) AS dst FROM events) WHERE dst IS NOT NULL",
     "stream_interval": "SELECT a.event_id AS error_id, b.event_id AS click_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'error' AND b.event_type = 'click'",
     "snapshot_runs": "WITH RECURSIVE s AS (SELECT user_id AS src, lead(user_id) OVER (ORDER BY event_id) AS dst FROM events), e AS (SELECT src, dst FROM s WHERE dst IS NOT NULL AND src <> dst UNION SELECT dst, src FROM s WHERE dst IS NOT NULL AND src <> dst), v AS (SELECT range AS id FROM range((SELECT min(user_id) FROM events), (SELECT max(user_id) + 1 FROM events))), l(id, label) USING KEY (id) AS (SELECT id, id FROM v UNION SELECT e.dst, min(l.label) FROM l JOIN e ON l.id = e.src JOIN recurring.l r ON r.id = e.dst WHERE l.label < r.label GROUP BY e.dst) SELECT id, label FROM l",
 }
