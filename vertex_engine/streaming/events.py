@@ -62,29 +62,30 @@ def dedup_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drained(twice.withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"), "append")
 
 
-class _LastUser(StatefulProcessor):
-    """Remembers the last event of a type, and gives an edge from its user to the next."""
+def stateful_edges(spark: SparkSession, sf_dir: str, stream: DataFrame | None = None) -> DataFrame:
+    """From the user of an event to that of the next of its type. State is a user for each type, in a store that takes columns; a type's events of one batch are in one task, so a source bounds its files a batch."""
 
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.last = handle.getValueState("last", "user_id long")
+    # Local, so that workers get it with the plan, wherever the driver found this package.
+    class LastUser(StatefulProcessor):
+        """Remembers the last event of a type, and gives an edge from its user to the next."""
 
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer_values) -> Iterator[pd.DataFrame]:
-        every = pd.concat(list(rows)).sort_values("event_id")
-        users = every["user_id"].tolist()
-        if self.last.exists():
-            users.insert(0, self.last.get()[0])
-        self.last.update((users[-1],))
-        if len(users) > 1:
-            yield pd.DataFrame({"event_type": [key[0]] * (len(users) - 1), "src": users[:-1], "dst": users[1:]})
+        def init(self, handle: StatefulProcessorHandle) -> None:
+            self.last = handle.getValueState("last", "user_id long")
 
-    def close(self) -> None:
-        pass
+        def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer_values) -> Iterator[pd.DataFrame]:
+            every = pd.concat(list(rows)).sort_values("event_id")
+            users = every["user_id"].tolist()
+            if self.last.exists():
+                users.insert(0, self.last.get()[0])
+            self.last.update((users[-1],))
+            if len(users) > 1:
+                yield pd.DataFrame({"event_type": [key[0]] * (len(users) - 1), "src": users[:-1], "dst": users[1:]})
 
+        def close(self) -> None:
+            pass
 
-def stateful_edges(spark: SparkSession, sf_dir: str, stream: DataFrame | None = None) -> DataFrame:
-    """From the user of an event to that of the next of its type. State is a user for each type, in a store that takes columns; a type's events of one batch are in one task, so a source bounds its files a batch."""
     rows = (source(spark, sf_dir) if stream is None else stream).select("event_id", "user_id", "event_type")
-    edges = rows.groupBy("event_type").transformWithStateInPandas(_LastUser(), outputStructType="event_type string, src long, dst long", outputMode="Append", timeMode="None")
+    edges = rows.groupBy("event_type").transformWithStateInPandas(LastUser(), outputStructType="event_type string, src long, dst long", outputMode="Append", timeMode="None")
     before = spark.conf.get(_STORE)
     spark.conf.set(_STORE, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
