@@ -180,6 +180,30 @@ def test_nearest_vectors_as_a_graph(spark):
     assert {(r.src, r.dst) for r in g.edges.collect()} == want and g.meta.n == len(keys)
 
 
+def test_nearest_of_odd_vectors(spark, tmp_path):
+    """Missing vectors, vectors without length and copies, against the query's SQL."""
+    import duckdb
+    import numpy as np
+
+    from vertex_engine.operators import relational as R
+    from vertex_engine.sources import graphs
+
+    x = np.random.default_rng(1).normal(size=(300, 8)).astype("float32").tolist()
+    x[40:60] = [x[40]] * 20
+    x[80], x[81], x[100], x[101] = None, None, [0.0] * 8, [0.0] * 8
+    spark.createDataFrame(list(enumerate(x)), "vec_id long, embedding array<float>").coalesce(1).write.parquet(str(tmp_path / "embeddings.parquet"))
+    duckdb.execute(f"CREATE OR REPLACE TEMP VIEW embeddings AS SELECT * FROM read_parquet('{tmp_path}/embeddings.parquet/*.parquet')")
+    text = R.ORACLES["vec_knn_edges"]
+    got = sorted(map(tuple, R.vec_knn_edges(spark, str(tmp_path)).collect()))
+    assert got == sorted(duckdb.sql(text).fetchall()) and len(got) == 150
+    edges = sorted(map(tuple, graphs.vec_knn(spark, str(tmp_path)).edges.select("src", "dst").collect()))
+    assert edges == sorted(duckdb.sql(text.replace("a.vec_id % 20 = 0", "true")).fetchall())
+    from vertex_engine.operators.nearest import nearest
+
+    v = spark.read.parquet(str(tmp_path / "embeddings.parquet"))
+    assert sorted(map(tuple, nearest(v, 10, block=70, rows=37).collect())) == edges
+
+
 def test_answers_are_compared(spark):
     from vertex_engine.functions.checks import compare
 
