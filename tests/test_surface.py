@@ -63,6 +63,30 @@ def test_local_rounds(spark):
     assert {x.value for x in labels.collect()} == {0}
 
 
+def test_programs_run_in_blocks(spark, tmp_path):
+    """Versions in blocks against supersteps, on lattices, rings with chords, loops, and a source without a way; few rounds on long paths."""
+    import random
+
+    from vertex_engine import workloads
+    from vertex_engine.operators import blocks
+
+    draw = random.Random(5)
+    chords = [(a, (a + 1) % 60) for a in range(50)] + [(draw.randrange(60), draw.randrange(60)) for _ in range(30)] + [(7, 7), (7, 7)]
+    shifted = Graph.from_edges(spark.createDataFrame([(a + 9, b + 9) for a, b in chords], "src long, dst long"), spark.range(9, 69))
+    lattice = Graph.from_edges(graphs.lattice_edges(spark.range(120), 4, 120), spark.range(120))
+    worklist, pull = VersionSpec("bypass", "push_spin"), VersionSpec("scan", "pull")
+    for g, program, specs in ((lattice, P.hops(2), [pull]), (shifted, P.hops(30), [worklist, pull]), (shifted, P.hops(500), [worklist]), (shifted, P.min_label(), [worklist])):
+        want = sorted(map(tuple, run(g, program).state.collect()))
+        for spec in specs:
+            got = blocks.run_in_blocks(g, program, spec, 40).state
+            assert sorted(map(tuple, got.collect())) == want and got.columns == ["id", *program.state], (program.name, spec)
+    spark.range(20_000).withColumnRenamed("id", "p_partkey").coalesce(1).write.parquet(str(tmp_path / "part.parquet"))
+    before = spark.sparkContext.statusTracker().getJobIdsForGroup(None)
+    row = workloads.queries()[0]["density_part_lattice"](spark, str(tmp_path)).first()
+    assert tuple(row) == ("part_lattice", 3.9717, 280)
+    assert len(spark.sparkContext.statusTracker().getJobIdsForGroup(None)) - len(before) < 100
+
+
 def test_combiner_and_compute_in_python(spark):
     """Each vertex keeps the median of what its in-neighbours send."""
     median = udfs.python_combine(lambda m: float(m.median()), "double")
