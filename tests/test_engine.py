@@ -274,3 +274,12 @@ def test_version_from_settings(spark):
     finally:
         for k in ("combiner", "selection"):
             spark.conf.unset(f"vertexengine.{k}")
+
+
+def test_recursive_sql_has_no_bounds(spark):
+    """More rows than the session lets a recursion have, and paths longer than its levels."""
+    n = 1_000_100
+    star = Graph.from_edges(spark.range(1, n).select(F.lit(0).alias("src"), F.col("id").alias("dst")), spark.range(n))
+    assert sorted(map(tuple, recursive_sql(spark, star, 0, 2).groupBy("hops").count().collect())) == [(0, 1), (1, n - 1)]
+    path = graph(spark, [(k, k + 1) for k in range(11)] + [(20, 21)], range(22))
+    assert dict(map(tuple, recursive_sql(spark, path, 1, 3).collect())) == {k: k - 1 if 1 <= k <= 11 else None for k in range(22)}

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -9,7 +11,7 @@ from ..plans.graph import Graph
 from ..plans.planner import VersionSpec
 from ..plans.program import VertexProgram
 from ..plans.runner import RunResult, run
-from ..scratch import stored
+from ..scratch import drop, stored
 
 
 def partitioned_bsp(graph: Graph, program: VertexProgram, workers: int) -> RunResult:
@@ -33,11 +35,24 @@ def naive_loop(graph: Graph, source: int, rounds: int | None = None) -> DataFram
 
 
 def recursive_sql(spark: SparkSession, graph: Graph, source: int, levels: int = 100) -> DataFrame:
-    """Hops as one SQL statement. Each level derives from all rows of the level before, better or not, so it only suits few levels."""
-    graph.register("recursive_graph")
-    return spark.sql(f"""
-        WITH RECURSIVE found (id, hops) MAX RECURSION LEVEL {levels + 1} AS (
-            SELECT CAST({int(source)} AS BIGINT), 0
-            UNION ALL
-            SELECT DISTINCT e.dst, f.hops + 1 FROM found f JOIN recursive_graph_out e ON e.src = f.id WHERE f.hops < {levels})
-        SELECT v.id, CAST(min(f.hops) AS BIGINT) AS hops FROM recursive_graph_v v LEFT JOIN found f ON f.id = v.id GROUP BY v.id""")
+    """Hops as one SQL statement. Each level derives from all rows of the level before, better or not, so it only suits few levels.
+
+    LIMIT ALL lifts the session's limit on a recursion's rows. Where an edge still leads from what was found to a vertex
+    that wasn't, the statement is asked again, for twice as many levels.
+    """
+    edges = stored(graph.edges, "recursive")
+    replace(graph, edges=edges).register("recursive_graph")
+    while True:
+        found = stored(spark.sql(f"""
+            WITH RECURSIVE found (id, hops) MAX RECURSION LEVEL {levels + 1} AS (
+                SELECT CAST({int(source)} AS BIGINT), 0
+                UNION ALL
+                SELECT DISTINCT e.dst, f.hops + 1 FROM found f JOIN recursive_graph_out e ON e.src = f.id WHERE f.hops < {levels})
+            SELECT v.id, CAST(min(f.hops) AS BIGINT) AS hops FROM recursive_graph_v v LEFT JOIN (SELECT * FROM found LIMIT ALL) f ON f.id = v.id GROUP BY v.id"""), "recursive")
+        last = found.where(F.col("hops") == levels).select(F.col("id").alias("src"))
+        beyond = edges.join(last, "src", "left_semi").select(F.col("dst").alias("id")).join(found.where("hops IS NULL"), "id", "left_semi")
+        if beyond.isEmpty():
+            drop(edges)
+            return found
+        drop(found)
+        levels *= 2
