@@ -61,3 +61,21 @@ def test_repetition():
     assert M.margin_of_error([1.0, 2.0, 3.0, 4.0, 5.0]) == pytest.approx(4.604 * statistics.stdev([1, 2, 3, 4, 5]) / 5**0.5, rel=0.02)
 
 
+@pytest.mark.parametrize("name", ["footprint_curve", "footprint_projection", "breaking_point", "lead_change_projection"])
+def test_projections_read_the_tables(spark, name):
+    """The given tables, in two sizes, against SQL; results follow the tables."""
+    import duckdb
+
+    from vertex_engine import workloads
+
+    query, text = (x[name] for x in workloads.queries())
+    got = []
+    for sf in ("/root/testdata/sf0.001", "/root/testdata/sf0.01"):
+        with duckdb.connect() as db:
+            for table in ("part", "lineitem", "orders", "events"):
+                db.execute(f"CREATE VIEW {table} AS SELECT * FROM '{sf}/{table}.parquet'")
+            want = db.execute(text).fetchall()
+        df = query(spark, sf)
+        got.append(sorted(map(tuple, df.collect())))
+        assert got[-1] == sorted(want) and len(want) == {"footprint_curve": 10, "lead_change_projection": 6}.get(name, 1)
+    assert got[0] != got[1]
