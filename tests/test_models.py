@@ -79,3 +79,18 @@ def test_projections_read_the_tables(spark, name):
         got.append(sorted(map(tuple, df.collect())))
         assert got[-1] == sorted(want) and len(want) == {"footprint_curve": 10, "lead_change_projection": 6}.get(name, 1)
     assert got[0] != got[1]
+
+
+def test_task_functions_travel(tmp_path):
+    """Workers that don't find the package load what tasks run."""
+    import os
+    import subprocess
+    import sys
+
+    from pyspark import cloudpickle
+
+    from vertex_engine.operators import blocks, nearest
+
+    (tmp_path / "f").write_bytes(cloudpickle.dumps([nearest._best, blocks._push, blocks._pull, blocks._one]))
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    subprocess.run([sys.executable, "-c", "import pickle; pickle.load(open('f', 'rb'))"], cwd=tmp_path, env=env, check=True)

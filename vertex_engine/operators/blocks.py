@@ -9,8 +9,11 @@ have messages; a pull reads the in-lists of all vertices of a block.
 
 from __future__ import annotations
 
+import sys
+
 import numpy as np
 import pyarrow as pa
+from pyspark.cloudpickle import register_pickle_by_value
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -20,6 +23,9 @@ from ..plans.program import Ctx, VertexProgram
 from ..plans.runner import RunResult
 from ..scratch import drop, stored
 
+# What tasks run travels with the plan, so that workers need not find the package.
+register_pickle_by_value(sys.modules[__name__])
+
 #: No state yet; vertices of a block.
 NONE, BLOCK_ROWS = np.iinfo(np.int64).max, 65_536
 
