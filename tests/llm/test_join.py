@@ -1,6 +1,7 @@
 """The set join, against all pairs."""
 
 import numpy as np
+import pandas as pd
 import pytest
 
 from vertex_engine.llm import partition_join as J
@@ -49,6 +50,41 @@ def test_sets_that_crowd_into_few_segments_still_meet():
             assert J.signatures(a)[2] and meet(a, b)
 
 
+def test_empty_subsets_are_found_without_the_rest(monkeypatch):
+    """Of wanted empty subsets a set has the signatures and roles it has among all of them, in every size and band."""
+    sets = [np.unique(rng.integers(0, 1 << bits, n, np.uint64)) for n in (1, 3, 9, 40, 200, 300, 380, 600) for bits in (62, 63, 64)]
+    need = frozenset(x for s in sets for x in J.signatures(s)[2])
+    assert len({k for k, _ in need}) > 4
+    for some in (need, frozenset(sorted(need)[::3])):
+        wanted = {k: np.array([i for j, i in some if j == k], np.int64) for k, _ in some}
+        asked = J.mix(J.mix(np.array([(k << 40) + i + 1 for k, i in some], np.uint64)))
+        for s in sets:
+            x, r, _ = J.signatures(s, some)
+            assert sorted(zip(*J.empty_signatures(s, wanted), strict=True)) == sorted((a, b) for a, b in zip(x, r, strict=True) if a in asked)
+    monkeypatch.setattr(J, "signatures", None)  # the pass over the texts does without
+    rows = pd.DataFrame({"key": [1], "mark": [1], "text": [" ".join(words(300))]})
+    assert len(pd.concat(J._emit(iter([rows]), 8, None, {J.band_of(296).number: np.arange(999)}))) > 0
+
+
+def crowded(n):
+    """Words whose shingles all hash into the lower half of the range."""
+    w = words(4)
+    while len(w) < n:
+        w = next(x for x in iter(lambda: [*w, *words(1)], None) if J.shingle_set(" ".join(x[-5:]))[0] < 1 << 63)
+    return w
+
+
+def test_documents_that_meet_at_empty_subsets(spark):
+    """Near copies whose sets crowd into half of the segments, beside others of all sizes."""
+    base = crowded(300)
+    rows = [" ".join(base), " ".join(base[:-20]), " ".join(base[:-60]), " ".join(base[:-230])] + [" ".join(words(n)) for n in (20, 220, 300, 300, 390, 800)]
+    assert J.signatures(J.shingle_set(rows[0]))[2]
+    rows = [(k + 1, t, None) for k, t in enumerate(rows)]
+    sets = {i: shingles(t) for i, t, _ in rows}
+    got = {r.doc_id: r.component_id for r in J.link_documents(docs(spark, rows)).collect()}
+    assert got == components(sets) and got[2] == got[3] == 1 and got[4] == 4
+
+
 def words(n):
     return [f"w{k}" for k in rng.integers(0, 10**6, n)]
 

@@ -24,7 +24,7 @@ from typing import NamedTuple
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialise, small_batches, table, tidy
@@ -219,6 +219,24 @@ def signatures(s: np.ndarray, wanted_empty: frozenset[tuple[int, int]] = frozens
     return np.concatenate(sigs), np.concatenate(roles), need
 
 
+def empty_signatures(s: np.ndarray, wanted: dict[int, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """What signatures() gives of a set for the wanted empty subsets (segments by band), without the rest: those the set indexes, and those it must probe."""
+    sigs, roles = [np.zeros(0, U)], [np.zeros(0, np.uint8)]
+    own, bands = band_of(len(s)), reached(len(s))
+    for b in bands if own in bands else (*bands, own):
+        if b.number not in wanted:
+            continue
+        sizes = np.bincount(((s >> U(32)) * U(b.segments) >> U(32)).astype(np.int64), minlength=b.segments)
+        empty, asked = np.flatnonzero(sizes == 0), wanted[b.number]
+        # Each filled segment gives a unit, and a second one where it holds two shingles and allows deletions.
+        short = most_different(len(s), min(len(s), b.high)) + 1 - (b.segments - len(empty)) - int((sizes[: b.cut] > 1).sum()) if b in bands else 0
+        for some, role in ((empty if b is own else empty[:0], INDEX), (empty[: max(0, short)], PROBE)):
+            some = np.intersect1d(some, asked)
+            sigs.append(mix(mix(U(b.number << 40) + some.astype(U) + U(1))))
+            roles.append(np.full(len(some), role, np.uint8))
+    return np.concatenate(sigs), np.concatenate(roles)
+
+
 # --- how many sets have a shingle, roughly
 
 
@@ -282,7 +300,7 @@ _BLOCK = "bucket int, kind int, n int, sigs binary, ids binary, roles binary"
 SIGNATURES, MEMBERS, NEEDED = 0, 1, 2
 
 
-def _emit(batches: Iterator[pd.DataFrame], buckets: int, counts: Counts, wanted: frozenset[tuple[int, int]] | None) -> Iterator[pd.DataFrame]:
+def _emit(batches: Iterator[pd.DataFrame], buckets: int, counts: Counts | None, wanted: dict[int, np.ndarray] | None = None) -> Iterator[pd.DataFrame]:
     """Blocks from rows (key, mark, text). Sets already seen by this task only add a member. With wanted, only the signatures of those empty subsets."""
     seen: set[int] = set()
     sig, role, owner, members, needed = [], [], [], [], []
@@ -319,11 +337,7 @@ def _emit(batches: Iterator[pd.DataFrame], buckets: int, counts: Counts, wanted:
             if name in seen or not len(s):
                 continue
             seen.add(name)
-            x, r, need = signatures(s, wanted or frozenset(), counts.of(s))
-            if wanted is not None:
-                asked = mix(mix(np.array([(k << 40) + i + 1 for k, i in wanted], U)))
-                keep = np.isin(x, asked)
-                x, r, need = x[keep], r[keep], []
+            x, r, need = signatures(s, cost=counts.of(s)) if wanted is None else (*empty_signatures(s, wanted), [])
             if len(x):
                 sig.append(x)
                 role.append(r)
@@ -531,24 +545,31 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
 
     counts = docs.sparkSession.sparkContext.broadcast(Counts.gather(rows))
 
-    def found(wanted: frozenset[tuple[int, int]] | None) -> DataFrame:
-        blocks = rows.mapInPandas(lambda it: _emit(it, buckets, counts.value, wanted), _BLOCK)
+    def grouped(blocks: DataFrame) -> DataFrame:
         return materialise(blocks.groupBy("bucket").applyInPandas(_groups, "kind long, sig long, id long, size long, mark long, role long"), "candidates")
 
-    all_found = found(None)
+    all_found = grouped(rows.mapInPandas(lambda it: _emit(it, buckets, counts.value), _BLOCK))
     members = all_found.where(F.col("kind") == MEMBERS).select(F.col("sig").alias("key"), "id", "size", "mark")
     groups = all_found.where(F.col("kind") == SIGNATURES).select("sig", "id", "role")
-    # Empty subsets that probes need are nearly never any; a pass over the texts looks for as many as a driver can hold.
+    first = members.where("size > 0").groupBy("id").agg(F.min(F.struct("key", "mark")).alias("first"), F.first("size").alias("size"))
+
+    def with_empty(needed: list) -> DataFrame:
+        """Groups of needed empty subsets (band, segment): they are indexed by sets of that band, and probed by these and sets of the next sizes."""
+        wanted = {k: np.array([r.id for r in needed if r.sig == k], np.int64) for k in {r.sig for r in needed}}
+        sizes = [(b.low, b.high * Q // P) for b in bands_upto(1 << 40) if b.number in wanted]
+        sets = first.where(reduce(Column.__or__, [F.col("size").between(*x) for x in sizes])).select("first.key", "first.mark")
+        some = rows.join(F.broadcast(sets), ["key", "mark"]) if sets.count() <= MOST_SENT else rows
+        return grouped(some.mapInPandas(lambda it: _emit(it, buckets, None, wanted), _BLOCK)).where(F.col("kind") == SIGNATURES).select("sig", "id", "role")
+
+    # Empty subsets that probes need are nearly never any; a pass over the texts of the sizes that meet there looks for as
+    # many as a driver can hold. Their groups are new, as no set indexed them before.
     needed = all_found.where(F.col("kind") == NEEDED).select("sig", "id").distinct()
     passes = -(-needed.count() // WANTED)
     if passes:
         needed = materialise(needed, "needed")
-        of_pass = lambda k: needed.where(F.pmod(F.xxhash64("sig", "id"), F.lit(passes)) == k).collect()
-        more = [found(frozenset((r.sig, r.id) for r in of_pass(k))).where(F.col("kind") == SIGNATURES) for k in range(passes)]
-        groups = materialise(reduce(DataFrame.unionByName, [m.select("sig", "id", "role") for m in more], groups).groupBy("sig", "id").agg(F.bit_or("role").alias("role")), "groups-with-empty")
+        groups = reduce(DataFrame.unionByName, [with_empty(needed.where(F.pmod(F.xxhash64("sig", "id"), F.lit(passes)) == k).collect()) for k in range(passes)], groups)
 
     # A text and a profile for each set that has a candidate.
-    first = members.where("size > 0").groupBy("id").agg(F.min(F.struct("key", "mark")).alias("first"))
     asked = materialise(groups.select("id").distinct().join(first, "id").select("id", "first.key", "first.mark"), "asked")
     n = asked.count()
     texts = materialise(rows.join(F.broadcast(asked) if n <= MOST_SENT else asked, ["key", "mark"]).select("id", "text"), "texts")
