@@ -3,6 +3,7 @@
 import collections
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -91,6 +92,32 @@ def test_all_versions_agree(spark, make):
         assert answers[0] == pytest.approx(power(edges, range(25), 4))
 
 
+@pytest.mark.parametrize("mode, base", [("lookup", 7), ("offset", 1000)])
+def test_queues_filled_in_place(spark, mode, base):
+    """Every message is in its recipient's queue, loops and repeats too, without being dealt; graphs of more vertices, and those that look slots up, collect instead."""
+    from vertex_engine.plans import runner
+
+    edges = [(a + base, b + base) for a, b in [(0, 1), (2, 1), (2, 1), (3, 3), (4, 0), (4, 2), (4, 1)]]
+    g = Graph.from_edges(spark.createDataFrame(edges, "src long, dst long"), spark.range(base, base + 7).select("id"))
+    for program in (P.pagerank(6), P.pagerank(2, decimal=True), P.hops(4 + base)):
+        results = []
+        for most in (runner.BROADCAST_ROWS, 6):
+            with pytest.MonkeyPatch.context() as patch:
+                patch.setattr(runner, "BROADCAST_ROWS", most)
+                if most > 6 and mode != "lookup":  # no message is dealt
+                    patch.setattr(runner._Run, "inbox", None)
+                results.append(values(run(g, program, VersionSpec("scan", "queue", mode))))
+        spin = values(run(g, program, VersionSpec("scan", "push_spin", mode)))
+        assert results[0] == results[1] and all(v == spin[i] or abs(float(v) - float(spin[i])) < 1e-12 for i, v in results[0].items())
+    from vertex_engine.operators.mailboxes import _queues
+
+    ins = pa.array([[9], [5, 7, 5], [], [8, 9], [7]], pa.list_(pa.int64()))
+    want = [[3], [1, 2, 1], None, [3], [2]]
+    for at in range(5):  # whole lists, and slices of them
+        assert _queues(ins[at:], np.array([5, 7, 9]), pa.array([1, 2, 3])).to_pylist() == want[at:]
+    assert _queues(ins, np.zeros(0, np.int64), pa.array([], pa.int64())).to_pylist() == [None] * 5
+
+
 @pytest.mark.parametrize("mode, base", [("lookup", 7), ("offset", 1000), ("desolate", 1), ("direct", 0)])
 def test_addressing(spark, mode, base):
     moved = [(a - 1 + base, b - 1 + base) for a, b in TRI]

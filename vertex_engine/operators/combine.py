@@ -106,5 +106,5 @@ class Deliveries:
             return inbox
         if not isinstance(self.program.combine, str):
             raise TypeError("a queue folds min, max and sum")
-        fold = {"min": F.array_min, "max": F.array_max, "sum": lambda a: F.aggregate(F.array_sort(a), F.lit(0).cast(self.program.message), lambda x, y: x + y)}[self.program.combine]
+        fold = {"min": F.array_min, "max": F.array_max, "sum": lambda a: F.aggregate(F.sort_array(a), F.lit(0).cast(self.program.message), lambda x, y: (x + y).cast(self.program.message))}[self.program.combine]
         return F.when(inbox.isNotNull(), fold(inbox))

@@ -26,14 +26,16 @@ from pyspark.sql import functions as F
 
 from ..operators.addressing import Addressed, address
 from ..operators.combine import BROADCAST_ROWS, Deliveries
+from ..operators.mailboxes import with_queues
 from ..scratch import drop, stored
 from .graph import Graph
 from .planner import VersionSpec, auto, next_direction, required_adjacency, validate
 from .program import Ctx, Step, VertexProgram
 
 #: Steps between tables of the state; tables of changes beside a base; the share of vertices that rewrites it; messages
-#: of a step whose recipients the driver may hold; senders, and changed vertices, that it may.
-CUT, MOST_CHANGES, CHANGED_SHARE, FEW, MOST_HELD = 2, 8, 0.1, 20_000, 100_000
+#: of a step whose recipients the driver may hold; senders, and changed vertices, that it may; steps between tables where
+#: queues are filled in place, as the state is then in a step's plan once.
+CUT, MOST_CHANGES, CHANGED_SHARE, FEW, MOST_HELD, CUT_IN_PLACE = 2, 8, 0.1, 20_000, 100_000, 5
 
 
 @dataclass
@@ -85,6 +87,8 @@ class _Run:
         self.deliveries = Deliveries(self.placed, program, spec.combiner, partitions)
         self.deliveries.prepare(need["out"], need["in"])
         self.n, self.m = graph.meta.n, graph.meta.m
+        # Where all may be told of all senders, queues are filled in place, from in-lists beside the state.
+        self.in_place = (spec.selection, spec.combiner) == ("scan", "queue") and self.n <= BROADCAST_ROWS and self.placed.id_map is None and not self.deliveries.weighted and program.traits.broadcast_only
         self.held: list[DataFrame] = []
         self.tables: list[DataFrame] = []
         self.steps: list[StepMetrics] = []
@@ -97,7 +101,11 @@ class _Run:
 
     @property
     def columns(self) -> list[str]:
-        return ["id", "slot", *self.degrees, *self.names]
+        return ["id", "slot", *self.beside, *self.names]
+
+    @property
+    def beside(self) -> list[str]:
+        return [*self.degrees, "ins"] if self.in_place else self.degrees
 
     def start(self) -> DataFrame:
         ends = self.deliveries.any_edges
@@ -105,7 +113,10 @@ class _Run:
         for end, degree in zip(("src", "dst"), self.degrees):
             counted = self.placed.locate(ends.groupBy(end).agg(F.count("*").alias(degree)), end).withColumnRenamed(end, "slot")
             state = state.join(counted, "slot", "left").withColumn(degree, F.coalesce(degree, F.lit(0)))
-        state = state.select("id", "slot", *self.degrees, *(F.lit(None).cast(t).alias(c) for c, t in self.program.state.items()), F.lit(True).alias("active"))
+        if self.in_place:
+            lists = ends.groupBy(F.col("dst").alias("slot")).agg(F.collect_list("src").alias("ins"))
+            state = state.join(lists, "slot", "left").withColumn("ins", F.coalesce("ins", F.array().cast("array<bigint>")))
+        state = state.select("id", "slot", *self.beside, *(F.lit(None).cast(t).alias(c) for c, t in self.program.state.items()), F.lit(True).alias("active"))
         return state.repartition(self.partitions, "slot")
 
     def no_message(self):
@@ -115,14 +126,15 @@ class _Run:
 
     def compute(self, rows: DataFrame, step: int) -> DataFrame:
         """What rows with their inbox become. Rows that neither are active nor have a message stay as they are."""
+        rows = rows.withColumn("inbox", self.deliveries.folded(F.col("inbox")))
         got = F.col("inbox").isNotNull()
         runs = F.lit(True) if step == 0 else F.col("active") | got
-        ctx = Ctx(F.col("id"), {c: F.col(c) for c in self.names}, self.deliveries.folded(F.col("inbox")), F.col("out_degree"), F.col("in_degree") if self.with_in else F.lit(None).cast("long"), step, self.n)
+        ctx = Ctx(F.col("id"), {c: F.col(c) for c in self.names}, F.col("inbox"), F.col("out_degree"), F.col("in_degree") if self.with_in else F.lit(None).cast("long"), step, self.n)
         done: Step = self.program.compute(ctx)
         sends = runs & F.coalesce(done.send, F.lit(False))
         message = done.message if done.message is not None else F.lit(None)
         targets = [F.when(sends, done.targets).alias("targets")] if done.targets is not None else []
-        return rows.select("id", "slot", *self.degrees, *(F.when(runs, done.state[c]).otherwise(F.col(c)).cast(t).alias(c) if c in done.state else F.col(c) for c, t in self.program.state.items()), F.when(runs, ~done.halt).otherwise(F.col("active")).alias("active"), runs.alias("ran"), sends.alias("sent"), F.when(sends, message).cast(self.program.message).alias("message"), got.alias("got"), *targets)
+        return rows.select("id", "slot", *self.beside, *(F.when(runs, done.state[c]).otherwise(F.col(c)).cast(t).alias(c) if c in done.state else F.col(c) for c, t in self.program.state.items()), F.when(runs, ~done.halt).otherwise(F.col("active")).alias("active"), runs.alias("ran"), sends.alias("sent"), F.when(sends, message).cast(self.program.message).alias("message"), got.alias("got"), *targets)
 
     def counters(self, rows: DataFrame) -> list:
         number = F.size("targets") if "targets" in rows.columns else F.col("out_degree")
@@ -142,9 +154,9 @@ class _Run:
 
     def keep(self, rows: DataFrame, step: int) -> tuple[DataFrame, dict]:
         """Rows held for the next step, and their counts. Now and then they become a table, which frees what came before."""
-        if step and step % CUT == 0:
+        if step and step % (CUT_IN_PLACE if self.in_place else CUT) == 0:
             before, self.tables = self.tables, [stored(rows, "state")]
-            rows = self.tables[0].repartition(self.partitions, "slot")
+            rows = self.tables[0] if self.in_place else self.tables[0].repartition(self.partitions, "slot")
         else:
             before = []
         rows = rows.persist()
@@ -242,7 +254,12 @@ def _scan(job: _Run, most: int) -> DataFrame:
         if job.over(c):
             return state
         kept = state.select(*job.columns, "active")
-        rows = job.with_inbox(kept, job.inbox(state, c), c["messages"]) if c["messages"] else kept.withColumn("inbox", job.no_message())
+        if not c["messages"]:
+            rows = kept.withColumn("inbox", job.no_message())
+        elif job.in_place:
+            rows = with_queues(kept, state.where("sent").select(F.col("slot").alias("src"), "message").toArrow(), job.program.message)
+        else:
+            rows = job.with_inbox(kept, job.inbox(state, c), c["messages"])
     raise _ended(job, most)
 
 
