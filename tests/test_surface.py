@@ -204,6 +204,31 @@ def test_nearest_vectors_as_a_graph(spark):
     assert {(r.src, r.dst) for r in g.edges.collect()} == want and g.meta.n == len(keys)
 
 
+def test_hops_of_nearest_vectors_take_no_superstep_each(spark, tmp_path, monkeypatch):
+    """Vectors along an arc, each with its neighbours: 80 supersteps from end to end, in blocks a few rounds."""
+    import numpy as np
+
+    from vertex_engine import workloads as W
+    from vertex_engine.operators import blocks
+    from vertex_engine.sources import graphs
+
+    angle = np.arange(400) * np.pi / 500
+    x = np.stack([np.cos(angle), np.sin(angle)], 1)
+    spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>").write.parquet(str(tmp_path / "embeddings.parquet"))
+    out = {}
+    for a, b in graphs.vec_knn(spark, str(tmp_path)).edges.select("src", "dst").collect():
+        out.setdefault(a, set()).add(b)
+    want, level, k = {2: 0}, {2}, 0
+    while level:
+        k += 1
+        level = {b for a in level for b in out[a]} - set(want)
+        want |= dict.fromkeys(level, k)
+    rounds, local = [], blocks.local_rounds
+    monkeypatch.setattr(blocks, "local_rounds", lambda *a, **b: (found := local(*a, **b), rounds.append(found[1]))[0])
+    got = {r.id: r.hops for r in W.queries()[0]["hops_vec_knn"](spark, str(tmp_path)).collect()}
+    assert got == {i: want.get(i) for i in range(400)} and max(want.values()) > 70 and rounds and rounds[0] < 4
+
+
 def test_nearest_of_odd_vectors(spark, tmp_path):
     """Missing vectors, vectors without length and copies, against the query's SQL."""
     import duckdb
