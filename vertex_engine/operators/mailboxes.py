@@ -7,6 +7,7 @@ import sys
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import Broadcast
 from pyspark.cloudpickle import register_pickle_by_value
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -24,8 +25,8 @@ def _queues(ins: pa.ListArray, senders: np.ndarray, messages: pa.Array) -> pa.Li
     return pa.ListArray.from_arrays(pa.array(offsets), messages.take(pa.array(at[hit])), mask=pa.array(offsets[1:] == offsets[:-1]))
 
 
-def with_queues(state: DataFrame, sent: pa.Table, message: str) -> DataFrame:
-    """state, which has each vertex's in-neighbours in ``ins``, with the queue ``inbox`` of the messages in sent(src, message)."""
+def with_queues(state: DataFrame, sent: pa.Table, message: str) -> tuple[DataFrame, Broadcast]:
+    """state, which has each vertex's in-neighbours in ``ins``, with the queue ``inbox`` of the messages in sent(src, message); and what its tasks are told."""
     sent = sent.filter(pc.is_valid(sent["message"]))
     order = np.argsort(sent["src"].to_numpy())
     held = state.sparkSession.sparkContext.broadcast((sent["src"].to_numpy()[order], sent["message"].combine_chunks().take(pa.array(order))))
@@ -33,4 +34,4 @@ def with_queues(state: DataFrame, sent: pa.Table, message: str) -> DataFrame:
     def fill(ins: pa.Array) -> pa.Array:
         return _queues(ins, *held.value)
 
-    return state.withColumn("inbox", F.arrow_udf(fill, f"array<{message}>")("ins"))
+    return state.withColumn("inbox", F.arrow_udf(fill, f"array<{message}>")("ins")), held

@@ -21,6 +21,7 @@ from functools import reduce
 
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -91,6 +92,7 @@ class _Run:
         self.in_place = (spec.selection, spec.combiner) == ("scan", "queue") and self.n <= BROADCAST_ROWS and self.placed.id_map is None and not self.deliveries.weighted and program.traits.broadcast_only
         self.held: list[DataFrame] = []
         self.tables: list[DataFrame] = []
+        self.told: list[Broadcast] = []
         self.steps: list[StepMetrics] = []
 
     # -- the state's first form
@@ -165,6 +167,10 @@ class _Run:
             old.unpersist()
         for old in before:
             drop(old)
+        if before:  # the table that is kept needs no message
+            for old in self.told:
+                old.destroy()
+            self.told = []
         self.held = [rows]
         return rows, c
 
@@ -257,7 +263,8 @@ def _scan(job: _Run, most: int) -> DataFrame:
         if not c["messages"]:
             rows = kept.withColumn("inbox", job.no_message())
         elif job.in_place:
-            rows = with_queues(kept, state.where("sent").select(F.col("slot").alias("src"), "message").toArrow(), job.program.message)
+            rows, told = with_queues(kept, state.where("sent").select(F.col("slot").alias("src"), "message").toArrow(), job.program.message)
+            job.told.append(told)
         else:
             rows = job.with_inbox(kept, job.inbox(state, c), c["messages"])
     raise _ended(job, most)
